@@ -38,7 +38,7 @@ def partitions(spark: SparkSession) -> int:
 def mix(x: np.ndarray) -> np.ndarray:
     """Finaliser of splitmix64, elementwise on uint64."""
     x = x ^ (x >> np.uint64(30))
-    x = x * np.uint64(0xBF58476D1CE4E5B9)
+    x *= np.uint64(0xBF58476D1CE4E5B9)
     x ^= x >> np.uint64(27)
     x *= np.uint64(0x94D049BB133111EB)
     x ^= x >> np.uint64(31)
@@ -58,7 +58,7 @@ class Powers:
 
     def upto(self, n: int) -> tuple[np.ndarray, np.ndarray]:
         if n > len(self.up):
-            n = max(n, 1 << 20)
+            n = max(n, 1 << 19)
             for name, b in (("up", self.base), ("down", self.inverse)):
                 a = np.full(n, b, np.uint64)
                 a[0] = 1
@@ -78,6 +78,13 @@ class Rolling:
         np.cumsum((self.bytes[items] if items.dtype == np.uint8 else items) * up[: len(items)], out=out[1:])
         return out
 
+    def grams(self, prefix: np.ndarray, n: int) -> np.ndarray:
+        """Hash of every run of n items."""
+        _, down = self.powers.upto(len(prefix))
+        out = prefix[n:] - prefix[:-n]
+        out *= down[: len(out)]
+        return mix(out)
+
     def span(self, prefix: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
         _, down = self.powers.upto(len(prefix))
         return mix((prefix[end] - prefix[start]) * down[start])

@@ -14,7 +14,7 @@ from pyspark.sql import DataFrame
 
 from .common import blocks, mix, packed_batches, text_bytes
 
-DEPTH, MIN_LOG2, MAX_LOG2, SLICES_LOG2, FLUSH = 2, 16, 29, 4, 6_000_000
+DEPTH, MIN_LOG2, MAX_LOG2, SLICES_LOG2, FLUSH = 2, 16, 29, 4, 4_000_000
 _SALT = [0x243F6A8885A308D3, 0x13198A2E03707344, 0xA4093822299F31D0]
 
 
@@ -80,7 +80,7 @@ def build(texts: DataFrame, hashes, log2: int) -> Sketch:
             parts, n = [], 0
             for batch in batches:
                 data, offsets = text_bytes(batch.column(0))
-                for lo, hi in blocks(offsets, 4 << 20):
+                for lo, hi in blocks(offsets, 1 << 19):
                     h = hashes(data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo])
                     parts.append(h)
                     n += len(h)

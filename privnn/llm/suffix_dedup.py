@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import sketch
-from .common import Rolling, blocks, join_packed, pack, packed_batches, ranges, read, split_by, text_bytes
+from .common import MASK64, Rolling, blocks, join_packed, pack, packed_batches, ranges, read, split_by, text_bytes
 from .repeats import covered, decided_rows, keyed, original_ids, removal, size_of
 
 ANCHOR = 32
@@ -30,24 +30,30 @@ def anchors(data: np.ndarray, offsets: np.ndarray, width: int):
     if n < width:
         e = np.zeros(0, np.int64)
         return e, e, e, e.astype(np.uint64)
-    prefix = _GRAMS.prefix(data)
-    at = np.arange(n - gram + 1)
-    h = _GRAMS.span(prefix, at, at + gram)
-    low = (h >> np.uint64(_LOW) << np.uint64(_LOW)) | at.astype(np.uint64)
+    h = _GRAMS.grams(_GRAMS.prefix(data), gram)
+    low = h & np.uint64(MASK64 >> _LOW << _LOW)
+    low |= np.arange(len(h), dtype=np.uint64)
     reach, span = width - gram + 1, 1
     while span * 2 <= reach:
         low = np.minimum(low[:-span], low[span:])
         span *= 2
     if span < reach:
         low = np.minimum(low[: len(low) - (reach - span)], low[reach - span :])
-    counts = np.maximum(np.diff(offsets) - width + 1, 0)
-    starts = ranges(offsets[:-1], counts)
-    place = (low[starts] & np.uint64((1 << _LOW) - 1)).astype(np.int64)
-    row = np.repeat(np.arange(len(counts)), counts)
-    head = np.ones(len(starts), bool)
-    head[1:] = (place[1:] != place[:-1]) | (row[1:] != row[:-1])
-    head = np.flatnonzero(head)
-    return row[head], starts[head], np.diff(head, append=len(starts)), h[place[head]]
+    # a window that crosses a row's end is none; a run of windows ends where the anchor or the row does
+    place = (low & np.uint64((1 << _LOW) - 1)).astype(np.int32)
+    ends = np.maximum(offsets[1:] - width + 1, offsets[:-1])
+    change = np.zeros(len(place) + 1, bool)
+    change[1:-1] = place[1:] != place[:-1]
+    change[np.minimum(offsets, len(place))] = True
+    change[np.minimum(ends, len(place))] = True
+    head = np.flatnonzero(change)
+    if len(head) < 2:
+        e = np.zeros(0, np.int64)
+        return e, e, e, e.astype(np.uint64)
+    row = np.searchsorted(offsets, head[:-1], "right") - 1
+    real = head[:-1] < ends[np.minimum(row, len(ends) - 1)]
+    start, count, row = head[:-1][real], np.diff(head)[real], row[real]
+    return row, start, count, h[place[start]]
 
 
 def suffix_order(text: np.ndarray, depth: int) -> tuple[np.ndarray, np.ndarray]:
@@ -155,7 +161,7 @@ def earliest(stretches: list[bytes], owner: np.ndarray, first: np.ndarray, count
     return doc[later], pos[later]
 
 
-def dedup_suffixes(docs: DataFrame, width: int = 100, id_col: str = "doc_id", text_col: str = "text", carry: list[str] | None = None, batch_bytes: int = 1_500_000) -> DataFrame:
+def dedup_suffixes(docs: DataFrame, width: int = 100, id_col: str = "doc_id", text_col: str = "text", carry: list[str] | None = None, batch_bytes: int = 800_000) -> DataFrame:
     """Remove every byte covered by a string of ``width`` bytes that also starts earlier.
 
     Earlier means a smaller id, or the same document and an earlier start; strings are judged on the input and never
@@ -178,10 +184,10 @@ def dedup_suffixes(docs: DataFrame, width: int = 100, id_col: str = "doc_id", te
                 for batch in batches:
                     ids = batch.column(0).to_numpy()
                     data, offsets = text_bytes(batch.column(1))
-                    for lo, hi in blocks(offsets, 16 << 20):
+                    for lo, hi in blocks(offsets, 4 << 20):
                         part, off = data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo]
                         found = []
-                        for a, b in blocks(off, 2 << 20):
+                        for a, b in blocks(off, 1 << 18):
                             row, start, count, h = anchors(part[off[a] : off[b]], off[a : b + 1] - off[a], width)
                             hit = seen.repeated(h)
                             row, start, count, h = row[hit] + a, start[hit] + off[a], count[hit], h[hit]
