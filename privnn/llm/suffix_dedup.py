@@ -1,6 +1,6 @@
 """Removal of byte strings that occur earlier, by interval expansion on a Burrows-Wheeler transform.
 
-A string of 100 bytes holds a run of 32 bytes of least hash, its anchor, and every occurrence of the string has the same
+A string of 100 bytes holds a run of 24 bytes of least hash, its anchor, and every occurrence of the string has the same
 anchor at the same place. A count-min sketch tells which anchors may occur twice; only the strings around those are
 shuffled, to the slice of their anchor, with their bytes. Each slice then holds every occurrence of its strings and is
 settled alone: identical stretches are collapsed, the rest is sorted, its Burrows-Wheeler transform is extended backward,
@@ -18,7 +18,7 @@ from . import sketch
 from .common import MASK64, Rolling, blocks, join_packed, pack, packed_batches, ranges, read, split_by, text_bytes
 from .repeats import covered, decided_rows, keyed, original_ids, removal, size_of
 
-ANCHOR = 32
+ANCHOR = 24
 _GRAMS, _STRETCH = Rolling(0x9E3779B97F4A7C15, 11), Rolling(0xA24BAED4963EE407, 12)
 _LOW = 28  # bits of a position in the comparison of anchors: blocks stay under 256 MB
 
@@ -59,10 +59,11 @@ def anchors(data: np.ndarray, offsets: np.ndarray, width: int):
 def suffix_order(text: np.ndarray, depth: int) -> tuple[np.ndarray, np.ndarray]:
     """Suffixes of ``text`` (symbols 0 to 256, cyclic) by their first ``depth`` symbols or more; and the 7-symbol keys."""
     n = len(text)
-    key = np.zeros(n, np.int64)
-    for i in range(7):
-        key = (key << 9) | np.roll(text, -i)
-    order = np.argsort(key, kind="stable")
+    wide = np.concatenate([text, np.resize(text, 7)])
+    key = wide[:-1] << 9 | wide[1:]
+    key = key[:-2] << 18 | key[2:]
+    key = (key[: n] << 27) | (key[4 : n + 4] >> 9)
+    order = np.argsort(key)
     k = key[order]
     start = np.flatnonzero(np.concatenate([[True], k[1:] != k[:-1]]))
     sizes = np.diff(start, append=n)
@@ -71,12 +72,14 @@ def suffix_order(text: np.ndarray, depth: int) -> tuple[np.ndarray, np.ndarray]:
     span, open_ = 7, ranges(start[sizes > 1], sizes[sizes > 1])
     while span < depth and len(open_):
         at = order[open_]
-        group, after = rank[at], rank[(at + span) % n]
-        by = np.lexsort((after, group))
+        after = at + span
+        after[after >= n] -= n
+        both = rank[at] * n + rank[after % n if span > n else after]
+        by = np.argsort(both)
         order[open_] = at = at[by]
-        group, after = group[by], after[by]
+        both = both[by]
         new = np.ones(len(at), bool)
-        new[1:] = (group[1:] != group[:-1]) | (after[1:] != after[:-1])
+        new[1:] = both[1:] != both[:-1]
         head = np.flatnonzero(new)
         sizes = np.diff(head, append=len(at))
         rank[at] = np.repeat(open_[head], sizes)
@@ -88,28 +91,33 @@ def suffix_order(text: np.ndarray, depth: int) -> tuple[np.ndarray, np.ndarray]:
 def bounded_lcp(text: np.ndarray, order: np.ndarray, key: np.ndarray, depth: int) -> np.ndarray:
     """Common prefix of each suffix with the one before it where that is under ``depth``, else -1.
 
-    Prefixes of under seven symbols are read off the keys. From there on the intervals of length l whose right end was
-    found at length l - 1 are extended backward through the transform by every symbol before them; an extension whose
-    right end is still open closes it with value l and goes on. Values come in increasing order; it stops at ``depth``.
+    Prefixes of under ``seed`` symbols are read off the keys. From there on the intervals of length l whose right end
+    was found at length l - 1 are extended backward through the transform by every symbol before them; an extension
+    whose right end is still open closes it with value l and goes on. Values come in increasing order, up to ``depth``.
     """
     n = len(text)
+    seed = 14 if 14 <= depth and n > 14 else 7
     lcp = np.full(n + 1, -1, np.int16)
     lcp[0] = lcp[n] = 0
-    k = key[order]
+    k, open_ = key[order], np.arange(1, n)
     differ = k[1:] ^ k[:-1]
-    for i in range(7):
-        shift = np.int64(9 * (6 - i))
-        at = np.flatnonzero((differ >> shift != 0) & (lcp[1:n] < 0))
-        lcp[at + 1] = i
+    for base in range(0, seed, 7):
+        if base:
+            x, y = order[open_ - 1] + base, order[open_] + base
+            differ = key[np.where(x < n, x, x - n)] ^ key[np.where(y < n, y, y - n)]
+        for i in range(7):
+            now = differ >> np.int64(9 * (6 - i)) != 0
+            lcp[open_[now]] = base + i
+            open_, differ = open_[~now], differ[~now]
     before = text[order - 1]
     back = np.empty(n, np.int64)
-    back[np.argsort(before, kind="stable")] = np.arange(n)
-    bounds = np.flatnonzero(lcp[: n + 1] >= 0)
+    back[np.argsort(before.astype(np.uint16), kind="stable")] = np.arange(n)
+    bounds = np.flatnonzero(lcp >= 0)
     right = bounds[1:]
-    last = (lcp[right] == 6) & (right < n)
+    last = (lcp[right] == seed - 1) & (right < n)
     lo, hi = bounds[:-1][last], right[last]
     owner, tag = np.full(n + 2, -1, np.int64), 0
-    length = 7
+    length = seed
     while len(lo) and length < depth:
         sizes = hi - lo
         inside = ranges(lo, sizes)
@@ -142,7 +150,7 @@ def earliest(stretches: list[bytes], owner: np.ndarray, first: np.ndarray, count
     at = ranges(begin, sizes)
     text[at] = np.frombuffer(b"".join(stretches), np.uint8).astype(np.int64) + 1
     order, group = equal_strings(text, width)
-    which = np.searchsorted(begin, order, "right") - 1
+    which = np.repeat(np.arange(len(sizes)), sizes + 1)[order]
     within = order - begin[which]
     real = within < count[which]
     which, within, group = which[real], within[real], group[real]
