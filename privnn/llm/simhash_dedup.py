@@ -95,7 +95,7 @@ def distance(lanes: list[np.ndarray], x: np.ndarray, y: np.ndarray) -> np.ndarra
     return sum(np.bitwise_count(f[x] ^ f[y]).astype(np.int64) for f in lanes)
 
 
-def close_pairs(key: np.ndarray, lanes: list[np.ndarray], ids: np.ndarray, radius: int, bits: int):
+def close_pairs(key: np.ndarray, lanes: list[np.ndarray], radius: int, bits: int):
     """Pairs of row numbers with equal keys and at most ``radius`` differing bits, in blocks; ``key`` is sorted.
 
     A key with over DENSE members is divided by each of radius + 1 blocks of its fingerprints: one block is equal.
@@ -167,7 +167,7 @@ def links(points: DataFrame, segments: int, radius: int, pairs: bool = False) ->
                 a, b = forest(a, b)
             return a[a != b], b[a != b]
 
-        for x, y in close_pairs(key, lanes, ids, radius, 16 * segments):
+        for x, y in candidate_pairs(key, lanes, radius) if pairs else close_pairs(key, lanes, radius, 16 * segments):
             found.append((ids[x], ids[y]))
             n += len(x)
             if n > 2_000_000:
@@ -201,3 +201,76 @@ def simhash_components(docs: DataFrame, words: int = 4, radius: int = 4, id_col:
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash_components(read(spark, sf_dir, "documents"))
+
+
+# --- near-duplicate documents by shingle similarity ------------------------------------------------
+
+CROWD = 64  # members of a key from which each is compared with all before it, but linked to the nearest only
+
+
+def _nearest(lanes: list[np.ndarray], at: np.ndarray, radius: int):
+    """Each member with the nearest one before it, if within the radius: edges grow with the crowd, not its square."""
+    for lo in range(0, len(at), 512):
+        x = at[lo : lo + 512]
+        far = sum(np.bitwise_count(f[x][:, None] ^ f[at[: lo + len(x)]][None, :]).astype(np.int16) for f in lanes)
+        far[np.arange(lo + len(x))[None, :] >= (lo + np.arange(len(x)))[:, None]] = 1 << 14
+        best = far.argmin(axis=1)
+        ok = far[np.arange(len(x)), best] <= radius
+        yield x[ok], at[best[ok]]
+
+
+def candidate_pairs(key: np.ndarray, lanes: list[np.ndarray], radius: int):
+    """All pairs within the radius for keys of up to CROWD members; nearest predecessors for larger ones."""
+    bounds = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1], [True]])) if len(key) else np.zeros(1, np.int64)
+    size = np.diff(bounds)
+    crowd = np.repeat(size, size) > CROWD
+    rest = np.flatnonzero(~crowd)
+    yield from _shifts(key[rest], lanes, rest, radius)
+    for lo, n in zip(bounds[:-1][size > CROWD].tolist(), size[size > CROWD].tolist(), strict=True):
+        for a in range(lo, lo + n, DENSE):
+            # blocks of a very large crowd share one member with the block before
+            yield from _nearest(lanes, np.arange(max(lo, a - 1), min(a + DENSE, lo + n)), radius)
+
+
+def shingle_sets(docs: DataFrame, words: int, id_col: str, text_col: str) -> DataFrame:
+    """(id, s): sorted distinct 32-bit hashes of a document's shingles."""
+
+    def run(batches):
+        for batch in batches:
+            sets = [np.unique(np.array([xxhash.xxh32_intdigest(x, SEED) for x in shingles((t or "").encode(), words)], np.uint32)).tobytes() for t in batch.column(1).to_pylist()]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sets, pa.binary())], ["id", "s"])
+
+    return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("t")).mapInArrow(run, "id long, s binary")
+
+
+def near_duplicate_components(docs: DataFrame, words: int = 5, similarity: float = 0.8, segments: int = 6, radius: int = 24, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(id, component): documents joined by chains of pairs whose shingle sets have a Jaccard similarity of at least that.
+
+    Candidates come from fingerprints of 16 bits a segment: pairs that share the Golay keys of two segments and differ
+    in at most ``radius`` bits; each is then verified on the exact shingle sets. Equal texts are collapsed first. Null
+    ids are left out; a null text is empty; equal texts, empty ones too, are one component; an empty table gives an
+    empty result.
+    """
+    base = docs.select(F.col(id_col).cast("long").alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("t")).where("id is not null")
+    named = checkpoint(base.select("id", F.md5(F.col("t").cast("binary")).alias("k")))
+    least = checkpoint(named.groupBy("k").agg(F.min("id").alias("rep")))
+    one = base.withColumn("k", F.md5(F.col("t").cast("binary"))).join(least, "k").where("id = rep").select("id", "t")
+    points = checkpoint(fingerprints(one, words, (segments + 3) // 4, "id", "t"))
+    pairs = checkpoint(links(points, segments, radius, pairs=True).distinct())
+    wanted = pairs.select(F.col("v").alias("id")).union(pairs.select("r")).distinct()
+    sets = checkpoint(shingle_sets(one.join(wanted, "id", "left_semi"), words, "id", "t"))
+
+    def verify(batches):
+        for batch in batches:
+            v, r, a, b = (c.to_pylist() for c in batch.columns)
+            keep = []
+            for x, y in zip(a, b, strict=True):
+                x, y = np.frombuffer(x, np.uint32), np.frombuffer(y, np.uint32)
+                both = len(np.intersect1d(x, y, assume_unique=True))
+                keep.append(both >= similarity * (len(x) + len(y) - both) - 1e-9)
+            yield pa.RecordBatch.from_arrays([pa.array(v, pa.int64()), pa.array(r, pa.int64())], ["v", "r"]).filter(pa.array(keep, pa.bool_()))
+
+    both = pairs.join(sets.select(F.col("id").alias("v"), F.col("s").alias("a")), "v").join(sets.select(F.col("id").alias("r"), F.col("s").alias("b")), "r").select("v", "r", "a", "b")
+    found = components(both.mapInArrow(verify, "v long, r long"))
+    whole = named.join(least, "k").join(found.withColumnRenamed("v", "rep"), "rep", "left")
+    return whole.select(F.col("id").alias(id_col), F.coalesce("component", "rep").alias("component")).distinct()
