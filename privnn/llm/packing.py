@@ -160,35 +160,56 @@ def plan(lengths: np.ndarray, counts: np.ndarray, capacity: int = CAPACITY, grou
 
 
 class WordTokens:
-    """Ids of texts, one white-space-separated chunk at a time; each distinct chunk of a batch is encoded once.
+    """Ids of texts, one white-space-separated chunk at a time, through a bounded cache of chunks.
 
     White space always ends a token and is dropped, so the ids of a text are those of its chunks in a row.
     """
 
+    CACHE, STEP = 120_000, 8_000
+
     def __init__(self, path: str, end: int = 0):
+        import os
+
+        os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # one thread a task
         from tokenizers import Tokenizer
 
         self.tokenizer, self.end = Tokenizer.from_file(path), end
+        self._clear()
+
+    def _clear(self) -> None:
+        self.seen: dict[bytes, int] = {}
+        self.flat, self.size = [np.array([self.end], np.uint32)], [np.array([1], np.int64)]
+
+    def _encode(self, new: list[bytes]) -> None:
+        for lo in range(0, len(new), self.STEP):
+            ids = [e.ids for e in self.tokenizer.encode_batch_fast([c.decode() for c in new[lo : lo + self.STEP]], add_special_tokens=False)]
+            self.size.append(np.fromiter(map(len, ids), np.int64, len(ids)))
+            self.flat.append(np.array([x for i in ids for x in i], np.uint32))
 
     def batch(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
         """All ids, each text closed by ``end``, and the number of each text."""
-        seen: dict[bytes, int] = {}
+        if len(self.seen) > self.CACHE:
+            self._clear()
+        seen, known = self.seen, len(self.seen)
         number, sizes = [], []
         for t in texts:
             chunks = t.encode().split()
-            number.extend([seen.setdefault(c, len(seen)) for c in chunks])
-            sizes.append(len(chunks))
-        encoded = self.tokenizer.encode_batch_fast([c.decode() for c in seen], add_special_tokens=False) if seen else []
-        ids = [e.ids for e in encoded]
-        size = np.array([len(i) for i in ids] + [1], np.int64)
-        flat = np.array([x for i in ids for x in i] + [self.end], np.uint32)
+            number.append(np.array([seen.setdefault(c, len(seen) + 1) for c in chunks] + [0], np.int64))  # 0 is the end
+            sizes.append(len(chunks) + 1)
+        if len(seen) > known:
+            from itertools import islice
+
+            self._encode(list(islice(seen, known, None)))
+        if len(self.flat) > 1:
+            self.flat, self.size = [np.concatenate(self.flat)], [np.concatenate(self.size)]
+        flat, size = self.flat[0], self.size[0]
+        if not texts:
+            return flat[:0], size[:0]
         begin = np.cumsum(size) - size
-        sizes = np.array(sizes, np.int64)
-        order = np.insert(np.array(number, np.int64), np.cumsum(sizes), len(ids)) if len(sizes) else np.zeros(0, np.int64)
+        order, sizes = np.concatenate(number), np.array(sizes, np.int64)
         n = size[order]
         at = np.arange(int(n.sum())) + np.repeat(begin[order] - (np.cumsum(n) - n), n)
-        per = np.add.reduceat(n, np.cumsum(sizes + 1) - sizes - 1) if len(sizes) else np.zeros(0, np.int64)
-        return flat[at], per
+        return flat[at], np.add.reduceat(n, np.cumsum(sizes) - sizes)
 
 
 def pieces(docs: DataFrame, vocabulary: str, capacity: int = CAPACITY, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -200,8 +221,8 @@ def pieces(docs: DataFrame, vocabulary: str, capacity: int = CAPACITY, id_col: s
         tokens, task = WordTokens(vocabulary), TaskContext.get().partitionId()
         ranks = np.zeros(capacity + 1, np.int64)
         for batch in batches:
-            for lo in range(0, batch.num_rows, 2000):
-                part = batch.slice(lo, 2000)
+            for lo in range(0, batch.num_rows, 256):
+                part = batch.slice(lo, 256)
                 ids, n = tokens.batch([t or "" for t in part.column(1).to_pylist()])
                 count = -(-n // capacity)
                 doc = np.repeat(np.arange(len(n)), count)
