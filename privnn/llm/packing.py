@@ -11,6 +11,7 @@ from __future__ import annotations
 
 import zlib
 from collections import defaultdict
+from functools import cache
 
 import numpy as np
 import pyarrow as pa
@@ -159,13 +160,30 @@ def plan(lengths: np.ndarray, counts: np.ndarray, capacity: int = CAPACITY, grou
 # --- tokens -----------------------------------------------------------------------------------------
 
 
+_END = np.zeros(1, np.int64)
+
+
+@cache
+def word_tokens(path: str) -> WordTokens:
+    """One tokenizer and cache a process, shared by the tasks that a Python worker runs in turn."""
+    return WordTokens(path)
+
+
+class _Numbers(dict):
+    """Chunks numbered from 1 in the order they come."""
+
+    def __missing__(self, chunk: bytes) -> int:
+        self[chunk] = number = len(self) + 1
+        return number
+
+
 class WordTokens:
     """Ids of texts, one white-space-separated chunk at a time, through a bounded cache of chunks.
 
     White space always ends a token and is dropped, so the ids of a text are those of its chunks in a row.
     """
 
-    CACHE, STEP = 120_000, 8_000
+    CACHE, STEP = 400_000, 8_000
 
     def __init__(self, path: str, end: int = 0):
         import os
@@ -177,7 +195,7 @@ class WordTokens:
         self._clear()
 
     def _clear(self) -> None:
-        self.seen: dict[bytes, int] = {}
+        self.seen = _Numbers()
         self.flat, self.size = [np.array([self.end], np.uint32)], [np.array([1], np.int64)]
 
     def _encode(self, new: list[bytes]) -> None:
@@ -193,8 +211,10 @@ class WordTokens:
         seen, known = self.seen, len(self.seen)
         number, sizes = [], []
         for t in texts:
-            chunks = t.encode().split()
-            number.append(np.array([seen.setdefault(c, len(seen) + 1) for c in chunks] + [0], np.int64))  # 0 is the end
+            # lower-casing A-Z here only makes chunks meet in the cache; control strings keep their case
+            chunks = (t.encode() if "<|" in t else t.encode().lower()).split()
+            number.append(np.fromiter(map(seen.__getitem__, chunks), np.int64, len(chunks)))
+            number.append(_END)
             sizes.append(len(chunks) + 1)
         if len(seen) > known:
             from itertools import islice
@@ -218,7 +238,7 @@ def pieces(docs: DataFrame, vocabulary: str, capacity: int = CAPACITY, id_col: s
     def run(batches):
         from pyspark import TaskContext
 
-        tokens, task = WordTokens(vocabulary), TaskContext.get().partitionId()
+        tokens, task = word_tokens(vocabulary), TaskContext.get().partitionId()
         ranks = np.zeros(capacity + 1, np.int64)
         for batch in batches:
             for lo in range(0, batch.num_rows, 256):
