@@ -183,7 +183,7 @@ class WordTokens:
     White space always ends a token and is dropped, so the ids of a text are those of its chunks in a row.
     """
 
-    CACHE, STEP = 400_000, 8_000
+    CACHE, STEP = 600_000, 8_000
 
     def __init__(self, path: str, end: int = 0):
         import os
