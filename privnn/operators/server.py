@@ -181,9 +181,9 @@ def product_tiled(matrix: DataFrame, request: DataFrame, n_mod: int, tile: int,
     tiles = matrix.withColumn("_tile", F.expr(f"col div {tile}"))
     blocks = F.expr("row div 1024")
     left = tiles.withColumn("_rows", blocks)
-    keys = left.select("_tile", "_rows").distinct()
-    right = request.withColumn("_tile", F.expr(f"col div {tile}")).join(F.broadcast(keys), "_tile")
-    partial = left.groupBy("_tile", "_rows").cogroup(right.groupBy("_tile", "_rows")).applyInArrow(part, SCHEMA)
+    keys = left.select(F.col("_tile").alias("_t"), F.col("_rows").alias("_r")).distinct()
+    right = request.withColumn("_t", F.expr(f"col div {tile}")).join(keys, "_t").select("query_id", "col", "y", "_t", "_r")
+    partial = left.groupBy("_tile", "_rows").cogroup(right.groupBy("_t", "_r")).applyInArrow(part, SCHEMA)
     return multiply(partial, n_mod)
 
 
