@@ -164,7 +164,7 @@ def product_tiled(matrix: DataFrame, request: DataFrame, n_mod: int, tile: int,
     columns; partial products of a row are multiplied in a second, pre-aggregated step."""
     size = (n_mod.bit_length() + 7) // 8
 
-    def part(key, left: pa.Table, right: pa.Table) -> pa.Table:
+    def part(left: pa.Table, right: pa.Table) -> pa.Table:
         out = []
         values = sorted(zip(left.column("row").to_pylist(), left.column("col").to_pylist(), left.column("obj").to_pylist(), strict=True))
         by_query: dict[int, dict[int, int]] = {}
@@ -191,11 +191,12 @@ def multiply(partial: DataFrame, n_mod: int) -> DataFrame:
     """Product of the partial replies of each (query_id, row, bit)."""
     size = (n_mod.bit_length() + 7) // 8
 
-    def fold(key, table: pa.Table) -> pa.Table:
+    def fold(table: pa.Table) -> pa.Table:
         z = 1
+        key = [table.column(c)[0] for c in ("query_id", "row", "bit")]
         for x in table.column("z").to_pylist():
             z = z * int.from_bytes(x, "big") % n_mod
-        return pa.Table.from_batches([_batch([(key[0].as_py(), key[1].as_py(), key[2].as_py(), z)], size)])
+        return pa.Table.from_batches([_batch([(*(k.as_py() for k in key), z)], size)])
 
     return partial.groupBy("query_id", "row", "bit").applyInArrow(fold, SCHEMA)
 

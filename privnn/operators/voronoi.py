@@ -103,11 +103,13 @@ def _pieces(x: np.ndarray, y: np.ndarray, box: tuple[float, float, float, float]
     near = order[kept]
     px, py = x[near], y[near]
     for i in range(len(near)):
-        poly = corners
-        rivals = np.argsort((px - px[i]) ** 2 + (py - py[i]) ** 2, kind="stable")
-        for j in rivals.tolist():
+        poly, apart = corners, (px - px[i]) ** 2 + (py - py[i]) ** 2
+        reach = 4 * ((corners[:, 0] - px[i]) ** 2 + (corners[:, 1] - py[i]) ** 2).max()
+        for j in np.argsort(apart, kind="stable").tolist():
             if j == i:
                 continue
+            if apart[j] > reach * (1 + 1e-9) + 1:  # a bisector that far off passes the piece by
+                break
             a, b = 2 * (px[j] - px[i]), 2 * (py[j] - py[i])
             c = px[j] ** 2 + py[j] ** 2 - px[i] ** 2 - py[i] ** 2
             side = poly[:, 0] * a + poly[:, 1] * b - c - slack
@@ -126,6 +128,7 @@ def _pieces(x: np.ndarray, y: np.ndarray, box: tuple[float, float, float, float]
                     t = side[v] / (side[v] - side[u])
                     out.append(poly[v] + t * (poly[u] - poly[v]))
             poly = np.array(out)
+            reach = 4 * ((poly[:, 0] - px[i]) ** 2 + (poly[:, 1] - py[i]) ** 2).max() if len(poly) else 0.0
         if len(poly) >= 3:
             w = poly.mean(axis=0)
             yield int(near[i]), float(w[0] + cx), float(w[1] + cy)
