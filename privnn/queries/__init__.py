@@ -1,6 +1,6 @@
 """All queries of the library by name, and the DuckDB text that checks them."""
 
-from . import costs, nearest, surround  # noqa: F401
+from . import costs, figures, nearest, surround  # noqa: F401
 from .registry import ORACLES, QUERIES  # noqa: F401
 
 
