@@ -97,7 +97,7 @@ def score(docs: DataFrame, model: tuple[np.ndarray, float], text_col: str = "tex
         for batch in batches:
             data, offsets = text_bytes(batch.column(batch.schema.get_field_index(text_col)))
             z = np.full(batch.num_rows, bias)
-            for lo, hi in blocks(offsets, 2 << 20):
+            for lo, hi in blocks(offsets, 1 << 18):
                 bucket, n = features(data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo])
                 row = np.repeat(np.arange(hi - lo), n)
                 z[lo:hi] += np.bincount(row, weight[bucket], hi - lo) / np.maximum(n, 1)
