@@ -49,12 +49,9 @@ def register(spark: SparkSession) -> None:
     spark.sql("create or replace temporary function dist2(ax bigint, ay bigint, bx bigint, by bigint) returns bigint return (ax - bx) * (ax - bx) + (ay - by) * (ay - by)")
     spark.sql("create or replace temporary function grid_cell(q bigint, g bigint) returns bigint return (q - 1) * g div 2147483647")
     spark.sql("create or replace temporary function modmul(a decimal(38,0), b decimal(38,0), n decimal(38,0)) returns decimal(38,0) return (a * b) % n")
-    spark.sql(
-        """create or replace temporary function hilbert_key(qx bigint, qy bigint) returns bigint return
-        shiftright(aggregate(sequence(19, 0, -1), 0L, (s, i) -> (shiftright(s, 2) * 4
-          + (3 * if(s & 1 = 1, (shiftright(qy, 11 + i) & 1) ^ (shiftright(s, 1) & 1), (shiftright(qx, 11 + i) & 1) ^ (shiftright(s, 1) & 1))
-             ^ if(s & 1 = 1, (shiftright(qx, 11 + i) & 1) ^ (shiftright(s, 1) & 1), (shiftright(qy, 11 + i) & 1) ^ (shiftright(s, 1) & 1)))) * 4
-          + ((s & 1) ^ (1 - if(s & 1 = 1, (shiftright(qx, 11 + i) & 1) ^ (shiftright(s, 1) & 1), (shiftright(qy, 11 + i) & 1) ^ (shiftright(s, 1) & 1))))
-          + 2 * ((shiftright(s, 1) & 1) ^ ((1 - if(s & 1 = 1, (shiftright(qx, 11 + i) & 1) ^ (shiftright(s, 1) & 1), (shiftright(qy, 11 + i) & 1) ^ (shiftright(s, 1) & 1)))
-             * if(s & 1 = 1, (shiftright(qy, 11 + i) & 1) ^ (shiftright(s, 1) & 1), (shiftright(qx, 11 + i) & 1) ^ (shiftright(s, 1) & 1))))), s -> s), 2)"""
-    )
+    inv = "(shiftright(s, 1) & 1)"
+    a, b = (f"((shiftright({c}, 11 + i) & 1) ^ {inv})" for c in ("qx", "qy"))
+    bx, by = f"({a} + (s & 1) * ({b} - {a}))", f"({b} + (s & 1) * ({a} - {b}))"
+    key = f"(shiftright(s, 2) * 4 + ((3 * {bx}) ^ {by}))"
+    flags = f"(((s & 1) ^ (1 - {by})) + 2 * ({inv} ^ ((1 - {by}) * {bx})))"
+    spark.sql(f"create or replace temporary function hilbert_key(qx bigint, qy bigint) returns bigint return shiftright(aggregate(sequence(19, 0, -1), 0L, (s, i) -> {key} * 4 + {flags}), 2)")

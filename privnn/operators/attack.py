@@ -29,16 +29,18 @@ def runs_at_ticks(places: DataFrame, k: int) -> DataFrame:
 
 
 def intersect(runs: DataFrame) -> DataFrame:
-    """(user_id, tick, suspects, probability): users who shared all regions of a mover up to each tick.
+    """(user_id, tick, suspects, probability): users in all regions of a mover from its first to each tick.
 
-    Two users survive together exactly if their histories of runs are equal, so suspects are counted by history; no
-    pair of users is formed. A user without a place yet has a history of its own.
+    Two users share all regions from a tick on exactly if their sequences of runs from there are equal, so suspects are
+    counted by first tick and sequence; no pair of users is formed. Ticks are few, so a user has few sequences.
     """
-    w = Window.partitionBy("user_id").orderBy("tick").rowsBetween(Window.unboundedPreceding, 0)
-    step = F.concat_ws(":", "tick", "run")
-    past = runs.withColumn("history", F.array_join(F.collect_list(step).over(w), "/"))
-    size = past.groupBy("tick", "history").agg(F.count(F.lit(1)).alias("suspects"))
-    return past.join(size, ["tick", "history"]).select("user_id", "tick", F.col("suspects").cast("int").alias("suspects"), (1 / F.col("suspects")).alias("probability"))
+    one = runs.groupBy("user_id").agg(F.sort_array(F.collect_list(F.struct("tick", "run"))).alias("path"))
+    spans = one.select("user_id", F.col("path")[0]["tick"].alias("first"), F.posexplode("path").alias("i", "from"), "path")
+    spans = spans.select("user_id", "first", F.col("from.tick").alias("start"), F.explode(F.transform(F.slice("path", F.col("i") + 1, F.size("path")), lambda x, k: F.struct(x["tick"].alias("tick"), (k + 1).alias("n")))).alias("to"), F.slice("path", F.col("i") + 1, F.size("path")).alias("rest"))
+    spans = spans.select("user_id", "first", "start", F.col("to.tick").alias("tick"), F.array_join(F.transform(F.slice("rest", 1, F.col("to.n")), lambda x: x["run"].cast("string")), "/").alias("history"))
+    size = spans.groupBy("start", "tick", "history").agg(F.count(F.lit(1)).alias("suspects"))
+    own = spans.where("start = first").join(size, ["start", "tick", "history"])
+    return own.select("user_id", "tick", F.col("suspects").cast("int").alias("suspects"), (1 / F.col("suspects")).alias("probability"))
 
 
 def identification(spark, ks: list[int], universe: int) -> DataFrame:

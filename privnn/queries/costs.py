@@ -363,8 +363,8 @@ _TK = f"""t0 as (select date_trunc('hour', min(ts)) t0 from mv), pl as materiali
  pk as materialized (select *, {sql.hilbert('qx', 'qy')} hkey from pl),
  pr as (select *, row_number() over (partition by tick order by hkey, user_id) - 1 rank, count(*) over (partition by tick) n from pk),
  rt as materialized (select tick, user_id, least(rank // {K}, greatest(n // {K} - 1, 0)) run from pr)"""
-_SURV = f"""with {sql.MOVES}, {_TK}, hist as materialized (select r.user_id, r.tick, string_agg(h.tick || ':' || h.run, '/' order by h.tick) hs from rt r join rt h on h.user_id = r.user_id and h.tick <= r.tick group by 1, 2)
- select a.user_id, a.tick::int tick, count(*)::int suspects from hist a join hist b on a.tick = b.tick and a.hs = b.hs group by 1, 2"""
+_SURV = f"""with {sql.MOVES}, {_TK}, shared as (select a.user_id u, t.tick t, b.user_id v, count(*) c from rt a join rt b on a.tick = b.tick and a.run = b.run join rt t on t.user_id = a.user_id and a.tick <= t.tick group by 1, 2, 3)
+ select u user_id, t::int tick, count(*)::int suspects from shared join (select user_id, min(tick) f from rt group by 1) m on m.user_id = u where c = t - f + 1 group by 1, 2"""
 
 
 def _runs(s, d, moves=None):

@@ -151,8 +151,8 @@ def _(s, d):
 _BOXW = '(partition by col order by "row" rows between unbounded preceding and current row)'
 query("running_box", f'{_HB} select poi_id, min(qx) over {_BOXW} xlo, max(qx) over {_BOXW} xhi from hb')(lambda s, d: (lambda w: _index(s, d).matrix.select("poi_id", F.min("qx").over(w).alias("xlo"), F.max("qx").over(w).alias("xhi")))(Window.partitionBy("col").orderBy("row").rowsBetween(Window.unboundedPreceding, 0)))
 query("ones_running", f'{_HB} select poi_id, sum(bit_count(qx) + bit_count(qy)) over (partition by "row" order by col)::bigint ones from hb')(lambda s, d: _index(s, d).matrix.select("poi_id", F.sum(F.bit_count("qx") + F.bit_count("qy")).over(Window.partitionBy("row").orderBy("col")).alias("ones")))
-query("ntile_moves", "select event_id, ntile(4) over (partition by user_id order by ts, event_id)::int quarter from events")(lambda s, d: poi.table(s, d, "events").select("event_id", F.ntile(4).over(Window.partitionBy("user_id").orderBy("ts", "event_id")).alias("quarter")))
-query("recent_moves_range", "select event_id, count(*) over (partition by user_id order by epoch(ts)::bigint range between 86400 preceding and current row) recent from events")(lambda s, d: poi.table(s, d, "events").withColumn("e", F.unix_timestamp(F.col("ts").cast("timestamp"))).select("event_id", F.count(F.lit(1)).over(Window.partitionBy("user_id").orderBy("e").rangeBetween(-86400, 0)).alias("recent")))
+query("ntile_moves", "select event_id, ntile(4) over (partition by user_id order by ts, event_id)::int \"quarter\" from events")(lambda s, d: poi.table(s, d, "events").select("event_id", F.ntile(4).over(Window.partitionBy("user_id").orderBy("ts", "event_id")).alias("quarter")))
+query("recent_moves_range", "select event_id, count(*) over (partition by user_id order by floor(epoch(ts))::bigint range between 86400 preceding and current row) recent from events")(lambda s, d: poi.table(s, d, "events").withColumn("e", F.unix_timestamp(F.col("ts").cast("timestamp"))).select("event_id", F.count(F.lit(1)).over(Window.partitionBy("user_id").orderBy("e").rangeBetween(-86400, 0)).alias("recent")))
 query("dense_rank_values", "select event_id, dense_rank() over (partition by user_id order by event_type)::int r from events")(lambda s, d: poi.table(s, d, "events").select("event_id", F.dense_rank().over(Window.partitionBy("user_id").orderBy("event_type")).alias("r")))
 query("top_cells", f"{_S} select {_C('qx')} cx, {_C('qy')} cy, count(*) c from poi group by 1, 2 order by c desc, cx, cy limit 10")(lambda s, d: _pois(s, d).groupBy(F.expr(f"(qx - 1) * {GRID} div {poi.SIDE}").alias("cx"), F.expr(f"(qy - 1) * {GRID} div {poi.SIDE}").alias("cy")).agg(F.count(F.lit(1)).alias("c")).orderBy(F.desc("c"), "cx", "cy").limit(10))
 query("topk_per_bucket", f"{_HB}, r as (select col, poi_id, row_number() over (partition by col order by hkey desc, poi_id) i from hb) select col, poi_id from r where i <= 3")(lambda s, d: (lambda m: m.withColumn("i", F.row_number().over(Window.partitionBy("col").orderBy(F.desc("hkey"), "poi_id"))).where("i <= 3").select("col", "poi_id"))(buckets.with_key(_index(s, d).matrix)))
@@ -212,7 +212,7 @@ def _(s, d):
 
 query("stream_tumbling", "select epoch(date_trunc('hour', ts))::bigint \"start\", count(*) moves from events group by 1")(lambda s, d: live.run(live.tumbling(live.move_stream(s, d)), "complete").select(F.unix_timestamp("start").alias("start"), "moves"))
 query("stream_sliding", "select epoch(date_trunc('hour', ts) - to_hours(k))::bigint \"start\", count(*) moves from events, (select unnest([0, 1])::int k) group by 1")(lambda s, d: live.run(live.sliding(live.move_stream(s, d)), "complete").select(F.unix_timestamp("start").alias("start"), "moves"))
-query("stream_session", "with g as (select user_id, ts, case when ts - lag(ts) over w < interval 6 hours then 0 else 1 end n from events window w as (partition by user_id order by ts)), s as (select user_id, ts, sum(n) over (partition by user_id order by ts) k from g) select user_id, epoch(min(ts))::bigint \"start\", count(*) moves from s group by user_id, k")(lambda s, d: live.run(live.sessions(live.move_stream(s, d)), "complete").select("user_id", F.unix_timestamp("start").alias("start"), "moves"))
+query("stream_session", "with g as (select user_id, ts, case when ts - lag(ts) over w < interval 6 hours then 0 else 1 end n from events window w as (partition by user_id order by ts)), s as (select user_id, ts, sum(n) over (partition by user_id order by ts) k from g) select user_id, floor(epoch(min(ts)))::bigint \"start\", count(*) moves from s group by user_id, k")(lambda s, d: live.run(live.sessions(live.move_stream(s, d)), "complete").select("user_id", F.unix_timestamp("start").alias("start"), "moves"))
 query("stream_dedup", "select event_id from events")(lambda s, d: live.run(live.deduplicated(live.move_stream(s, d).unionByName(live.move_stream(s, d)))).select("event_id"))
 query("stream_sink", "select count(*) moves from events")(lambda s, d: live.run(live.move_stream(s, d)).agg(F.count(F.lit(1)).alias("moves")))
 query("stream_colocated", _CO)(lambda s, d: live.run(live.colocated(live.move_stream(s, d))))

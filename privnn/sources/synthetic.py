@@ -2,10 +2,15 @@
 
 from __future__ import annotations
 
+import sys
+
+from pyspark import cloudpickle
 from pyspark.sql import SparkSession
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
 SCHEMA = "poi_id long, qx long, qy long"
+# planning workers do not get the driver's module path, so this module travels with the source
+cloudpickle.register_pickle_by_value(sys.modules[__name__])
 
 
 class _Range(InputPartition):

@@ -19,8 +19,11 @@ def folder(spark: SparkSession, name: str) -> str:
 
 def event_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Events as a file stream with the table's own schema."""
-    schema = spark.read.parquet(f"{sf_dir}/events.parquet").schema
-    return spark.readStream.schema(schema).option("maxFilesPerTrigger", 8).parquet(f"{sf_dir}/events.parquet")
+    table = spark.read.parquet(f"{sf_dir}/events.parquet")
+    source = spark.readStream.schema(table.schema).option("maxFilesPerTrigger", 8)
+    if any(f.endswith("/events.parquet") for f in table.inputFiles()):  # one file: a stream reads the folder around it
+        return source.option("pathGlobFilter", "events.parquet").parquet(sf_dir)
+    return source.parquet(f"{sf_dir}/events.parquet")
 
 
 def move_stream(spark: SparkSession, sf_dir: str, stream: DataFrame | None = None) -> DataFrame:
