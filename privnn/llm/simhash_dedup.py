@@ -17,7 +17,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import golay
-from .common import checkpoint, components, forest, join_packed, mix, pack, packed_batches, partitions, read, split_by
+from .common import checkpoint, components, forest, mix, pack, packed_batches, partitions, read, split_by, unpack
 
 SEED = 42
 DENSE = 20_000  # members of a key from which its members are divided again by exact blocks
@@ -140,12 +140,14 @@ def links(points: DataFrame, segments: int, radius: int, pairs: bool = False) ->
             for batch in batches:
                 ids = batch.column(0).to_numpy()
                 lanes = [batch.column(1 + k).to_numpy().view(np.uint64) for k in range(lanes_n)]
-                for lo in range(0, len(ids), 4096):
-                    own, f = ids[lo : lo + 4096], [x[lo : lo + 4096] for x in lanes]
+                for lo in range(0, len(ids), 2048):
+                    own, f = ids[lo : lo + 2048], [x[lo : lo + 2048] for x in lanes]
                     row, key = (np.concatenate(x) for x in zip(*keys_of(f, segments), strict=True))
                     slot = (mix(key.astype(np.uint64)) % np.uint64(slices)).astype(np.int64)
                     for s, at in split_by(slot, slices):
-                        yield s, pack(key[at].astype(np.uint32), own[row[at]], *(x[row[at]] for x in f))
+                        # a point with several keys in a slice is sent there once
+                        here, number = np.unique(row[at], return_inverse=True)
+                        yield s, pack(key[at].astype(np.uint32), number.astype(np.uint16), own[here], *(x[here] for x in f))
 
         yield from packed_batches(rows(), ["slice", "blob"], [pa.int32(), pa.binary()])
 
@@ -153,9 +155,20 @@ def links(points: DataFrame, segments: int, radius: int, pairs: bool = False) ->
         blobs = [b for batch in batches for b in batch.column(1).to_pylist()]
         if not blobs:
             return
-        key, ids, *lanes = join_packed(blobs)
+        keys, rows, table, n = [], [], [], 0
+        for blob in blobs:
+            k, r, *points_ = unpack(blob)
+            keys.append(k)
+            rows.append(r.astype(np.int32) + np.int32(n))
+            table.append(points_)
+            n += len(points_[0])
+        del blobs
+        key, row = np.concatenate(keys), np.concatenate(rows)
+        ids, *lanes = (np.concatenate(c) for c in zip(*table, strict=True))
+        del keys, rows, table
         order = np.argsort(key, kind="stable")
-        key, ids, lanes = key[order].astype(np.int64), ids[order], [f[order] for f in lanes]
+        key, row = key[order].astype(np.int64), row[order]
+        ids, lanes = ids[row], [f[row] for f in lanes]
         found, n = [], 0
 
         def out():
