@@ -16,4 +16,4 @@ QUERIES = {
     "op9_chat_format": chat_format.query,
     "op10_quality_classifier": quality_classifier.query,
 }
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {"op7_substring_dedup": substring_dedup.ORACLE}

@@ -138,3 +138,17 @@ def dedup_substrings(docs: DataFrame, width: int = 20, id_col: str = "doc_id", t
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = dedup_substrings(read(spark, sf_dir, "documents"))
     return out.select("doc_id", "n_words", "n_removed", F.sha2(F.col("text").cast("binary"), 256).alias("kept_sha256"))
+
+
+#: The same in SQL: every window by its text, the least (doc_id, place) first, words of later windows gone.
+ORACLE = r"""
+with d as (select doc_id, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') w from documents),
+win as (select doc_id, unnest(list_transform(range(1, len(w) - 18), lambda i: {'p': i, 'k': array_to_string(w[i:i + 19], ' ')})) x from d),
+firsts as (select x.k k, min({'d': doc_id, 'p': x.p}) f from win group by 1),
+later as (select doc_id, x.p p from win join firsts on x.k = k where f.d <> doc_id or f.p <> x.p),
+gone as (select distinct doc_id, p + j i from later, (select unnest(range(20)) j)),
+words as (select doc_id, unnest(range(1, len(w) + 1)) i, unnest(w) t from d),
+kept as (select doc_id, string_agg(t, ' ' order by i) s, count(*) n from words anti join gone using (doc_id, i) group by 1)
+select d.doc_id, len(w)::bigint n_words, (len(w) - coalesce(n, 0))::bigint n_removed, sha256(coalesce(s, '')) kept_sha256
+from d left join kept using (doc_id)
+"""
