@@ -11,7 +11,7 @@ from pyspark.sql.functions import arrow_udf
 
 from ..functions import codec, residues
 from ..functions.residues import TOY
-from ..operators import approx, attack, baseline, buckets, client, cloaking, compress, fetch, index, matrix, measures, mining, parallel, server, shape
+from ..operators import approx, attack, buckets, client, cloaking, compress, fetch, index, matrix, measures, mining, parallel, server, shape
 from ..plans import build as plans
 from ..sources import poi
 from . import sql

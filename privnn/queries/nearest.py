@@ -4,9 +4,8 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from ..functions import codec, hilbert
 from ..functions.geometry import cell_expr
-from ..operators import approx, baseline, buckets, exact, fetch, granularity, measures, voronoi
+from ..operators import approx, baseline, buckets, exact, granularity, measures, voronoi
 from ..sources import poi
 from . import sql
 from .registry import query

@@ -5,12 +5,12 @@ from __future__ import annotations
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
-from ..functions import codec, hilbert, sqlfunctions
-from ..operators import approx, attack, buckets, cloaking, server
+from ..functions import codec, sqlfunctions
+from ..operators import approx, buckets, server
 from ..sources import poi, synthetic
 from ..streaming import moves as live
 from . import sql
-from .costs import _SURV, _US, _RUNS, K, TICKS, _runs, _users, scratch
+from .costs import _SURV, _runs, scratch
 from .nearest import GRID, SKEW, _asks, _index, _own, _pois
 from .registry import query
 
@@ -123,6 +123,18 @@ def _(s, d):
     return ix.matrix.join(approx.choose_column(ix, _asks(s, d)).select("col"), "col", "left_anti").select("poi_id")
 
 
+@query("disclosed_union", f"{_HB}, {sql.CHOSEN} select poi_id from hb where col in (select col from qc)")
+def _(s, d):
+    ix = _index(s, d)
+    return ix.matrix.join(approx.choose_column(ix, _asks(s, d)).select("col").distinct(), "col", "left_semi").select("poi_id")
+
+
+@query("grid_minus_sampled", f"{_S}, a as (select x cx, y cy from (select unnest(range({GRID})) x), (select unnest(range({GRID})) y)) select cx, cy from a except select {_C('qx')}, {_C('qy')} from poi where (poi_id * 2654435761) % 1000 < 500")
+def _(s, d):
+    all_ = s.range(GRID * GRID).select((F.col("id") % GRID).alias("cx"), F.expr(f"id div {GRID}").alias("cy"))
+    return all_.exceptAll(_pois(s, d).where("(poi_id * 2654435761) % 1000 < 500").select(F.expr(f"(qx - 1) * {GRID} div {poi.SIDE}").alias("cx"), F.expr(f"(qy - 1) * {GRID} div {poi.SIDE}").alias("cy")).distinct())
+
+
 query("leaf_stats", f"{_HB} select col, count(*) pois, min(qx) xlo, max(qy) yhi from hb group by 1")(lambda s, d: _index(s, d).matrix.groupBy("col").agg(F.count(F.lit(1)).alias("pois"), F.min("qx").alias("xlo"), F.max("qy").alias("yhi")))
 query("distinct_cells", f"{_S} select count(distinct (({_C('qx')}) * {GRID} + {_C('qy')})) cells from poi")(lambda s, d: _pois(s, d).agg(F.countDistinct(F.expr(f"((qx - 1) * {GRID} div {poi.SIDE}) * {GRID} + (qy - 1) * {GRID} div {poi.SIDE}")).alias("cells")))
 query("distinct_cells_approx")(lambda s, d: _pois(s, d).agg(F.approx_count_distinct(F.expr(f"((qx - 1) * {GRID} div {poi.SIDE}) * {GRID} + (qy - 1) * {GRID} div {poi.SIDE}")).alias("cells")))
