@@ -90,6 +90,29 @@ class Rolling:
         return mix((prefix[end] - prefix[start]) * down[start])
 
 
+# --- memory of workers ---
+
+#: Caches that live as long as a Python worker; each is dropped when a task of another operator begins.
+CACHES: list = []
+
+
+def release() -> None:
+    """Give back what earlier tasks of this worker left: caches, freed arrays, unused Arrow memory."""
+    for clear in CACHES:
+        clear()
+    trim()
+
+
+def trim() -> None:
+    import ctypes
+
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (OSError, AttributeError):  # another C library: nothing to trim
+        pass
+
+
 # --- text batches -----------------------------------------------------------------------------
 
 

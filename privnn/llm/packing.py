@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import checkpoint, read
+from .common import CACHES, checkpoint, read
 
 CAPACITY, GROUPS, SMALL = 2048, 24, 0.25
 
@@ -169,6 +169,9 @@ def word_tokens(path: str) -> WordTokens:
     return WordTokens(path)
 
 
+CACHES.append(word_tokens.cache_clear)
+
+
 class _Numbers(dict):
     """Chunks numbered from 1 in the order they come."""
 

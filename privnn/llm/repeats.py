@@ -7,7 +7,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import join_packed, pack, packed_batches, partitions, rebalanced, runs, split_by
+from .common import join_packed, pack, packed_batches, partitions, rebalanced, release, runs, split_by
 
 NULL_ID = -(1 << 63)
 DECIDED = -1  # slice of rows that carry runs already known to repeat something earlier
@@ -37,6 +37,8 @@ def removal(docs: DataFrame, find, decide, finish, schema: str, total_bytes: int
     slots = rebalanced(spark, total_bytes) | 1
 
     def settle(batches):
+        release()
+
         def rows():
             held, known = [], []
             for batch in batches:

@@ -17,7 +17,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import golay
-from .common import checkpoint, components, forest, mix, pack, packed_batches, partitions, read, split_by, unpack
+from .common import checkpoint, components, forest, mix, pack, packed_batches, partitions, read, release, split_by, unpack
 
 SEED = 42
 DENSE = 20_000  # members of a key from which its members are divided again by exact blocks
@@ -52,6 +52,7 @@ def fingerprints(docs: DataFrame, words: int = 4, lanes: int = 1, id_col: str =
     """id, f0.. one 64-bit fingerprint per lane (XXH64 under seeds 42, 43, ...). Null and empty texts give zero."""
 
     def run(batches):
+        release()
         for batch in batches:
             ids, texts = batch.column(0), batch.column(1).to_pylist()
             lists = [[] for _ in range(lanes)]
@@ -136,6 +137,8 @@ def links(points: DataFrame, segments: int, radius: int, pairs: bool = False) ->
     lanes_n = (segments + 3) // 4
 
     def spread(batches):
+        release()
+
         def rows():
             for batch in batches:
                 ids = batch.column(0).to_numpy()
@@ -152,6 +155,7 @@ def links(points: DataFrame, segments: int, radius: int, pairs: bool = False) ->
         yield from packed_batches(rows(), ["slice", "blob"], [pa.int32(), pa.binary()])
 
     def meet(batches):
+        release()
         blobs = [b for batch in batches for b in batch.column(1).to_pylist()]
         if not blobs:
             return
@@ -167,7 +171,13 @@ def links(points: DataFrame, segments: int, radius: int, pairs: bool = False) ->
         ids, *lanes = (np.concatenate(c) for c in zip(*table, strict=True))
         del keys, rows, table
         order = np.argsort(key, kind="stable")
-        key, row = key[order].astype(np.int64), row[order]
+        key = key[order]
+        same = key[1:] == key[:-1]
+        shared = np.zeros(len(key), bool)  # keys of one point alone link nothing
+        shared[1:] |= same
+        shared[:-1] |= same
+        key, row = key[shared].astype(np.int64), row[order[shared]]
+        del order, same, shared
         ids, lanes = ids[row], [f[row] for f in lanes]
         found, n = [], 0
 

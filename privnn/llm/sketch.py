@@ -12,7 +12,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .common import blocks, mix, packed_batches, text_bytes
+from .common import blocks, mix, packed_batches, release, text_bytes
 
 DEPTH, MIN_LOG2, MAX_LOG2, SLICES_LOG2, FLUSH = 2, 16, 29, 4, 4_000_000
 _SALT = [0x243F6A8885A308D3, 0x13198A2E03707344, 0xA4093822299F31D0]
@@ -76,6 +76,8 @@ def build(texts: DataFrame, hashes, log2: int) -> Sketch:
                         yield row << SLICES_LOG2 | s, kind, encode(x[bounds[s] : bounds[s + 1]] - (s << cut))
 
     def count(batches):
+        release()
+
         def rows():
             parts, n = [], 0
             for batch in batches:
