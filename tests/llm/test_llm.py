@@ -311,6 +311,30 @@ def test_decontamination(spark):
     assert got == {(1, 10): True, (2, 10): False, (4, 11): True}
 
 
+def _leaks(spark, docs, items):
+    bench = spark.createDataFrame(items, "item_id long, text string")
+    return {(r["doc_id"], r["item_id"]): r["exact"] for r in decontamination.contaminated(spark.createDataFrame(docs, DOCS), bench).collect()}
+
+
+def test_decontamination_judges_each_occurrence(spark):
+    plain = "a farmer called Peter owns 12 sheep and then sells 5 of them at the market to his neighbour called Susan before winter comes again"
+    other = plain.replace("12", "31").replace("5", "9").replace("Peter", "Maria").replace("Susan", "Peter")
+    again = "a train travels 30 stops in the first 2 rounds of play . a train travels 50 stops in the first 4 rounds of play . how many stops is that"
+    numbers = "the sum of " + " ".join(str(i) for i in range(100, 140)) + " is what"
+    filler = " ".join(f"filler{i}" for i in range(30))
+    docs = [
+        (1, f"{plain} {filler} {other}"),  # twice, with other values
+        (2, again),  # verbatim, a template repeats in it
+        (3, f"{again} {filler} {plain} {filler} {other}"),
+        (4, plain.replace("at the market", "at the big old market")),  # words put in
+        (5, plain.replace("12", "5")),  # two numbers became one
+        (6, numbers),
+        (7, "prices " + " ".join(str(i) for i in range(500, 560))),  # numbers alone
+    ]
+    got = _leaks(spark, docs, [(1, plain), (2, again), (3, numbers)])
+    assert got == {(1, 1): True, (2, 2): True, (3, 2): True, (3, 1): True, (4, 1): True, (6, 3): True}
+
+
 def test_quality_held_out(spark):
     sf = "/root/testdata/sf0.01"
     rows = quality_classifier.query(spark, sf).join(spark.read.parquet(f"{sf}/labels.parquet"), "doc_id").where("held_out").collect()
