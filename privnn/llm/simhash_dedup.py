@@ -16,8 +16,9 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import golay
-from .common import checkpoint, components, forest, mix, pack, packed_batches, partitions, read, release, split_by, unpack
+from . import golay, sketch
+from .common import blocks, checkpoint, components, forest, mix, pack, packed_batches, partitions, ranges, read, release, split_by, text_bytes, unpack
+from .substring_dedup import windows, word_spans
 
 SEED = 42
 DENSE = 20_000  # members of a key from which its members are divided again by exact blocks
@@ -131,8 +132,8 @@ def _shifts(key, lanes, at, radius):
         step += 1
 
 
-def links(points: DataFrame, segments: int, radius: int, pairs: bool = False) -> DataFrame:
-    """Edges (v, r) between points (id, f0, ..) at most ``radius`` bits apart: all of them, or a forest of each task's."""
+def links(points: DataFrame, segments: int, radius: int) -> DataFrame:
+    """Edges (v, r) of a forest, by task, of the points (id, f0, ..) at most ``radius`` bits apart."""
     spark, slices = points.sparkSession, partitions(points.sparkSession)
     lanes_n = (segments + 3) // 4
 
@@ -183,14 +184,10 @@ def links(points: DataFrame, segments: int, radius: int, pairs: bool = False) ->
 
         def out():
             a, b = (np.concatenate(x) for x in zip(*found, strict=True))
-            if pairs:
-                both = np.unique(np.stack([np.minimum(a, b), np.maximum(a, b)], axis=1), axis=0)
-                a, b = both[:, 0], both[:, 1]
-            else:
-                a, b = forest(a, b)
+            a, b = forest(a, b)
             return a[a != b], b[a != b]
 
-        for x, y in candidate_pairs(key, lanes, radius) if pairs else close_pairs(key, lanes, radius, 16 * segments):
+        for x, y in close_pairs(key, lanes, radius, 16 * segments):
             found.append((ids[x], ids[y]))
             n += len(x)
             if n > 2_000_000:
@@ -228,31 +225,149 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 # --- near-duplicate documents by shingle similarity ------------------------------------------------
 
-CROWD = 64  # members of a key from which each is compared with all before it, but linked to the nearest only
+CROWD = 64  # members of a key from which pairs already joined by verified chains are not verified again
+CELLS = 64  # cells of the histograms that bound what two sets share
+
+
+def distinct_shingles(data: np.ndarray, offsets: np.ndarray, words: int) -> tuple[np.ndarray, np.ndarray]:
+    """(row, hash) of the distinct shingles of each row, sorted; a row without words has the one hash zero."""
+    low = data | ((data >= 65) & (data <= 90)).astype(np.uint8) << 5
+    counts = np.diff(word_spans(low, offsets)[2])
+    rows, hashes = [np.flatnonzero(counts == 0)], [np.zeros((counts == 0).sum(), np.uint64)]
+    for n in range(1, words + 1):
+        mine = np.flatnonzero(counts == n if n < words else counts >= words)
+        if len(mine):
+            part = low if len(mine) == len(counts) else low[ranges(offsets[mine], np.diff(offsets)[mine])]
+            row, _, h = windows(part, np.concatenate([[0], np.cumsum(np.diff(offsets)[mine])]), n, 1)
+            rows.append(mine[row])
+            hashes.append(h)
+    row, h = np.concatenate(rows), np.concatenate(hashes)
+    order = np.lexsort((h, row))
+    row, h = row[order], h[order]
+    new = np.ones(len(row), bool)
+    new[1:] = (row[1:] != row[:-1]) | (h[1:] != h[:-1])
+    return row[new], h[new]
+
+
+def prefix_keys(row: np.ndarray, h: np.ndarray, repeated: np.ndarray, similarity: float) -> np.ndarray:
+    """Places of the hashes that meet: the repeated ones in a row's prefix, in the order not repeated, then by hash.
+
+    Sets of at least that similarity share ``similarity`` of the larger, so in any one order their prefixes of
+    n - ceil(similarity n) + 1 meet; a hash found once in the whole input meets nothing.
+    """
+    order = np.lexsort((h, repeated, row))
+    size = np.bincount(row)[row[order]]
+    rank = np.arange(len(row)) - np.searchsorted(row, row[order])
+    return order[(rank <= size - np.ceil(similarity * size - 1e-9)) & repeated[order]]
+
+
+def _candidates(docs: DataFrame, seen, words: int, similarity: float, crowds: bool) -> DataFrame:
+    """Pairs (v, r) of docs (id, t) that share a key and may reach the similarity; (id, null) names members of a crowd.
+
+    Keys of more than CROWD members give chains of neighbours by least hashes first. With ``crowds`` docs are those
+    members, with the component c that the verified pairs have made, and every other pair of two components follows.
+    """
+    slices = partitions(docs.sparkSession)
 
+    def spread(batches):
+        release()
+        repeated = sketch.Sketch(*seen.value).repeated
+
+        def rows():
+            for batch in batches:
+                ids, (data, offsets) = batch.column(0).to_numpy(), text_bytes(batch.column(1))
+                for lo, hi in blocks(offsets, 1 << 20):
+                    row, h = distinct_shingles(data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], words)
+                    again = repeated(h) | (h == 0)
+                    at = prefix_keys(row, h, again, similarity)
+                    heads = np.searchsorted(row, np.arange(hi - lo))
+                    own = [ids[lo:hi], np.bincount(row).astype(np.int32), h[heads], np.minimum.reduceat(mix(h), heads)]
+                    if crowds:
+                        cells = np.bincount(row * CELLS + (h >> np.uint64(58)).astype(np.int64), minlength=(hi - lo) * CELLS)
+                        own += [batch.column(2).to_numpy()[lo:hi], cells.astype(np.int32).reshape(-1, CELLS)]
+                    slot = (mix(h[at]) % np.uint64(slices)).astype(np.int64)
+                    for s, mine in split_by(slot, slices):
+                        # a point with several keys in a slice is sent there once
+                        here, number = np.unique(row[at[mine]], return_inverse=True)
+                        yield s, pack(h[at[mine]], number.astype(np.int32), *(x[here].ravel() for x in own))
 
-def _nearest(lanes: list[np.ndarray], at: np.ndarray, radius: int):
-    """Each member with the nearest one before it, if within the radius: edges grow with the crowd, not its square."""
-    for lo in range(0, len(at), 512):
-        x = at[lo : lo + 512]
-        far = sum(np.bitwise_count(f[x][:, None] ^ f[at[: lo + len(x)]][None, :]).astype(np.int16) for f in lanes)
-        far[np.arange(lo + len(x))[None, :] >= (lo + np.arange(len(x)))[:, None]] = 1 << 14
-        best = far.argmin(axis=1)
-        ok = far[np.arange(len(x)), best] <= radius
-        yield x[ok], at[best[ok]]
+        yield from packed_batches(rows(), ["slice", "blob"], [pa.int32(), pa.binary()])
 
+    def meet(batches):
+        release()
+        keys, numbers, table, n = [], [], [], 0
+        for batch in batches:
+            for blob in batch.column(1).to_pylist():
+                k, r, *points = unpack(blob)
+                keys.append(k)
+                numbers.append(r + np.int32(n))
+                table.append(points)
+                n += len(points[0])
+        if not n:
+            return
+        key, row = np.concatenate(keys), np.concatenate(numbers)
+        ids, size, *more = (np.concatenate(c) for c in zip(*table, strict=True))
+        del keys, numbers, table
+        order = np.lexsort((row, key))
+        key, row = key[order], row[order]
+        bounds = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1], [True]]))
+        many = np.diff(bounds)
+        found, n = [], 0
 
-def candidate_pairs(key: np.ndarray, lanes: list[np.ndarray], radius: int):
-    """All pairs within the radius for keys of up to CROWD members; nearest predecessors for larger ones."""
-    bounds = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1], [True]])) if len(key) else np.zeros(1, np.int64)
-    size = np.diff(bounds)
-    crowd = np.repeat(size, size) > CROWD
-    rest = np.flatnonzero(~crowd)
-    yield from _shifts(key[rest], lanes, rest, radius)
-    for lo, n in zip(bounds[:-1][size > CROWD].tolist(), size[size > CROWD].tolist(), strict=True):
-        for a in range(lo, lo + n, DENSE):
-            # blocks of a very large crowd share one member with the block before
-            yield from _nearest(lanes, np.arange(max(lo, a - 1), min(a + DENSE, lo + n)), radius)
+        def batch_of(a, b, null=False):
+            return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.nulls(len(a), pa.int64()) if null else pa.array(b, pa.int64())], ["v", "r"])
+
+        def both():
+            x, y = (np.concatenate(c) for c in zip(*found, strict=True))
+            pair = np.unique(np.stack([np.minimum(ids[x], ids[y]), np.maximum(ids[x], ids[y])], axis=1), axis=0)
+            return batch_of(pair[:, 0], pair[:, 1])
+
+        for x, y in _crossing(bounds, many, row, size, *more) if crowds else _meeting(key, bounds, many, row, size, *more):
+            ok = (np.minimum(size[x], size[y]) >= similarity * np.maximum(size[x], size[y]) - 1e-9) & (ids[x] != ids[y])
+            found.append((x[ok], y[ok]))
+            n += len(found[-1][0])
+            if n > 1_000_000:
+                yield both()
+                found, n = [], 0
+        if found:
+            yield both()
+        if not crowds and (many > CROWD).any():
+            members = np.unique(ids[row[np.repeat(many, many) > CROWD]])
+            yield batch_of(members, None, True)
+
+    def _meeting(key, bounds, many, row, size, least, other):
+        few = np.repeat(many, many) <= CROWD
+        k, at, step = key[few], row[few], 1
+        left = np.arange(len(k))
+        while len(left):
+            left = left[left + step < len(k)]
+            left = left[k[left] == k[left + step]]
+            yield at[left], at[left + step]
+            step += 1
+        for i in np.flatnonzero(many > CROWD):
+            at = row[bounds[i] : bounds[i + 1]]
+            for order in ((size[at], other[at], least[at]), (size[at], least[at], other[at]), (least[at], size[at])):
+                chain = at[np.lexsort(order)]
+                yield chain[:-1], chain[1:]
+
+    def _crossing(bounds, many, row, size, _least, _other, part, cells):
+        cells = cells.reshape(-1, CELLS)
+        for i in np.flatnonzero(many > CROWD):
+            at = row[bounds[i] : bounds[i + 1]]
+            at = at[np.argsort(size[at], kind="stable")]
+            for lo in range(len(at) - 1):
+                # by size: partners of a set end at 1 / similarity of its size
+                end = np.searchsorted(size[at], size[at[lo]] / similarity + 1e-6, "right")
+                to = at[lo + 1 : end]
+                to = to[part[to] != part[at[lo]]]
+                for a in range(0, len(to), 4096):
+                    y = to[a : a + 4096]
+                    shared = np.minimum(cells[y], cells[at[lo]]).sum(axis=1)
+                    y = y[shared >= similarity * (size[y] + size[at[lo]] - shared) - 1e-9]
+                    yield np.full(len(y), at[lo]), y
+
+    columns = ["id", "t", "c"] if crowds else ["id", "t"]
+    return docs.select(*columns).mapInArrow(spread, "slice int, blob binary").repartition(slices, "slice").mapInArrow(meet, "v long, r long")
 
 
 def shingle_sets(docs: DataFrame, words: int, id_col: str, text_col: str) -> DataFrame:
@@ -266,22 +381,20 @@ def shingle_sets(docs: DataFrame, words: int, id_col: str, text_col: str) -> Dat
     return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("t")).mapInArrow(run, "id long, s binary")
 
 
-def near_duplicate_components(docs: DataFrame, words: int = 5, similarity: float = 0.8, segments: int = 6, radius: int = 24, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def near_duplicate_components(docs: DataFrame, words: int = 5, similarity: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, component): documents joined by chains of pairs whose shingle sets have a Jaccard similarity of at least that.
 
-    Candidates come from fingerprints of 16 bits a segment: pairs that share the Golay keys of two segments and differ
-    in at most ``radius`` bits; each is then verified on the exact shingle sets. Equal texts are collapsed first. Null
-    ids are left out; a null text is empty; equal texts, empty ones too, are one component; an empty table gives an
-    empty result.
+    Every such pair is found: candidates share a shingle hash in the prefixes of their sets (prefix_keys), and each is
+    verified on the exact shingle sets unless verified chains join it already. Equal texts are collapsed first. Null ids
+    are left out; a null text is empty; texts without words are one component; an empty table gives an empty result.
     """
     base = docs.select(F.col(id_col).cast("long").alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("t")).where("id is not null")
     named = checkpoint(base.select("id", F.md5(F.col("t").cast("binary")).alias("k")))
     least = checkpoint(named.groupBy("k").agg(F.min("id").alias("rep")))
     one = base.withColumn("k", F.md5(F.col("t").cast("binary"))).join(least, "k").where("id = rep").select("id", "t")
-    points = checkpoint(fingerprints(one, words, (segments + 3) // 4, "id", "t"))
-    pairs = checkpoint(links(points, segments, radius, pairs=True).distinct())
-    wanted = pairs.select(F.col("v").alias("id")).union(pairs.select("r")).distinct()
-    sets = checkpoint(shingle_sets(one.join(wanted, "id", "left_semi"), words, "id", "t"))
+    total = base.agg(F.sum(F.octet_length("t"))).first()[0] or 0
+    bound = sketch.build(one.select("t"), lambda d, o: distinct_shingles(d, o, words)[1], sketch.width_log2(total // 6))
+    seen = docs.sparkSession.sparkContext.broadcast((bound.log2, bound.bits))
 
     def verify(batches):
         for batch in batches:
@@ -293,7 +406,18 @@ def near_duplicate_components(docs: DataFrame, words: int = 5, similarity: float
                 keep.append(both >= similarity * (len(x) + len(y) - both) - 1e-9)
             yield pa.RecordBatch.from_arrays([pa.array(v, pa.int64()), pa.array(r, pa.int64())], ["v", "r"]).filter(pa.array(keep, pa.bool_()))
 
-    both = pairs.join(sets.select(F.col("id").alias("v"), F.col("s").alias("a")), "v").join(sets.select(F.col("id").alias("r"), F.col("s").alias("b")), "r").select("v", "r", "a", "b")
-    found = components(both.mapInArrow(verify, "v long, r long"))
+    def verified(pairs: DataFrame) -> DataFrame:
+        wanted = pairs.select(F.col("v").alias("id")).union(pairs.select("r")).distinct()
+        sets = checkpoint(shingle_sets(one.join(wanted, "id", "left_semi"), words, "id", "t"))
+        both = pairs.join(sets.select(F.col("id").alias("v"), F.col("s").alias("a")), "v").join(sets.select(F.col("id").alias("r"), F.col("s").alias("b")), "r").select("v", "r", "a", "b")
+        return both.mapInArrow(verify, "v long, r long")
+
+    met = checkpoint(_candidates(one, seen, words, similarity, False).distinct())
+    found = components(verified(met.where("r is not null")))
+    crowd = met.where("r is null").select(F.col("v").alias("id"))
+    if not crowd.isEmpty():
+        marked = one.join(crowd, "id").join(found.withColumnRenamed("v", "id"), "id", "left").select("id", "t", F.coalesce("component", "id").alias("c"))
+        rest = checkpoint(_candidates(marked, seen, words, similarity, True).distinct())
+        found = components(found.select("v", F.col("component").alias("r")).unionByName(verified(rest)))
     whole = named.join(least, "k").join(found.withColumnRenamed("v", "rep"), "rep", "left")
     return whole.select(F.col("id").alias(id_col), F.coalesce("component", "rep").alias("component")).distinct()

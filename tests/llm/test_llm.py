@@ -189,6 +189,47 @@ def test_near_duplicates(spark):
     assert sum(got[i] != label[i] for i in sets) <= 1
 
 
+def _exact_groups(docs, similarity=0.8):
+    sets = {i: {bytes(s) for s in simhash_dedup.shingles((t or "").encode(), 5)} for i, t in docs}
+    edges = [(i, j) for i in sets for j in sets if i < j and (not sets[i] and not sets[j] or sets[i] and len(sets[i] & sets[j]) >= similarity * len(sets[i] | sets[j]) - 1e-9)]
+    if not edges:
+        return {i: i for i in sets}
+    v, r = forest(*(np.array(x) for x in zip(*edges)))
+    return {**{i: i for i in sets}, **dict(zip(v.tolist(), r.tolist()))}
+
+
+def test_near_duplicates_at_the_threshold_and_with_repeats(spark):
+    rng = random.Random(16)
+    docs = []
+    for g in range(40):
+        base = words(rng, 100 + g)
+        edited = list(base)
+        for at in rng.sample(range(8, len(base) - 8), 2):
+            edited[at] = "edit"
+        docs += [(g * 10, " ".join(base)), (g * 10 + 1, " ".join(edited))]
+        docs.append((g * 10 + 2, " ".join(base[: len(base) - rng.randrange(18, 24)])))
+    page, line = " ".join(words(rng, 100)), " ".join(words(rng, 20))
+    docs += [(1000, f"{page} {line}"), (1001, page + f" {line}" * 30), (1002, "A b"), (1003, "a  B"), (1004, " "), (1005, "\n"), (1006, None)]
+    got = {r["doc_id"]: r["component"] for r in simhash_dedup.near_duplicate_components(spark.createDataFrame(docs, DOCS)).collect()}
+    assert got == _exact_groups(docs) and got[1001] == 1000 and got[1003] == 1002
+
+
+def test_near_duplicates_in_crowds(spark, monkeypatch):
+    rng = random.Random(17)
+    common = [words(rng, 40) for _ in range(6)]
+    docs = []
+    for i in range(90):  # passages in many mixtures: every key is shared by many, few pairs are similar
+        text = [w for k in rng.sample(range(6), 4) for w in common[k]]
+        for _ in range(rng.randrange(0, 4)):
+            text[rng.randrange(len(text))] = "edit"
+        docs.append((i, " ".join(text)))
+    want = _exact_groups(docs)
+    for crowd in (3, 20, 1000):
+        monkeypatch.setattr(simhash_dedup, "CROWD", crowd)
+        got = {r["doc_id"]: r["component"] for r in simhash_dedup.near_duplicate_components(spark.createDataFrame(docs, DOCS)).collect()}
+        assert got == want
+
+
 @pytest.mark.parametrize("capacity,top", [(64, 64), (2048, 2048), (50, 20)])
 def test_plan_places_everything(capacity, top):
     rng = np.random.default_rng(capacity)
