@@ -391,9 +391,10 @@ def near_duplicate_components(docs: DataFrame, words: int = 5, similarity: float
     base = docs.select(F.col(id_col).cast("long").alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("t")).where("id is not null")
     named = checkpoint(base.select("id", F.md5(F.col("t").cast("binary")).alias("k")))
     least = checkpoint(named.groupBy("k").agg(F.min("id").alias("rep")))
-    one = base.withColumn("k", F.md5(F.col("t").cast("binary"))).join(least, "k").where("id = rep").select("id", "t")
+    one = checkpoint(base.withColumn("k", F.md5(F.col("t").cast("binary"))).join(least, "k").where("id = rep").select("id", "t"))
     total = base.agg(F.sum(F.octet_length("t"))).first()[0] or 0
-    bound = sketch.build(one.select("t"), lambda d, o: distinct_shingles(d, o, words)[1], sketch.width_log2(total // 6))
+    # a prefix is a fifth of a set, so a sketch in which half of the single hashes look repeated still keeps them apart
+    bound = sketch.build(one.select("t"), lambda d, o: distinct_shingles(d, o, words)[1], sketch.width_log2(total // 24))
     seen = docs.sparkSession.sparkContext.broadcast((bound.log2, bound.bits))
 
     def verify(batches):
