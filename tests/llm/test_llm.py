@@ -376,6 +376,25 @@ def test_decontamination_judges_each_occurrence(spark):
     assert got == {(1, 1): True, (2, 2): True, (3, 2): True, (3, 1): True, (4, 1): True, (6, 3): True}
 
 
+def test_decontamination_names_at_starts_and_long_runs(spark):
+    tom = "Tom has 5 red apples in the box. Tom gives 2 apples to his little sister and eats 1 of them. How many apples are left"
+    ann = tom.replace("Tom", "Ann").replace("5", "8").replace("2", "3").replace("1", "4")
+    long = " ".join(f"long{chr(97 + i // 26)}{chr(97 + i % 26)}" for i in range(59))
+    short = "every spring the old gardener plants seven rows of tall yellow tulips behind the stone wall"
+    docs = [
+        (1, f"Intro words stand here. {ann}? And more."),
+        (2, f"Intro words stand here. {ann.replace('Ann gives', 'Bob gives')}? And more."),  # two names for one
+        (3, "before it " + " ".join(long.split()[20:50]) + " behind it"),
+        (4, "before it " + " ".join(long.split()[20:45]) + " behind it"),  # under half
+        (5, short.replace("seven", "eleven")),
+        (6, short.lower().replace("plants", "x").replace("yellow", "y")),
+        (7, tom.lower()),
+        (8, f"(Note)  {ann}"),
+    ]
+    got = _leaks(spark, docs, [(1, tom), (2, long), (3, short)])
+    assert {k: v for k, v in got.items() if k != (7, 1)} == {(1, 1): False, (3, 2): True, (5, 3): True, (8, 1): False}
+
+
 def test_quality_held_out(spark):
     sf = "/root/testdata/sf0.01"
     rows = quality_classifier.query(spark, sf).join(spark.read.parquet(f"{sf}/labels.parquet"), "doc_id").where("held_out").collect()
