@@ -16,6 +16,7 @@ from pyspark.sql import functions as F
 from .common import checkpoint, components, forest, partitions, read
 
 TREES, LEAF, MARGIN, SAMPLE, MAX_DEPTH, CHUNK = 6, 128, 0.03, 20_000, 14, 1024
+SMALL = 128  # vectors of one length up to which all their pairs are compared
 
 
 def _directions(trees: int, depth: int, dim: int, seed: int = 5) -> np.ndarray:
@@ -108,7 +109,13 @@ def embedding_links(vectors: DataFrame, threshold: float = 0.9, id_col: str = "v
     classes = checkpoint(base.where("_v is not null").groupBy("_v").agg(F.min("_id").alias("id"), F.count(F.lit(1)).alias("n")).select("id", "n", F.col("_v").alias("v")))
     found = spark.createDataFrame([], "v long, component long")
     degree = spark.createDataFrame([], "id long, links long")
-    for (dim,) in classes.select(F.size("v")).distinct().limit(64).collect():
+    # lengths of few vectors are compared whole in one job, however many lengths there are
+    sizes = checkpoint(classes.groupBy(F.size("v").alias("_dim")).count())
+    few = sizes.where(F.col("count") <= SMALL).select("_dim")
+    rest = classes.withColumn("_dim", F.size("v")).join(few, "_dim", "left_semi")
+    edges, counts = _whole(rest, threshold)
+    found, degree = found.unionByName(components(edges)), degree.unionByName(counts)
+    for (dim,) in sizes.where(F.col("count") > SMALL).select("_dim").toLocalIterator():
         edges, counts = _links(classes.where(F.size("v") == dim), dim, threshold, trees, leaf, margin)
         found, degree = found.unionByName(components(edges)), degree.unionByName(counts)
     named = classes.join(degree, "id", "left").join(found.withColumnRenamed("v", "id"), "id", "left")
@@ -118,6 +125,28 @@ def embedding_links(vectors: DataFrame, threshold: float = 0.9, id_col: str = "v
     return out.select(F.col("_id").alias(id_col), F.coalesce("_links", F.lit(0)).cast("long").alias("n_links"), component.alias("component_id"), F.coalesce(component == F.col("_id"), F.lit(False)).alias("kept"))
 
 
+def _whole(classes: DataFrame, threshold: float):
+    """Edges and counts of links of all pairs of vectors of the same length ``_dim``."""
+
+    def compare(group: pa.Table) -> pa.Table:
+        ids, weight = group.column("id").to_numpy(), group.column("n").to_numpy()
+        v = group.column("v").combine_chunks().flatten().to_numpy().reshape(len(ids), -1)
+        v = v / np.abs(v).max(axis=1, keepdims=True)
+        order = np.argsort(ids)
+        unit = (v / np.linalg.norm(v, axis=1, keepdims=True))[order]
+        count, a, b = _in_leaf(unit, ids[order], weight[order], [np.zeros(1, np.int64)] * len(ids), 0, threshold)
+        some = count > 0
+        mine = ids[order][some]
+        return pa.table([pa.array(np.concatenate([mine, a])), pa.array(np.concatenate([mine, b])), pa.array(np.concatenate([count[some], np.zeros(len(a), np.int64)]))], names=["v", "r", "links"])
+
+    return _edges(classes.groupBy("_dim").applyInArrow(compare, "v long, r long, links long"))
+
+
+def _edges(rows: DataFrame):
+    found = checkpoint(rows)
+    return found.where("v <> r").select("v", "r"), found.where("links > 0").groupBy(F.col("v").alias("id")).agg(F.sum("links").alias("links"))
+
+
 def _links(classes: DataFrame, dim: int, threshold: float, trees: int, leaf: int, margin: float):
     spark, width = classes.sparkSession, partitions(classes.sparkSession)
     total = classes.count()
@@ -156,8 +185,7 @@ def _links(classes: DataFrame, dim: int, threshold: float, trees: int, leaf: int
         return pa.table([pa.array(np.concatenate([mine, v])), pa.array(np.concatenate([mine, r])), pa.array(np.concatenate([count[some], np.zeros(len(v), np.int64)]))], names=["v", "r", "links"])
 
     placed = classes.select("id", "n", "v").repartition(width, "id").mapInArrow(place, "leaf int, id long, n long, u binary, member array<int>")
-    found = checkpoint(placed.groupBy("leaf").applyInArrow(compare, "v long, r long, links long"))
-    return found.where("v <> r").select("v", "r"), found.where("links > 0").groupBy(F.col("v").alias("id")).agg(F.sum("links").alias("links"))
+    return _edges(placed.groupBy("leaf").applyInArrow(compare, "v long, r long, links long"))
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -290,6 +290,16 @@ def test_embeddings(spark):
     assert got[1000]["component_id"] == got[0]["component_id"] and len(got) == len(x)
 
 
+def test_embeddings_of_many_lengths(spark):
+    rng = np.random.default_rng(8)
+    x = []
+    for dim in range(2, 102):
+        v = rng.standard_normal(dim)
+        x += [(dim * 10, v.tolist()), (dim * 10 + 1, (1.001 * v + 1e-4).tolist())]
+    got = embedding_dedup.embedding_links(spark.createDataFrame(x, "vec_id long, embedding array<double>")).collect()
+    assert len(got) == 200 and all(r["n_links"] == 1 and r["component_id"] == r["vec_id"] // 10 * 10 for r in got)
+
+
 def test_urls(spark):
     urls = ["http://A.example.ORG/en/1?x", "http://example.org/es/2", "https://b.com/fr/1", "https://b.com/de/", "https://b.com", "nope", None, "", "http://x.net/en/1", "http://org/y", "http://norg/y", "://h.org/", "http://e.example.org/es"]
     rows = {r["page_id"]: r for r in url_filter.filter_urls(spark.createDataFrame(list(enumerate(urls)), "page_id long, url string").withColumn("host", F.lit(3))).collect()}
