@@ -4,6 +4,8 @@ from __future__ import annotations
 
 import os
 import tempfile
+import uuid
+from contextlib import contextmanager
 
 import numpy as np
 import pyarrow as pa
@@ -28,6 +30,28 @@ def checkpoint(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+@contextmanager
+def stored(df: DataFrame):
+    """``df`` as a table in the shared folder of checkpoints, for as long as the block lasts; what it gives must not be lazy."""
+    spark = df.sparkSession
+    base = spark.conf.get("spark.checkpoint.dir", None)
+    if not base:
+        yield checkpoint(df)
+        return
+    path = f"{base.rstrip('/')}/table-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    try:
+        yield spark.read.parquet(path)
+    finally:
+        remove(spark, path)
+
+
+def remove(spark: SparkSession, path: str) -> None:
+    """Delete a folder that this library has written, wherever Spark's file system has it."""
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
+
+
 def partitions(spark: SparkSession) -> int:
     return max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
 
@@ -103,6 +127,22 @@ def release() -> None:
     trim()
 
 
+def lean(run, keep: bool = False):
+    """``run`` (batches to batches) with the worker's memory given back before and after it.
+
+    Workers idle between tasks keep what they do not give back, and several of them share an executor. With ``keep``
+    the caches of the process stay for the next task.
+    """
+
+    def task(batches):
+        if not keep:
+            release()
+        yield from run(batches)
+        trim()
+
+    return task
+
+
 def trim() -> None:
     import ctypes
 
@@ -161,6 +201,11 @@ def pack(*arrays: np.ndarray) -> bytes:
     return b"".join(head + [np.ascontiguousarray(a).tobytes() for a in arrays])
 
 
+def narrow(a: np.ndarray) -> np.ndarray:
+    """Non-negative numbers in the narrowest kind that holds them."""
+    return a.astype(np.min_scalar_type(int(a.max()) if len(a) else 0))
+
+
 def unpack(blob: bytes) -> list[np.ndarray]:
     n = int(np.frombuffer(blob, np.int64, 1)[0])
     at, out = 8 + 16 * n, []
@@ -186,7 +231,12 @@ def split_by(slot: np.ndarray, n: int):
             yield k, order[bounds[k] : bounds[k + 1]]
 
 
-def packed_batches(rows, names: list[str], types: list[pa.DataType], limit: int = 16 << 20):
+def to_slices(packed: DataFrame, slices: int, col: str = "slice") -> DataFrame:
+    """One partition for each slice number, and none for two; negative numbers are spread like others."""
+    return packed.repartitionById(slices, F.pmod(F.col(col), F.lit(slices)).cast("int"))
+
+
+def packed_batches(rows, names: list[str], types: list[pa.DataType], limit: int = 4 << 20):
     """Tuples of values as Arrow batches of about ``limit`` bytes, the last value being a blob."""
     part, size = [], 0
     for row in rows:
@@ -265,7 +315,7 @@ def components(edges: DataFrame) -> DataFrame:
     DataFrames; each round is checkpointed, and the driver sees one count a round.
     """
     edges = edges.select(F.col("v").cast("long"), F.col("r").cast("long")).where("v <> r")
-    edges = checkpoint(edges.mapInArrow(_contract, "v long, r long").distinct())
+    edges = checkpoint(edges.mapInArrow(lean(_contract, keep=True), "v long, r long").distinct())
     if edges.isEmpty():
         return edges.select("v", F.col("r").alias("component"))
     last = None
@@ -285,5 +335,5 @@ def components(edges: DataFrame) -> DataFrame:
 
 
 def rebalanced(spark: SparkSession, total_bytes: int, each: int = 8 << 20) -> int:
-    """Slots so that each holds about ``each`` bytes."""
+    """Slices so that each holds what comes of about ``each`` bytes of text, however large the input is."""
     return max(partitions(spark), int(total_bytes // each) + 1)

@@ -7,7 +7,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import join_packed, pack, packed_batches, partitions, rebalanced, release, runs, split_by
+from .common import join_packed, lean, pack, packed_batches, rebalanced, runs, split_by, to_slices
 
 NULL_ID = -(1 << 63)
 DECIDED = -1  # slice of rows that carry runs already known to repeat something earlier
@@ -33,12 +33,9 @@ def decided_rows(doc, start, count):
 def removal(docs: DataFrame, find, decide, finish, schema: str, total_bytes: int) -> DataFrame:
     """``find`` maps (ids, texts) to (slice, blob) rows, ``decide`` a task's blobs to runs, ``finish`` texts and runs to rows."""
     spark = docs.sparkSession
-    slices = partitions(spark)
-    slots = rebalanced(spark, total_bytes) | 1
+    slices = slots = rebalanced(spark, total_bytes) | 1
 
     def settle(batches):
-        release()
-
         def rows():
             held, known = [], []
             for batch in batches:
@@ -65,8 +62,8 @@ def removal(docs: DataFrame, find, decide, finish, schema: str, total_bytes: int
         lo, hi = np.searchsorted(doc, ids), np.searchsorted(doc, ids, "right")
         return finish(left, lambda i: (start[lo[i] : hi[i]].astype(np.int64), count[lo[i] : hi[i]].astype(np.int64)))
 
-    packed = docs.select("_id", "_text").mapInArrow(find(slices), "slice int, blob binary")
-    decided = packed.repartition(slices, "slice").mapInArrow(settle, "_slot long, _runs binary")
+    packed = docs.select("_id", "_text").mapInArrow(lean(find(slices)), "slice int, blob binary")
+    decided = to_slices(packed, slices).mapInArrow(lean(settle), "_slot long, _runs binary")
     held = docs.withColumn("_slot", F.expr(f"pmod(_id, {slots})"))
     return held.groupBy("_slot").cogroup(decided.groupBy("_slot")).applyInArrow(close, schema)
 

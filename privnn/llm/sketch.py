@@ -12,9 +12,9 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .common import blocks, mix, packed_batches, release, text_bytes
+from .common import blocks, lean, mix, packed_batches, text_bytes, to_slices
 
-DEPTH, MIN_LOG2, MAX_LOG2, SLICES_LOG2, FLUSH = 2, 16, 29, 4, 4_000_000
+DEPTH, MIN_LOG2, MAX_LOG2, SLICES_LOG2, FLUSH = 2, 16, 29, 4, 1_000_000
 _SALT = [0x243F6A8885A308D3, 0x13198A2E03707344, 0xA4093822299F31D0]
 
 
@@ -76,13 +76,11 @@ def build(texts: DataFrame, hashes, log2: int) -> Sketch:
                         yield row << SLICES_LOG2 | s, kind, encode(x[bounds[s] : bounds[s + 1]] - (s << cut))
 
     def count(batches):
-        release()
-
         def rows():
             parts, n = [], 0
             for batch in batches:
                 data, offsets = text_bytes(batch.column(0))
-                for lo, hi in blocks(offsets, 1 << 19):
+                for lo, hi in blocks(offsets, 1 << 18):
                     h = hashes(data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo])
                     parts.append(h)
                     n += len(h)
@@ -105,10 +103,10 @@ def build(texts: DataFrame, hashes, log2: int) -> Sketch:
         for s, mine in counts.items():
             yield pa.RecordBatch.from_arrays([pa.array([s], pa.int32()), pa.array([np.packbits(mine >= 2).tobytes()], pa.binary())], ["slice", "bits"])
 
-    partial = texts.mapInArrow(count, "slice int, kind int, blob binary").repartition(DEPTH << SLICES_LOG2, "slice")
+    partial = to_slices(texts.mapInArrow(lean(count), "slice int, kind int, blob binary"), DEPTH << SLICES_LOG2)
     bits = [np.zeros(1 << (log2 - 3), np.uint8) for _ in range(DEPTH)]
     size = 1 << (cut - 3)
-    for s, blob in partial.mapInArrow(merge, "slice int, bits binary").toLocalIterator():
+    for s, blob in partial.mapInArrow(lean(merge), "slice int, bits binary").toLocalIterator():
         row, k = s >> SLICES_LOG2, s & ((1 << SLICES_LOG2) - 1)
         bits[row][k * size : (k + 1) * size] = np.frombuffer(blob, np.uint8)
     return Sketch(log2, bits)

@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import sketch
-from .common import MASK64, Rolling, blocks, join_packed, pack, packed_batches, ranges, read, split_by, text_bytes
+from .common import MASK64, Rolling, blocks, join_packed, narrow, pack, packed_batches, ranges, read, split_by, text_bytes
 from .repeats import covered, decided_rows, keyed, original_ids, removal, size_of
 
 ANCHOR = 24
@@ -56,6 +56,18 @@ def anchors(data: np.ndarray, offsets: np.ndarray, width: int):
     return row, start, count, h[place[start]]
 
 
+def equal_runs(data: np.ndarray, start: np.ndarray, size: np.ndarray, x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    """Whether the bytes of runs x and y are the same, in blocks of pairs; runs are not empty."""
+    out = size[x] == size[y]
+    todo = np.flatnonzero(out & (x != y))
+    for lo in range(0, len(todo), 4096):
+        at = todo[lo : lo + 4096]
+        n = size[x[at]]
+        differ = data[ranges(start[x[at]], n)] != data[ranges(start[y[at]], n)]
+        out[at] = ~np.logical_or.reduceat(differ, np.cumsum(n) - n)
+    return out
+
+
 def suffix_order(text: np.ndarray, depth: int) -> tuple[np.ndarray, np.ndarray]:
     """Suffixes of ``text`` (symbols 0 to 256, cyclic) by their first ``depth`` symbols or more; and the 7-symbol keys."""
     n = len(text)
@@ -192,7 +204,7 @@ def dedup_suffixes(docs: DataFrame, width: int = 100, id_col: str = "doc_id", te
                 for batch in batches:
                     ids = batch.column(0).to_numpy()
                     data, offsets = text_bytes(batch.column(1))
-                    for lo, hi in blocks(offsets, 4 << 20):
+                    for lo, hi in blocks(offsets, 1 << 20):
                         part, off = data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo]
                         found = []
                         for a, b in blocks(off, 1 << 18):
@@ -211,13 +223,14 @@ def dedup_suffixes(docs: DataFrame, width: int = 100, id_col: str = "doc_id", te
                 first = np.ones(len(order), bool)
                 first[1:] = same[order[1:]] != same[order[:-1]]
                 head = order[np.flatnonzero(first)[np.cumsum(first) - 1]] if len(order) else order
-                later = order[(doc[order] != doc[head]) | (pos[order] != pos[head])]
+                first |= ~equal_runs(part, start, end - start, order, head)
+                later = order[~first & ((doc[order] != doc[head]) | (pos[order] != pos[head]))]
                 yield from decided_rows(doc[later], pos[later], count[later])
                 lead = order[first]
                 for s, at in split_by((h[lead] >> np.uint64(32)).astype(np.int64) % slices, slices):
                     x = lead[at]
                     size = end[x] - start[x]
-                    yield s, pack(h[x], doc[x], pos[x].astype(np.int32), count[x].astype(np.int16), size.astype(np.int32), part[ranges(start[x], size)])
+                    yield s, pack(h[x], doc[x], narrow(pos[x]), narrow(count[x]), narrow(size), part[ranges(start[x], size)])
 
             yield from packed_batches(rows(), ["slice", "blob"], [pa.int32(), pa.binary()])
 
