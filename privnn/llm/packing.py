@@ -9,55 +9,68 @@ sequences s.. at offset o", so placing an item is one binary search. Its size de
 
 from __future__ import annotations
 
+import re
 import zlib
+from bisect import bisect_right
 from collections import defaultdict
 from functools import cache
+from itertools import islice
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import CACHES, checkpoint, read
+from .common import CACHES, checkpoint, lean, ranges, read
 
-CAPACITY, GROUPS, SMALL = 2048, 24, 0.25
+CAPACITY, GROUPS, SMALL = 2048, 96, 0.25
 
 
 # --- plan on the histogram ------------------------------------------------------------------------
 
 
-def configurations(sizes: np.ndarray, demand: np.ndarray, capacity: int, rounds: int = 250) -> list[tuple[np.ndarray, float]]:
+def _priced(sizes: np.ndarray, price: np.ndarray, capacity: int) -> tuple[float, np.ndarray]:
+    """The pattern of greatest total price that fits, and that price."""
+    levels = capacity // int(sizes.min())
+    room = np.arange(capacity + 1)[None, :] - sizes[:, None]
+    fits, room = room >= 0, np.maximum(room, 0)
+    best, choice = np.zeros(capacity + 1), []
+    for level in range(levels):
+        if level == levels - 1:  # only the whole capacity is asked for
+            last = np.where(fits[:, -1], best[room[:, -1]] + price, -1.0)
+            top, at = np.array([last.max()]), np.array([last.argmax()])
+            choice.append(np.where(top > best[-1] + 1e-12, at, -1))
+            value = max(float(top[0]), float(best[-1]))
+        else:
+            worth = np.where(fits, best[room] + price[:, None], -1.0)
+            at = worth.argmax(axis=0)
+            top = worth[at, np.arange(capacity + 1)]
+            choice.append(np.where(top > best + 1e-12, at, -1))
+            best = np.maximum(best, top)
+    pattern, c = np.zeros(len(sizes), np.int64), capacity
+    for level in reversed(range(levels)):
+        i = choice[level][-1 if level == levels - 1 else c]
+        if i >= 0:
+            pattern[i] += 1
+            c -= sizes[i]
+    return value, pattern
+
+
+def configurations(sizes: np.ndarray, demand: np.ndarray, capacity: int, rounds: int = 1500) -> list[tuple[np.ndarray, float]]:
     """Patterns (count of each size) and how often each is used in the fractional optimum; sizes are distinct."""
     k = len(sizes)
-    basis = [np.eye(k, dtype=np.int64)[i] * (capacity // sizes[i]) for i in range(k)]
+    basis = np.diag(capacity // sizes).astype(float)  # a column is a pattern
+    x = demand / np.diag(basis)
     for _ in range(rounds):
-        b = np.array(basis, float).T
-        x = np.linalg.solve(b, demand.astype(float))
-        price = np.linalg.solve(b.T, np.ones(k))
-        best = np.zeros(capacity + 1)
-        choice = np.full(capacity + 1, -1)
-        for c in range(1, capacity + 1):
-            best[c] = best[c - 1]
-            fits = sizes <= c
-            if fits.any():
-                value = np.where(fits, best[np.maximum(c - sizes, 0)] + price, -np.inf)
-                i = int(np.argmax(value))
-                if value[i] > best[c] + 1e-12:
-                    best[c], choice[c] = value[i], i
-        if best[capacity] <= 1 + 1e-7:
+        value, pattern = _priced(sizes, np.linalg.solve(basis.T, np.ones(k)), capacity)
+        if value <= 1 + 1e-7:
             break
-        pattern, c = np.zeros(k, np.int64), capacity
-        while c > 0:
-            if choice[c] < 0:
-                c -= 1
-            else:
-                pattern[choice[c]] += 1
-                c -= sizes[choice[c]]
-        step = np.linalg.solve(b, pattern.astype(float))
+        step = np.linalg.solve(basis, pattern.astype(float))
         ratio = np.where(step > 1e-9, x / np.where(step > 1e-9, step, 1), np.inf)
-        basis[int(np.argmin(ratio))] = pattern
-    x = np.linalg.solve(np.array(basis, float).T, demand.astype(float))
-    return [(p, float(n)) for p, n in zip(basis, x, strict=True) if n > 1e-9]
+        out = int(np.argmin(ratio))
+        basis[:, out] = pattern
+        x = np.linalg.solve(basis, demand.astype(float))
+    return [(np.rint(basis[:, i]).astype(np.int64), float(n)) for i, n in enumerate(x) if n > 1e-9]
 
 
 class _Bins:
@@ -99,62 +112,72 @@ def _best_fit(bins: _Bins, length: int, count: int) -> None:
 
 
 def plan(lengths: np.ndarray, counts: np.ndarray, capacity: int = CAPACITY, groups: int = GROUPS, small: float = SMALL) -> tuple[np.ndarray, int]:
-    """Runs (length, first rank, count, sequence, offset) that place every item, and the number of sequences."""
-    bins = _Bins(capacity)
+    """Runs (length, first rank, count, sequence, offset) that place every item, and the number of sequences.
+
+    Lengths of up to ``small`` of the capacity are left to best fit. That is tried against leaving all of them to it,
+    and the plan of fewer sequences is kept, so none is worse than best fit decreasing.
+    """
     todo = {int(n): int(c) for n, c in zip(lengths, counts, strict=True) if c}
+    bins = min((_grouped(dict(todo), capacity, groups, bound) for bound in (small, 1.0)), key=lambda b: b.opened)
+    return np.array(sorted(bins.plan), np.int64).reshape(-1, 5), bins.opened
+
+
+def _grouped(todo: dict[int, int], capacity: int, groups: int, small: float) -> _Bins:
+    bins = _Bins(capacity)
     large = sorted((n for n in todo if n > small * capacity), reverse=True)
     if large:
-        number = np.array([todo[n] for n in large], np.int64)
-        each = max(1, -(-int(number.sum()) // groups))
-        queues, tops, size = [], [], []
-        room = 0
-        for n, c in zip(large, number.tolist(), strict=True):
+        each = max(1, -(-sum(todo[n] for n in large) // groups))
+        demand: dict[int, int] = defaultdict(int)  # by the greatest length of each group
+        top = room = 0
+        for n in large:
+            c = todo[n]
             while c:
-                if room == 0:
-                    queues.append([])
-                    tops.append(n)
-                    room = each
+                if not room:
+                    top, room = n, each
                 take = min(c, room)
-                queues[-1].append([n, take])
+                demand[top] += take
                 c, room = c - take, room - take
-        merged: dict[int, list] = {}
-        for top, queue in zip(tops, queues, strict=True):  # groups of one rounded size are one size
-            merged.setdefault(top, []).extend(queue)
-        size = np.array(list(merged), np.int64)
-        queues = list(merged.values())
-        demand = np.array([sum(c for _, c in q) for q in queues], np.int64)
-        for pattern, times in configurations(size, demand, capacity):
-            whole = int(times)
-            slots = [i for i in np.flatnonzero(pattern) for _ in range(pattern[i])]
-            left = [sum(c for _, c in q) for q in queues]
-            whole = min([whole, *(left[i] // pattern[i] for i in np.flatnonzero(pattern))])
-            if not whole:
-                continue
-            runs = bins.open(whole)
-            for i in slots:
-                after, queue = [], queues[i]
+        size, left = np.array(list(demand), np.int64), np.array(list(demand.values()), np.int64)
+        found = configurations(size, left, capacity)
+        have = large[::-1]  # lengths still to be placed, ascending
+
+        def fill(pattern: np.ndarray, times: int) -> None:
+            """Open sequences of this pattern and put in each slot the longest document that leaves the later slots theirs.
+
+            That may be one of a longer group; its own slot is then filled by a shorter one, so no pattern lacks documents.
+            """
+            some = np.flatnonzero(pattern)
+            times = int(min([times, *(left[some] // pattern[some])]))
+            if not times:
+                return
+            left[some] -= times * pattern[some]
+            runs, later = bins.open(times), int(size @ pattern)
+            for i in np.repeat(some, pattern[some]):
+                later -= int(size[i])
+                after = []
                 for run in runs:
                     while run and run[1]:
-                        n, c = queue[0]
-                        take = min(c, run[1])
+                        at = bisect_right(have, capacity - run[2] - later) - 1
+                        n = have[at]
+                        take = min(todo[n], run[1])
                         filled, *rest = bins.put(n, run, take)
                         after.append(filled)
                         run = rest[0] if rest else None
-                        queue[0][1] -= take
-                        if not queue[0][1]:
-                            queue.pop(0)
+                        todo[n] -= take
+                        if not todo[n]:
+                            del have[at]
                 runs = after
             bins.keep(runs)
-        left = defaultdict(int)
-        for queue in queues:
-            for n, c in queue:
-                left[n] += c
-        for n in sorted(left, reverse=True):
-            _best_fit(bins, n, left[n])
+
+        for pattern, times in found:
+            fill(pattern, int(times))
+        for pattern, _ in sorted(found, key=lambda f: int(f[1]) - f[1]):  # what was rounded down, the greatest first
+            fill(pattern, 1)
+        for n in reversed(have):
+            _best_fit(bins, n, todo[n])
     for n in sorted((n for n in todo if n <= small * capacity), reverse=True):
         _best_fit(bins, n, todo[n])
-    rows = np.array(sorted(bins.plan), np.int64).reshape(-1, 5)
-    return rows, bins.opened
+    return bins
 
 
 # --- tokens -----------------------------------------------------------------------------------------
@@ -173,20 +196,30 @@ CACHES.append(word_tokens.cache_clear)
 
 
 class _Numbers(dict):
-    """Chunks numbered from 1 in the order they come."""
+    """Keys numbered in the order they come."""
 
-    def __missing__(self, chunk: bytes) -> int:
-        self[chunk] = number = len(self) + 1
+    def __missing__(self, key: bytes) -> int:
+        self[key] = number = len(self)
         return number
 
 
+#: Letters as UTF-8 (ASCII, and those of Latin-1 and of U+0140 to U+017F) and the other ASCII signs but apostrophes.
+_LETTERS = rb"(?:[A-Za-z]|\xc3[\x80-\x96\x98-\xb6\xb8-\xbf]|\xc5[\x80-\xbf])+"
+_SIGNS = rb"[!-&(-/:-@\[-`{-~]+"
+_PLAIN = re.compile(rb"(?:%s|[0-9]|%s| )+" % (_LETTERS, _SIGNS)).fullmatch
+_ATOMS = re.compile(rb"%s|[0-9]|%s| " % (_LETTERS, _SIGNS)).findall
+
+
 class WordTokens:
-    """Ids of texts, one white-space-separated chunk at a time, through a bounded cache of chunks.
+    """Ids of texts, one white-space-separated chunk at a time, through bounded caches.
 
-    White space always ends a token and is dropped, so the ids of a text are those of its chunks in a row.
+    White space always ends a token and is dropped, so the ids of a text are those of its chunks in a row. Runs of
+    letters, single digits and runs of other signs are words of their own to the tokenizer, so new chunks of nothing else
+    are put together from such atoms, and only new atoms are encoded, many in one text: a word's last id is one that
+    closes words.
     """
 
-    CACHE, STEP = 600_000, 8_000
+    CACHE, STEP, TOGETHER = 400_000, 8_000, 500
 
     def __init__(self, path: str, end: int = 0):
         import os
@@ -195,21 +228,52 @@ class WordTokens:
         from tokenizers import Tokenizer
 
         self.tokenizer, self.end = Tokenizer.from_file(path), end
+        vocabulary = self.tokenizer.get_vocab()
+        self.closes = np.zeros(max(vocabulary.values()) + 1, bool)
+        self.closes[[i for word, i in vocabulary.items() if word.endswith("</w>")]] = True
         self._clear()
 
     def _clear(self) -> None:
-        self.seen = _Numbers()
-        self.flat, self.size = [np.array([self.end], np.uint32)], [np.array([1], np.int64)]
-
-    def _encode(self, new: list[bytes]) -> None:
-        for lo in range(0, len(new), self.STEP):
-            ids = [e.ids for e in self.tokenizer.encode_batch_fast([c.decode() for c in new[lo : lo + self.STEP]], add_special_tokens=False)]
-            self.size.append(np.fromiter(map(len, ids), np.int64, len(ids)))
-            self.flat.append(np.array([x for i in ids for x in i], np.uint32))
+        self.seen, self.atoms = _Numbers({b"": 0}), _Numbers({b" ": 0})
+        self.flat, self.size = np.array([self.end], np.uint32), np.array([1], np.int64)
+        self.atom_flat, self.atom_size = np.zeros(0, np.uint32), np.zeros(1, np.int64)
+
+    def _each(self, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        ids = [e.ids for e in self.tokenizer.encode_batch_fast([t.decode() for t in texts], add_special_tokens=False)]
+        return np.array([x for i in ids for x in i], np.uint32), np.fromiter(map(len, ids), np.int64, len(ids))
+
+    def _together(self, atoms: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        """Ids and sizes of atoms, encoded as one text; each apart where the closing ids do not tell them apart."""
+        flat, _ = self._each([b" ".join(atoms)])
+        ends = np.flatnonzero(self.closes[flat]) + 1
+        if len(ends) != len(atoms) or len(flat) != ends[-1]:
+            return self._each(atoms)
+        return flat, np.diff(ends, prepend=0)
+
+    def _compose(self, chunks: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        found, known = _ATOMS(b" ".join(chunks)), len(self.atoms)
+        number = np.fromiter(map(self.atoms.__getitem__, found), np.int64, len(found))
+        if len(self.atoms) > known:
+            new = list(islice(self.atoms, known, None))
+            parts = [self._together(new[lo : lo + self.TOGETHER]) for lo in range(0, len(new), self.TOGETHER)]
+            self.atom_flat, self.atom_size = np.concatenate([self.atom_flat, *(f for f, _ in parts)]), np.concatenate([self.atom_size, *(n for _, n in parts)])
+        n = self.atom_size[number]
+        flat = self.atom_flat[ranges((np.cumsum(self.atom_size) - self.atom_size)[number], n)]
+        return flat, np.bincount(np.cumsum(number == 0), n, len(chunks)).astype(np.int64)
+
+    def _encode(self, chunks: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        whole = b" ".join(chunks)
+        if b"<|" not in whole and _PLAIN(whole):
+            return self._compose(chunks)
+        odd = np.array([b"<|" in c or not _PLAIN(c) for c in chunks])
+        parts = [(f([c for c, o in zip(chunks, odd.tolist(), strict=True) if o == kind])) for f, kind in ((self._each, True), (self._compose, False)) if (odd == kind).any()]
+        flat, n = (np.concatenate(x) for x in zip(*parts, strict=True))
+        back = np.argsort(np.argsort(~odd, kind="stable"), kind="stable")  # odd ones come first
+        return flat[ranges((np.cumsum(n) - n)[back], n[back])], n[back]
 
     def batch(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
         """All ids, each text closed by ``end``, and the number of each text."""
-        if len(self.seen) > self.CACHE:
+        if len(self.seen) > self.CACHE or len(self.atoms) > self.CACHE:
             self._clear()
         seen, known = self.seen, len(self.seen)
         number, sizes = [], []
@@ -220,19 +284,14 @@ class WordTokens:
             number.append(_END)
             sizes.append(len(chunks) + 1)
         if len(seen) > known:
-            from itertools import islice
-
-            self._encode(list(islice(seen, known, None)))
-        if len(self.flat) > 1:
-            self.flat, self.size = [np.concatenate(self.flat)], [np.concatenate(self.size)]
-        flat, size = self.flat[0], self.size[0]
+            new = list(islice(seen, known, None))
+            parts = [self._encode(new[lo : lo + self.STEP]) for lo in range(0, len(new), self.STEP)]
+            self.flat, self.size = np.concatenate([self.flat, *(f for f, _ in parts)]), np.concatenate([self.size, *(n for _, n in parts)])
         if not texts:
-            return flat[:0], size[:0]
-        begin = np.cumsum(size) - size
+            return self.flat[:0], self.size[:0]
         order, sizes = np.concatenate(number), np.array(sizes, np.int64)
-        n = size[order]
-        at = np.arange(int(n.sum())) + np.repeat(begin[order] - (np.cumsum(n) - n), n)
-        return flat[at], np.add.reduceat(n, np.cumsum(sizes) - sizes)
+        n = self.size[order]
+        return self.flat[ranges((np.cumsum(self.size) - self.size)[order], n)], np.add.reduceat(n, np.cumsum(sizes) - sizes)
 
 
 def pieces(docs: DataFrame, vocabulary: str, capacity: int = CAPACITY, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -268,7 +327,7 @@ def pieces(docs: DataFrame, vocabulary: str, capacity: int = CAPACITY, id_col: s
                 )
 
     chosen = docs.select(F.col(id_col).cast("long").alias(id_col), F.col(text_col))
-    return chosen.mapInArrow(run, f"`{id_col}` long, piece int, start long, length long, ids_crc32 long, task long, rank long")
+    return chosen.mapInArrow(lean(run, keep=True), f"`{id_col}` long, piece int, start long, length long, ids_crc32 long, task long, rank long")
 
 
 def pack_documents(docs: DataFrame, vocabulary: str, capacity: int = CAPACITY, groups: int = GROUPS, small: float = SMALL, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -295,7 +354,7 @@ def pack_documents(docs: DataFrame, vocabulary: str, capacity: int = CAPACITY, g
             yield pa.RecordBatch.from_arrays(columns, [id_col, "piece", "start", "length", "ids_crc32", "sequence_id", "offset"])
 
     ranked = cut.join(offsets.select("length", "task", "before"), ["length", "task"]).select(F.col(id_col), "piece", "start", "length", "ids_crc32", (F.col("rank") + F.col("before")).alias("rank"))
-    return ranked.mapInArrow(place, f"`{id_col}` long, piece int, start long, length long, ids_crc32 long, sequence_id long, offset long")
+    return ranked.mapInArrow(lean(place, keep=True), f"`{id_col}` long, piece int, start long, length long, ids_crc32 long, sequence_id long, offset long")
 
 
 def default_vocabulary() -> str:
