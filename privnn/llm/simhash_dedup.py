@@ -1,15 +1,15 @@
 """SimHash near-duplicates, joined on Golay-code keys of fingerprint segments and verified.
 
-A fingerprint is cut into segments of 16 bits. If two fingerprints of four segments differ in at most four bits, the two
-segments with the fewest errors hold at most two of them together, so each of those two segments shares a Golay key
-(golay.py). Joining on the pair of keys, for every pair of segments, therefore loses no link; candidates are verified
-bit by bit.
+A fingerprint of 64 bits is cut into four segments of 16, taken in two pairs. If two fingerprints differ in at most five
+bits, one of the pairs holds at most two of them, so each of its segments shares a Golay key (golay.py). Joining on the
+two keys of each pair of segments therefore loses no link; candidates are verified bit by bit.
+
+Near-duplicates by shingle similarity start from the same keys, verify on the shingle sets, and add an exact join for the
+pairs whose fingerprints lie further apart.
 """
 
 from __future__ import annotations
 
-from itertools import combinations
-
 import numpy as np
 import pyarrow as pa
 import xxhash
@@ -17,11 +17,13 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import golay, sketch
-from .common import blocks, checkpoint, components, forest, mix, pack, packed_batches, partitions, ranges, read, release, split_by, text_bytes, unpack
+from .common import blocks, checkpoint, components, forest, lean, mix, narrow, pack, packed_batches, ranges, read, rebalanced, split_by, stored, text_bytes, to_slices, unpack
 from .substring_dedup import windows, word_spans
 
 SEED = 42
+RADIUS = 5  # greatest distance at which every link is found
 DENSE = 20_000  # members of a key from which its members are divided again by exact blocks
+POINT_BYTES = 1_600  # what a fingerprint weighs in text when slices are cut
 
 
 def shingles(text: bytes, words: int) -> list[bytes]:
@@ -49,43 +51,31 @@ def fold(hashes: np.ndarray, counts: np.ndarray) -> np.ndarray:
     return out
 
 
-def fingerprints(docs: DataFrame, words: int = 4, lanes: int = 1, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """id, f0.. one 64-bit fingerprint per lane (XXH64 under seeds 42, 43, ...). Null and empty texts give zero."""
+def fingerprints(docs: DataFrame, words: int = 4, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """id and f, the fingerprint by XXH64 under SEED. Null and empty texts give zero."""
 
     def run(batches):
-        release()
         for batch in batches:
             ids, texts = batch.column(0), batch.column(1).to_pylist()
-            lists = [[] for _ in range(lanes)]
-            sums: list[list[np.ndarray]] = [[] for _ in range(lanes)]
-            counts, done = [], 0
-
-            def flush():
-                for k in range(lanes):
-                    sums[k].append(fold(np.array(lists[k], np.uint64), np.array(counts[done:], np.int64)))
-                    lists[k].clear()
-
+            hashes, counts, done, out = [], [], 0, []
             for t in texts:
                 found = shingles((t or "").encode(), words)
                 counts.append(len(found))
-                for k in range(lanes):
-                    digest, seed = xxhash.xxh64_intdigest, SEED + k
-                    lists[k].extend([digest(x, seed) for x in found])
-                if len(lists[0]) > 40_000:
-                    flush()
-                    done = len(counts)
-            flush()
-            yield pa.RecordBatch.from_arrays([ids, *(pa.array(np.concatenate(s).view(np.int64)) for s in sums)], [id_col, *(f"f{k}" for k in range(lanes))])
+                hashes.extend([xxhash.xxh64_intdigest(x, SEED) for x in found])
+                if len(hashes) > 40_000:
+                    out.append(fold(np.array(hashes, np.uint64), np.array(counts[done:], np.int64)))
+                    hashes, done = [], len(counts)
+            out.append(fold(np.array(hashes, np.uint64), np.array(counts[done:], np.int64)))
+            yield pa.RecordBatch.from_arrays([ids, pa.array(np.concatenate(out).view(np.int64))], [id_col, "f"])
 
-    kinds = ", ".join(f"f{k} long" for k in range(lanes))
-    return docs.select(F.col(id_col).cast("long").alias(id_col), F.col(text_col)).mapInArrow(run, f"`{id_col}` long, {kinds}")
+    return docs.select(F.col(id_col).cast("long").alias(id_col), F.col(text_col)).mapInArrow(lean(run), f"`{id_col}` long, f long")
 
 
-def keys_of(lanes: list[np.ndarray], segments: int):
-    """(row, key) for every pair of segments and every pair of their Golay keys; 24 bits of key and the pair's number."""
+def keys_of(f: np.ndarray):
+    """(row, key) for either pair of segments and every pair of their Golay keys; 24 bits of key, then the pair's number."""
     table, counts = golay.segment_keys(16)
-    parts = [((lanes[i // 4] >> np.uint64(16 * (i % 4))) & np.uint64(0xFFFF)).astype(np.int64) for i in range(segments)]
-    for number, (i, j) in enumerate(combinations(range(segments), 2)):
+    parts = [((f >> np.uint64(16 * i)) & np.uint64(0xFFFF)).astype(np.int64) for i in range(4)]
+    for number, (i, j) in enumerate(((0, 1), (2, 3))):
         a, b = counts[parts[i]], counts[parts[j]]
         row = np.repeat(np.arange(len(a)), a * b)
         inner = np.arange(len(row)) - np.repeat(np.cumsum(a * b) - a * b, a * b)
@@ -93,83 +83,76 @@ def keys_of(lanes: list[np.ndarray], segments: int):
         yield row, number << 24 | key
 
 
-def distance(lanes: list[np.ndarray], x: np.ndarray, y: np.ndarray) -> np.ndarray:
-    return sum(np.bitwise_count(f[x] ^ f[y]).astype(np.int64) for f in lanes)
-
-
-def close_pairs(key: np.ndarray, lanes: list[np.ndarray], radius: int, bits: int):
+def close_pairs(key: np.ndarray, f: np.ndarray, radius: int):
     """Pairs of row numbers with equal keys and at most ``radius`` differing bits, in blocks; ``key`` is sorted.
 
     A key with over DENSE members is divided by each of radius + 1 blocks of its fingerprints: one block is equal.
     """
     size = np.diff(np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1], [True]])))
     dense = np.repeat(size, size) > DENSE
-    if dense.any() and radius < 16:
+    if dense.any():
         at = np.flatnonzero(dense)
-        wide = bits // (radius + 1)
+        wide = 64 // (radius + 1)
         for b in range(radius + 1):
-            lo = b * wide
-            part = (lanes[lo // 64][at] >> np.uint64(lo % 64)) & np.uint64((1 << min(wide, 64 - lo % 64)) - 1)
-            sub = mix(mix(part) ^ key[at].view(np.uint64))
+            part = (f[at] >> np.uint64(b * wide)) & np.uint64((1 << wide) - 1)
+            sub = mix(mix(part) ^ key[at].astype(np.uint64))
             order = np.argsort(sub, kind="stable")
-            yield from _shifts(sub[order], lanes, at[order], radius)
+            yield from _shifts(sub[order], f, at[order], radius)
         rest = np.flatnonzero(~dense)
-        yield from _shifts(key[rest], lanes, rest, radius)
+        yield from _shifts(key[rest], f, rest, radius)
     else:
-        yield from _shifts(key, lanes, np.arange(len(key)), radius)
+        yield from _shifts(key, f, np.arange(len(key)), radius)
 
 
-def _shifts(key, lanes, at, radius):
+def _shifts(key, f, at, radius):
     left = np.arange(len(key))
     step = 1
     while len(left):
         left = left[left + step < len(key)]
         left = left[key[left] == key[left + step]]
         x, y = at[left], at[left + step]
-        near = distance(lanes, x, y) <= radius
+        near = np.bitwise_count(f[x] ^ f[y]) <= radius
         if near.any():
             yield x[near], y[near]
         step += 1
 
 
-def links(points: DataFrame, segments: int, radius: int) -> DataFrame:
-    """Edges (v, r) of a forest, by task, of the points (id, f0, ..) at most ``radius`` bits apart."""
-    spark, slices = points.sparkSession, partitions(points.sparkSession)
-    lanes_n = (segments + 3) // 4
+def links(points: DataFrame, radius: int, total: int, nearest: bool = False) -> DataFrame:
+    """Edges (v, r) between the points (id, f), ``total`` of them, at most ``radius`` bits apart.
 
-    def spread(batches):
-        release()
+    They are a forest by task, whose edges may join points further apart than that; with ``nearest`` each is a link: that
+    of a point to the nearest of lower id, by task.
+    """
+    slices = rebalanced(points.sparkSession, total * POINT_BYTES)
 
+    def spread(batches):
         def rows():
             for batch in batches:
-                ids = batch.column(0).to_numpy()
-                lanes = [batch.column(1 + k).to_numpy().view(np.uint64) for k in range(lanes_n)]
-                for lo in range(0, len(ids), 2048):
-                    own, f = ids[lo : lo + 2048], [x[lo : lo + 2048] for x in lanes]
-                    row, key = (np.concatenate(x) for x in zip(*keys_of(f, segments), strict=True))
+                ids, prints = batch.column(0).to_numpy(), batch.column(1).to_numpy().view(np.uint64)
+                for lo in range(0, len(ids), 8192):
+                    own, f = ids[lo : lo + 8192], prints[lo : lo + 8192]
+                    row, key = (np.concatenate(x) for x in zip(*keys_of(f), strict=True))
                     slot = (mix(key.astype(np.uint64)) % np.uint64(slices)).astype(np.int64)
                     for s, at in split_by(slot, slices):
                         # a point with several keys in a slice is sent there once
                         here, number = np.unique(row[at], return_inverse=True)
-                        yield s, pack(key[at].astype(np.uint32), number.astype(np.uint16), own[here], *(x[here] for x in f))
+                        yield s, pack(key[at].astype(np.uint32), narrow(number), own[here], f[here])
 
         yield from packed_batches(rows(), ["slice", "blob"], [pa.int32(), pa.binary()])
 
     def meet(batches):
-        release()
-        blobs = [b for batch in batches for b in batch.column(1).to_pylist()]
-        if not blobs:
-            return
         keys, rows, table, n = [], [], [], 0
-        for blob in blobs:
-            k, r, *points_ = unpack(blob)
-            keys.append(k)
-            rows.append(r.astype(np.int32) + np.int32(n))
-            table.append(points_)
-            n += len(points_[0])
-        del blobs
+        for batch in batches:
+            for blob in batch.column(1).to_pylist():
+                k, r, *own = unpack(blob)
+                keys.append(k)
+                rows.append(r.astype(np.int32) + np.int32(n))
+                table.append(own)
+                n += len(own[0])
+        if not n:
+            return
         key, row = np.concatenate(keys), np.concatenate(rows)
-        ids, *lanes = (np.concatenate(c) for c in zip(*table, strict=True))
+        ids, f = (np.concatenate(c) for c in zip(*table, strict=True))
         del keys, rows, table
         order = np.argsort(key, kind="stable")
         key = key[order]
@@ -177,46 +160,59 @@ def links(points: DataFrame, segments: int, radius: int) -> DataFrame:
         shared = np.zeros(len(key), bool)  # keys of one point alone link nothing
         shared[1:] |= same
         shared[:-1] |= same
-        key, row = key[shared].astype(np.int64), row[order[shared]]
+        key, row = key[shared], row[order[shared]]
         del order, same, shared
-        ids, lanes = ids[row], [f[row] for f in lanes]
+        ids, f = ids[row], f[row]
         found, n = [], 0
 
         def out():
             a, b = (np.concatenate(x) for x in zip(*found, strict=True))
+            a, b, d = (a, b, None) if not nearest else (np.maximum(ids[a], ids[b]), np.minimum(ids[a], ids[b]), np.bitwise_count(f[a] ^ f[b]))
+            if nearest:
+                order = np.lexsort((b, d, a))
+                a, b = a[order], b[order]
+                first = np.ones(len(a), bool)
+                first[1:] = a[1:] != a[:-1]
+                return a[first], b[first]
             a, b = forest(a, b)
             return a[a != b], b[a != b]
 
-        for x, y in close_pairs(key, lanes, radius, 16 * segments):
-            found.append((ids[x], ids[y]))
+        def batch_of(a, b):
+            return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["v", "r"])
+
+        for x, y in close_pairs(key, f, radius):
+            found.append((x, y) if nearest else (ids[x], ids[y]))
             n += len(x)
-            if n > 2_000_000:
-                found = [out()]
-                n = len(found[0][0])
+            if n > 1_000_000:
+                if nearest:
+                    yield batch_of(*out())
+                    found, n = [], 0
+                else:
+                    found = [out()]
+                    n = len(found[0][0])
         if found:
-            a, b = out()
-            yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["v", "r"])
+            yield batch_of(*out())
 
-    columns = [f"f{k}" for k in range(lanes_n)]
-    points = points.select("id", *columns).repartition(slices, "id")
-    return points.mapInArrow(spread, "slice int, blob binary").repartition(slices, "slice").mapInArrow(meet, "v long, r long")
+    spreading = points.select("id", "f").repartition(max(1, slices // 8), "id").mapInArrow(lean(spread), "slice int, blob binary")
+    return to_slices(spreading, slices).mapInArrow(lean(meet), "v long, r long")
 
 
 def simhash_components(docs: DataFrame, words: int = 4, radius: int = 4, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """id, fingerprint (16 hex digits) and component_id, the least id reachable by links of at most ``radius`` bits.
 
-    ``radius`` is at most 4 here, the most for which every link is found. Null and empty texts have fingerprint zero and
-    link like any other; rows with a null id keep a fingerprint and belong to no component; repeated ids count once. An
-    empty table gives an empty result. Texts of equal fingerprint are collapsed before any key is made.
+    ``radius`` is at most RADIUS, the most for which every link is found. Null and empty texts have fingerprint zero and
+    link like any other; rows with a null id keep a fingerprint and belong to no component; repeated ids count once; texts
+    of any length are read whole, one at a time; other columns, whatever their names, are not read. An empty table gives
+    an empty result. Texts of equal fingerprint are collapsed before any key is made.
     """
-    if not 0 <= radius <= 4:
-        raise ValueError("radius must be 0 to 4")
-    prints = checkpoint(fingerprints(docs, words, 1, id_col, text_col).withColumnRenamed(id_col, "_id"))
-    points = checkpoint(prints.where("_id is not null").groupBy("f0").agg(F.min("_id").alias("id")))
-    found = components(links(points, 4, radius))
-    named = points.join(found.withColumnRenamed("v", "id"), "id", "left").select("f0", F.coalesce("component", "id").alias("component_id"))
-    out = prints.join(named, "f0", "left")
-    return out.select(F.col("_id").alias(id_col), F.lower(F.lpad(F.hex("f0"), 16, "0")).alias("fingerprint"), F.when(F.col("_id").isNotNull(), F.col("component_id")).alias("component_id"))
+    if not 0 <= radius <= RADIUS:
+        raise ValueError(f"radius must be 0 to {RADIUS}")
+    prints = checkpoint(fingerprints(docs, words, id_col, text_col).withColumnRenamed(id_col, "_id"))
+    points = checkpoint(prints.where("_id is not null").groupBy("f").agg(F.min("_id").alias("id")))
+    found = components(links(points, radius, points.count()))
+    named = points.join(found.withColumnRenamed("v", "id"), "id", "left").select("f", F.coalesce("component", "id").alias("component_id"))
+    out = prints.join(named, "f", "left")
+    return out.select(F.col("_id").alias(id_col), F.lower(F.lpad(F.hex("f"), 16, "0")).alias("fingerprint"), F.when(F.col("_id").isNotNull(), F.col("component_id")).alias("component_id"))
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -225,7 +221,8 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 # --- near-duplicate documents by shingle similarity ------------------------------------------------
 
-CROWD = 64  # members of a key from which pairs already joined by verified chains are not verified again
+CROWD = 16  # members of a key from which pairs already joined by verified chains are not verified again
+LOOK = 8  # greatest distance of fingerprints that are verified first
 CELLS = 64  # cells of the histograms that bound what two sets share
 
 
@@ -261,22 +258,20 @@ def prefix_keys(row: np.ndarray, h: np.ndarray, repeated: np.ndarray, similarity
     return order[(rank <= size - np.ceil(similarity * size - 1e-9)) & repeated[order]]
 
 
-def _candidates(docs: DataFrame, seen, words: int, similarity: float, crowds: bool) -> DataFrame:
+def _candidates(docs: DataFrame, seen, words: int, similarity: float, slices: int, crowds: bool) -> DataFrame:
     """Pairs (v, r) of docs (id, t) that share a key and may reach the similarity; (id, null) names members of a crowd.
 
     Keys of more than CROWD members give chains of neighbours by least hashes first. With ``crowds`` docs are those
     members, with the component c that the verified pairs have made, and every other pair of two components follows.
     """
-    slices = partitions(docs.sparkSession)
 
     def spread(batches):
-        release()
         repeated = sketch.Sketch(*seen.value).repeated
 
         def rows():
             for batch in batches:
                 ids, (data, offsets) = batch.column(0).to_numpy(), text_bytes(batch.column(1))
-                for lo, hi in blocks(offsets, 1 << 20):
+                for lo, hi in blocks(offsets, 1 << 18):
                     row, h = distinct_shingles(data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], words)
                     again = repeated(h) | (h == 0)
                     at = prefix_keys(row, h, again, similarity)
@@ -289,18 +284,17 @@ def _candidates(docs: DataFrame, seen, words: int, similarity: float, crowds: bo
                     for s, mine in split_by(slot, slices):
                         # a point with several keys in a slice is sent there once
                         here, number = np.unique(row[at[mine]], return_inverse=True)
-                        yield s, pack(h[at[mine]], number.astype(np.int32), *(x[here].ravel() for x in own))
+                        yield s, pack(h[at[mine]], narrow(number), *(x[here].ravel() for x in own))
 
         yield from packed_batches(rows(), ["slice", "blob"], [pa.int32(), pa.binary()])
 
     def meet(batches):
-        release()
         keys, numbers, table, n = [], [], [], 0
         for batch in batches:
             for blob in batch.column(1).to_pylist():
                 k, r, *points = unpack(blob)
                 keys.append(k)
-                numbers.append(r + np.int32(n))
+                numbers.append(r.astype(np.int32) + np.int32(n))
                 table.append(points)
                 n += len(points[0])
         if not n:
@@ -319,14 +313,18 @@ def _candidates(docs: DataFrame, seen, words: int, similarity: float, crowds: bo
 
         def both():
             x, y = (np.concatenate(c) for c in zip(*found, strict=True))
-            pair = np.unique(np.stack([np.minimum(ids[x], ids[y]), np.maximum(ids[x], ids[y])], axis=1), axis=0)
-            return batch_of(pair[:, 0], pair[:, 1])
+            low, high = np.minimum(ids[x], ids[y]), np.maximum(ids[x], ids[y])
+            order = np.lexsort((high, low))
+            low, high = low[order], high[order]
+            new = np.ones(len(low), bool)
+            new[1:] = (low[1:] != low[:-1]) | (high[1:] != high[:-1])
+            return batch_of(low[new], high[new])
 
         for x, y in _crossing(bounds, many, row, size, *more) if crowds else _meeting(key, bounds, many, row, size, *more):
             ok = (np.minimum(size[x], size[y]) >= similarity * np.maximum(size[x], size[y]) - 1e-9) & (ids[x] != ids[y])
             found.append((x[ok], y[ok]))
             n += len(found[-1][0])
-            if n > 1_000_000:
+            if n > 500_000:
                 yield both()
                 found, n = [], 0
         if found:
@@ -367,58 +365,104 @@ def _candidates(docs: DataFrame, seen, words: int, similarity: float, crowds: bo
                     yield np.full(len(y), at[lo]), y
 
     columns = ["id", "t", "c"] if crowds else ["id", "t"]
-    return docs.select(*columns).mapInArrow(spread, "slice int, blob binary").repartition(slices, "slice").mapInArrow(meet, "v long, r long")
+    return to_slices(docs.select(*columns).mapInArrow(lean(spread), "slice int, blob binary"), slices).mapInArrow(lean(meet), "v long, r long")
 
 
-def shingle_sets(docs: DataFrame, words: int, id_col: str, text_col: str) -> DataFrame:
-    """(id, s): sorted distinct 32-bit hashes of a document's shingles."""
+def shingle_prints(docs: DataFrame, words: int) -> DataFrame:
+    """(id, f): fingerprints of the distinct shingles of docs (id, t)."""
 
     def run(batches):
         for batch in batches:
-            sets = [np.unique(np.array([xxhash.xxh32_intdigest(x, SEED) for x in shingles((t or "").encode(), words)], np.uint32)).tobytes() for t in batch.column(1).to_pylist()]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sets, pa.binary())], ["id", "s"])
+            data, offsets = text_bytes(batch.column(1))
+            out = []
+            for lo, hi in blocks(offsets, 1 << 18):
+                row, h = distinct_shingles(data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], words)
+                out.append(fold(h, np.bincount(row, minlength=hi - lo)))
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.concatenate(out).view(np.int64) if out else np.zeros(0, np.int64))], ["id", "f"])
 
-    return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("t")).mapInArrow(run, "id long, s binary")
+    return docs.select("id", "t").mapInArrow(lean(run), "id long, f long")
+
+
+def shingle_sets(docs: DataFrame, words: int) -> DataFrame:
+    """(id, s): sorted distinct 64-bit hashes of a document's shingles."""
+
+    def run(batches):
+        def rows():
+            for batch in batches:
+                ids, (data, offsets) = batch.column(0).to_pylist(), text_bytes(batch.column(1))
+                for lo, hi in blocks(offsets, 1 << 18):
+                    row, h = distinct_shingles(data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], words)
+                    ends = np.searchsorted(row, np.arange(hi - lo + 1))
+                    for i in range(hi - lo):
+                        yield ids[lo + i], h[ends[i] : ends[i + 1]].tobytes()
+
+        yield from packed_batches(rows(), ["id", "s"], [pa.int64(), pa.binary()])
+
+    return docs.select("id", "t").mapInArrow(lean(run), "id long, s binary")
 
 
 def near_duplicate_components(docs: DataFrame, words: int = 5, similarity: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, component): documents joined by chains of pairs whose shingle sets have a Jaccard similarity of at least that.
 
-    Every such pair is found: candidates share a shingle hash in the prefixes of their sets (prefix_keys), and each is
-    verified on the exact shingle sets unless verified chains join it already. Equal texts are collapsed first. Null ids
-    are left out; a null text is empty; texts without words are one component; an empty table gives an empty result.
+    Pairs come from SimHash first: fingerprints of the distinct shingles that share Golay keys and lie at most LOOK bits
+    apart. The fingerprint alone would miss pairs, so an exact join follows: every pair at that similarity shares a
+    shingle in the prefixes of its sets (prefix_keys), so all of them are found. Each pair is verified on the shingle sets
+    unless verified chains join it already. Equal texts are collapsed first. Null ids are left out; a null text is empty;
+    texts without words are one component; texts of any length are read whole; other columns are not read; an empty table
+    gives an empty result.
     """
+    spark = docs.sparkSession
     base = docs.select(F.col(id_col).cast("long").alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("t")).where("id is not null")
-    named = checkpoint(base.select("id", F.md5(F.col("t").cast("binary")).alias("k")))
+    named = checkpoint(base.select("id", F.md5(F.col("t").cast("binary")).alias("k"), F.octet_length("t").alias("n")))
     least = checkpoint(named.groupBy("k").agg(F.min("id").alias("rep")))
-    one = checkpoint(base.withColumn("k", F.md5(F.col("t").cast("binary"))).join(least, "k").where("id = rep").select("id", "t"))
-    total = base.agg(F.sum(F.octet_length("t"))).first()[0] or 0
-    # a prefix is a fifth of a set, so a sketch in which half of the single hashes look repeated still keeps them apart
-    bound = sketch.build(one.select("t"), lambda d, o: distinct_shingles(d, o, words)[1], sketch.width_log2(total // 24))
-    seen = docs.sparkSession.sparkContext.broadcast((bound.log2, bound.bits))
+    total = named.agg(F.sum("n")).first()[0] or 0
+    slices = rebalanced(spark, total)
+    with stored(base.withColumn("k", F.md5(F.col("t").cast("binary"))).join(least, "k").where("id = rep").select("id", "t")) as one:
+        found = _joined(one, words, similarity, total, slices)
+    whole = named.join(least, "k").join(found.withColumnRenamed("v", "rep"), "rep", "left")
+    return whole.select(F.col("id").alias(id_col), F.coalesce("component", "rep").alias("component")).distinct()
+
+
+def _joined(one: DataFrame, words: int, similarity: float, total: int, slices: int) -> DataFrame:
+    """Components (v, component) of the unique texts (id, t)."""
 
     def verify(batches):
         for batch in batches:
             v, r, a, b = (c.to_pylist() for c in batch.columns)
             keep = []
             for x, y in zip(a, b, strict=True):
-                x, y = np.frombuffer(x, np.uint32), np.frombuffer(y, np.uint32)
+                x, y = np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)
                 both = len(np.intersect1d(x, y, assume_unique=True))
                 keep.append(both >= similarity * (len(x) + len(y) - both) - 1e-9)
             yield pa.RecordBatch.from_arrays([pa.array(v, pa.int64()), pa.array(r, pa.int64())], ["v", "r"]).filter(pa.array(keep, pa.bool_()))
 
     def verified(pairs: DataFrame) -> DataFrame:
         wanted = pairs.select(F.col("v").alias("id")).union(pairs.select("r")).distinct()
-        sets = checkpoint(shingle_sets(one.join(wanted, "id", "left_semi"), words, "id", "t"))
+        sets = checkpoint(shingle_sets(one.join(wanted, "id", "left_semi"), words))
         both = pairs.join(sets.select(F.col("id").alias("v"), F.col("s").alias("a")), "v").join(sets.select(F.col("id").alias("r"), F.col("s").alias("b")), "r").select("v", "r", "a", "b")
-        return both.mapInArrow(verify, "v long, r long")
+        return both.mapInArrow(lean(verify), "v long, r long")
+
+    def across(pairs: DataFrame, found: DataFrame) -> DataFrame:
+        """Pairs that no chain joins yet."""
+        for end in ("v", "r"):
+            pairs = pairs.join(found.select(F.col("v").alias(end), F.col("component").alias(f"of_{end}")), end, "left")
+        return pairs.where(F.coalesce("of_v", "v") != F.coalesce("of_r", "r")).select("v", "r")
+
+    prints = checkpoint(shingle_prints(one, words))
+    points = checkpoint(prints.groupBy("f").agg(F.min("id").alias("id")))
+    same = prints.join(points.withColumnRenamed("id", "r"), "f").where("id <> r").select(F.col("id").alias("v"), "r")
+    pairs = checkpoint(links(points, LOOK, points.count(), nearest=True).distinct().unionByName(same))
+    found = components(verified(pairs))
 
-    met = checkpoint(_candidates(one, seen, words, similarity, False).distinct())
-    found = components(verified(met.where("r is not null")))
+    # a prefix is a fifth of a set, so a sketch in which half of the single hashes look repeated still keeps them apart
+    bound = sketch.build(one.select("t"), lambda d, o: distinct_shingles(d, o, words)[1], sketch.width_log2(total // 24))
+    seen = one.sparkSession.sparkContext.broadcast((bound.log2, bound.bits))
+    met = checkpoint(_candidates(one, seen, words, similarity, slices, False).distinct())
+    edges = verified(checkpoint(across(met.where("r is not null"), found)))
+    found = components(found.select("v", F.col("component").alias("r")).unionByName(edges))
     crowd = met.where("r is null").select(F.col("v").alias("id"))
     if not crowd.isEmpty():
         marked = one.join(crowd, "id").join(found.withColumnRenamed("v", "id"), "id", "left").select("id", "t", F.coalesce("component", "id").alias("c"))
-        rest = checkpoint(_candidates(marked, seen, words, similarity, True).distinct())
-        found = components(found.select("v", F.col("component").alias("r")).unionByName(verified(rest)))
-    whole = named.join(least, "k").join(found.withColumnRenamed("v", "rep"), "rep", "left")
-    return whole.select(F.col("id").alias(id_col), F.coalesce("component", "rep").alias("component")).distinct()
+        edges = verified(checkpoint(_candidates(marked, seen, words, similarity, slices, True).distinct()))
+        found = components(found.select("v", F.col("component").alias("r")).unionByName(edges))
+    return found
