@@ -13,7 +13,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import checkpoint, components, forest, partitions, read
+from .common import checkpoint, components, forest, lean, partitions, read
 
 TREES, LEAF, MARGIN, SAMPLE, MAX_DEPTH, CHUNK = 6, 128, 0.03, 20_000, 14, 1024
 SMALL = 128  # vectors of one length up to which all their pairs are compared
@@ -184,7 +184,7 @@ def _links(classes: DataFrame, dim: int, threshold: float, trees: int, leaf: int
         mine = ids[order][some]
         return pa.table([pa.array(np.concatenate([mine, v])), pa.array(np.concatenate([mine, r])), pa.array(np.concatenate([count[some], np.zeros(len(v), np.int64)]))], names=["v", "r", "links"])
 
-    placed = classes.select("id", "n", "v").repartition(width, "id").mapInArrow(place, "leaf int, id long, n long, u binary, member array<int>")
+    placed = classes.select("id", "n", "v").repartition(width, "id").mapInArrow(lean(place), "leaf int, id long, n long, u binary, member array<int>")
     return _edges(placed.groupBy("leaf").applyInArrow(compare, "v long, r long, links long"))
 
 

@@ -12,7 +12,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Rolling, blocks, mix, read, release, text_bytes
+from .common import Rolling, blocks, lean, mix, read, text_bytes
 from .substring_dedup import word_spans
 
 LOG2, WIDTH, GRAMS = 18, 12, (2, 3, 4)
@@ -93,7 +93,6 @@ def score(docs: DataFrame, model: tuple[np.ndarray, float], text_col: str = "tex
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches):
-        release()
         weight, bias = shared.value
         for batch in batches:
             data, offsets = text_bytes(batch.column(batch.schema.get_field_index(text_col)))
@@ -105,7 +104,7 @@ def score(docs: DataFrame, model: tuple[np.ndarray, float], text_col: str = "tex
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(1 / (1 + np.exp(-z)))], [*batch.schema.names, score_col])
 
     kinds = ", ".join(f"`{c}` {t}" for c, t in docs.dtypes)
-    return docs.mapInArrow(run, f"{kinds}, `{score_col}` double")
+    return docs.mapInArrow(lean(run), f"{kinds}, `{score_col}` double")
 
 
 def held_out(id_col: str = "doc_id"):

@@ -27,18 +27,26 @@ def cells(h: np.ndarray, row: int, log2: int) -> np.ndarray:
 
 
 def encode(sorted_cells: np.ndarray) -> bytes:
-    """Gaps as bytes; 255 adds 255 and goes on."""
+    """Gaps as bytes, where 255 adds 255 and goes on; of wide gaps the low bits are packed apart."""
     gaps = np.diff(sorted_cells, prepend=-1) - 1
-    escapes = gaps // 255
+    shift = max(0, int(np.log2(gaps.mean() + 1)) - 6) if len(gaps) else 0
+    high = gaps >> shift
+    escapes = high // 255
     out = np.full(int(escapes.sum()) + len(gaps), 255, np.uint8)
-    out[np.cumsum(escapes + 1) - 1] = gaps % 255
-    return out.tobytes()
+    out[np.cumsum(escapes + 1) - 1] = high % 255
+    low = np.packbits((gaps[:, None] >> np.arange(shift)) & 1 == 1, axis=None) if shift else np.zeros(0, np.uint8)
+    return np.array([shift, len(out)], np.int64).tobytes() + out.tobytes() + low.tobytes()
 
 
 def decode(blob: bytes) -> np.ndarray:
-    raw = np.frombuffer(blob, np.uint8)
+    shift, n = np.frombuffer(blob, np.int64, 2).tolist()
+    raw = np.frombuffer(blob, np.uint8, n, 16)
     last = raw != 255
-    return (np.cumsum(raw.astype(np.int64)) + np.cumsum(last) - 1)[last]
+    high = np.diff(np.cumsum(raw.astype(np.int64))[last], prepend=0)
+    if shift:
+        bits = np.unpackbits(np.frombuffer(blob, np.uint8, -1, 16 + n), count=len(high) * shift).reshape(-1, shift)
+        high = (high << shift) + bits @ (1 << np.arange(shift))
+    return np.cumsum(high + 1) - 1
 
 
 class Sketch:
@@ -106,7 +114,8 @@ def build(texts: DataFrame, hashes, log2: int) -> Sketch:
     partial = to_slices(texts.mapInArrow(lean(count), "slice int, kind int, blob binary"), DEPTH << SLICES_LOG2)
     bits = [np.zeros(1 << (log2 - 3), np.uint8) for _ in range(DEPTH)]
     size = 1 << (cut - 3)
-    for s, blob in partial.mapInArrow(lean(merge), "slice int, bits binary").toLocalIterator():
+    # one job for all slices: they are 2 x 2^log2 bits together, 128 MB at most
+    for s, blob in partial.mapInArrow(lean(merge), "slice int, bits binary").collect():
         row, k = s >> SLICES_LOG2, s & ((1 << SLICES_LOG2) - 1)
         bits[row][k * size : (k + 1) * size] = np.frombuffer(blob, np.uint8)
     return Sketch(log2, bits)

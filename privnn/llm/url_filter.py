@@ -14,7 +14,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Rolling, blocks, mix, pack, packed_batches, read, text_bytes, unpack
+from .common import Rolling, blocks, lean, mix, pack, packed_batches, read, text_bytes, unpack
 
 ORDER, TABLE_LOG2, BINS, ALPHABET = 5, 18, 2001, 256
 #: Fixed values of the task: (verdict, host, path).
@@ -90,7 +90,7 @@ def train(labelled: DataFrame) -> dict[str, np.ndarray]:
             yield pa.RecordBatch.from_arrays([pa.array([side], pa.int32()), pa.array([k], pa.int32()), pa.array([pack(count_.astype(np.float32), contexts, distinct)], pa.binary())], ["side", "k", "blob"])
 
     kinds = "side int, k int, blob binary"
-    rows = labelled.mapInArrow(count, kinds).repartition(2 * (ORDER + 1), "side", "k").mapInArrow(merge, kinds).toLocalIterator()
+    rows = labelled.mapInArrow(lean(count), kinds).repartition(2 * (ORDER + 1), "side", "k").mapInArrow(lean(merge), kinds).toLocalIterator()
     model = np.zeros((3, 2, ORDER + 1, size), np.float32)
     for side, k, blob in rows:
         for i, table in enumerate(unpack(blob)):
@@ -125,7 +125,7 @@ def scored(pages: DataFrame, model: np.ndarray, url_col: str = "url") -> DataFra
                 out[lo:hi] = ratio(data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], shared.value)
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(out)], [*batch.schema.names, "ratio"])
 
-    return pages.mapInArrow(run, ", ".join(f"`{c}` {t}" for c, t in pages.dtypes) + ", ratio double")
+    return pages.mapInArrow(lean(run), ", ".join(f"`{c}` {t}" for c, t in pages.dtypes) + ", ratio double")
 
 
 def calibrate(labelled: DataFrame, model: np.ndarray) -> float:

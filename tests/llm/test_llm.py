@@ -108,7 +108,8 @@ def test_empty_tables(spark):
 def test_sketch_loses_nothing():
     cells = np.unique(np.random.default_rng(0).integers(0, 1 << 16, 3000))
     assert np.array_equal(sketch.decode(sketch.encode(cells)), cells)
-    assert np.array_equal(sketch.decode(sketch.encode(np.array([0, 255, 256, 100_000]))), [0, 255, 256, 100_000])
+    for few in ([0, 255, 256, 100_000], [0], [7], [], [5, 90_000_000, 90_000_001], list(range(0, 500_000, 777))):
+        assert np.array_equal(sketch.decode(sketch.encode(np.array(few, np.int64))), few)
 
 
 def test_golay_is_perfect_and_keys_meet():
@@ -156,11 +157,49 @@ def test_close_pairs_in_crowds(monkeypatch):
     for dense in (10, 10_000):
         monkeypatch.setattr(simhash_dedup, "DENSE", dense)
         got = set()
-        for x, y in simhash_dedup.close_pairs(np.zeros(len(f), np.int64), [f], 4, 64):
+        for x, y in simhash_dedup.close_pairs(np.zeros(len(f), np.int64), f, 4):
             got |= {(min(a, b), max(a, b)) for a, b in zip(x.tolist(), y.tolist())}
         assert got == want
 
 
+def test_keys_meet_up_to_five_bits():
+    rng = random.Random(11)
+    for n in range(6):
+        for _ in range(60):
+            f = rng.getrandbits(64)
+            g = f ^ sum(1 << b for b in rng.sample(range(64), n))
+            keys = [set() for _ in range(2)]
+            for row, key in simhash_dedup.keys_of(np.array([f, g], np.uint64)):
+                for i in range(2):
+                    keys[i] |= set(key[row == i].tolist())
+            assert keys[0] & keys[1]
+
+
+def test_words_of_a_repetitive_alphabet(spark):
+    """Words, and stretches of bytes, that a polynomial hash modulo a power of two takes for one."""
+    thue = "".join("ab"[i.bit_count() & 1] for i in range(2048))
+    other = thue.translate(str.maketrans("ab", "ba"))
+    tail = " ".join(f"w{i}" for i in range(19))
+    got = {r["doc_id"]: r["n_removed"] for r in substring_dedup.dedup_substrings(spark.createDataFrame([(1, f"{thue} {tail}"), (2, f"{other} {tail}"), (3, f"{other} {tail}")], DOCS)).collect()}
+    assert got == {1: 0, 2: 0, 3: 20}
+    rows = [(1, thue[:1200]), (2, other[:1200]), (3, other[:1200])]
+    flags = brute_removed([(i, t.encode()) for i, t in rows], None, 1100)
+    got = {r["doc_id"]: r["n_removed"] for r in suffix_dedup.dedup_suffixes(spark.createDataFrame(rows, DOCS), width=1100).collect()}
+    assert got == {i: int(f.sum()) for i, f in flags.items()}
+
+
+@pytest.mark.parametrize("width", [1, 2, 3, 7, 20])
+def test_window_hashes(width):
+    rng = random.Random(width)
+    docs = [" ".join("".join(rng.choice("abé") for _ in range(rng.choice([1, 2, 70, 130]))) for _ in range(rng.randrange(0, 40))).encode() for _ in range(40)]
+    docs.append(docs[3] + b"  " + docs[5])
+    row, pos, h, g = substring_dedup.windows(np.frombuffer(b"".join(docs), np.uint8), np.cumsum([0, *map(len, docs)]), width)
+    seen = {}
+    for r, p, x, y in zip(row.tolist(), pos.tolist(), h.tolist(), g.tolist()):
+        assert seen.setdefault(tuple(docs[r].split()[p : p + width]), (x, y)) == (x, y)
+    assert len(set(seen.values())) == len(seen) and len(row) == sum(max(0, len(d.split()) - width + 1) for d in docs)
+
+
 def test_components(spark):
     rng = random.Random(4)
     edges = [(i, i + 1) for i in range(0, 300)] + [(1000, 1000 + i) for i in range(1, 200)] + [(rng.randrange(2000, 2400), rng.randrange(2000, 2400)) for _ in range(300)]
@@ -252,6 +291,35 @@ def test_plan_places_everything(capacity, top):
     assert bins <= 1.05 * np.ceil(lengths.sum() / capacity) + 1
 
 
+def best_fit_decreasing(lengths, capacity):
+    """Sequences that best fit decreasing needs, one item at a time."""
+    room, used = [0] * (capacity + 1), 0
+    for n in sorted(lengths, reverse=True):
+        at = next((r for r in range(n, capacity + 1) if room[r]), None)
+        if at is None:
+            used, at = used + 1, capacity
+        else:
+            room[at] -= 1
+        room[at - n] += 1
+    return used
+
+
+@pytest.mark.parametrize("low,high", [(1, 2048), (500, 1400), (600, 1000), (1, 600)])
+def test_plan_needs_no_more_than_best_fit_decreasing(low, high):
+    lengths = np.random.default_rng(low).integers(low, high + 1, 5000)
+    assert packing.plan(*np.unique(lengths, return_counts=True), 2048)[1] <= best_fit_decreasing(lengths.tolist(), 2048)
+
+
+def test_token_ids_of_odd_texts():
+    from tokenizers import Tokenizer
+
+    t, words_ = Tokenizer.from_file(packing.default_vocabulary()), packing.WordTokens(packing.default_vocabulary())
+    rng, signs = random.Random(3), "abcXYZ 0123 .,;'<|>éÉñŒœ×÷İ\u0301 ß…日\n\t\x01"
+    texts = ["It's 12,5 o'clock", "", "<|endoftext|> Hi<|ENDOFTEXT|>", "x\x00y \x01 z", "we'll they're", "½ ² ٣ ﬁn", "a." * 500, "A" * 3000, *("".join(rng.choice(signs) for _ in range(rng.randrange(1, 60))) for _ in range(1500))]
+    ids, n = words_.batch(texts)
+    for x, end, size in zip(texts, np.cumsum(n).tolist(), n.tolist()):
+        assert ids[end - size : end].tolist() == [*t.encode(x, add_special_tokens=False).ids, 0]
+
 def test_packing(spark, corpus):
     from tokenizers import Tokenizer
 
@@ -356,10 +424,10 @@ def test_decontamination(spark):
     other = "The quick brown fox jumps over the lazy dog while seven wizards brew a potion under the pale moon tonight"
     again = item.replace("Anna", "Peter").replace("12", "40").replace("3 dollars", "7 euros").replace("5 of", "9 of")
     broken = again.replace("the 40 apples in", "the 41 apples in")
-    docs = [(1, f"Intro text here. {item}. And more words follow it."), (2, f"Some words before. {again}. End."), (3, f"Some words before. {broken}. End."), (4, other + " " + other), (5, None), (6, ""), (7, "nothing of the kind is in here " * 50), (None, item)]
+    docs = [(1, f"Intro text here. {item}. And more words follow it."), (2, f"Some words before. {again}. End."), (3, f"Some words before. {broken}. End."), (4, other + " " + other), (5, None), (6, ""), (7, "nothing of the kind is in here " * 50), (None, item), (8, "Two words!"), (9, "two words more of them"), (9, "other"), (8, "Two words!")]
     bench = spark.createDataFrame([(10, item), (11, other), (12, None), (13, "two words")], "item_id long, text string")
     got = {(r["doc_id"], r["item_id"]): r["exact"] for r in decontamination.contaminated(spark.createDataFrame(docs, DOCS), bench).collect()}
-    assert got == {(1, 10): True, (2, 10): False, (4, 11): True}
+    assert got == {(1, 10): True, (2, 10): False, (4, 11): True, (8, 13): True}
 
 
 def _leaks(spark, docs, items):
