@@ -283,10 +283,21 @@ def _(s, d):
     return plan.where(union == F.col("mask")).groupBy("row", "bit").agg(F.sum(bits).alias("covered"))
 
 
-@query("plan_savings", f"{_HB}, {_PLANES} select count(*) naive, true saves from pl where v = 1")
+@query(
+    "plan_savings",
+    f"""with recursive {_HB[5:]}, {_PLANES}, {_SUP}, mk as materialized (select "row", bit, block, sum(1 << (col % {W}))::bigint mask from it group by 1, 2, 3),
+ um as materialized (select block, mask, count(*) n from mk group by 1, 2),
+ cand as materialized (select block, s, sum(n) support from um, (select unnest(range(3, {1 << W})) s) where bit_count(s) >= 2 and mask & s = s group by 1, 2 having sum(n) >= (select least from sup)),
+ st as materialized (select block, s, row_number() over (partition by block order by bit_count(s) desc, support desc, list_filter(range({W}), lambda i: s >> i & 1 = 1)) i from cand),
+ walk as (select block, mask, mask rest, 0::bigint i, 0::bigint part from um
+   union all select w.block, w.mask, w.rest - (case when w.rest & st.s = st.s then st.s else 0 end), st.i, case when w.rest & st.s = st.s then st.s else 0 end from walk w join st on st.block = w.block and st.i = w.i + 1),
+ fin as (select block, mask, min(rest) rest, count(*) filter (where part > 0) parts from walk group by 1, 2),
+ tab as (select sum(bit_count(part) - 1) c from (select distinct block, part from walk where part > 0))
+ select sum(n * bit_count(mask))::bigint naive, (sum(n * (parts + bit_count(rest))) + (select coalesce(c, 0) from tab))::bigint planned from um join fin using (block, mask)""",
+)
 def _(s, d):
     ix, tx, sets = _mined(s, d, min_len=2)
-    return plans.multiplications(plans.build(tx, sets, W)).select("naive", (F.col("saved") > 0.3).alias("saves"))
+    return plans.multiplications(plans.build(tx, sets, W)).select("naive", "planned")
 
 
 @query("product_planned", f'{_ONES} select "row", bit, z from z')
@@ -351,10 +362,14 @@ def _(s, d):
     return cloaking.answer(found, runs).select("user_id", "d2")
 
 
-@query("cloak_candidates", f"with {_US}, {_RUNS} select count(distinct run) runs, true some from rn")
+@query("cloak_candidates", f"with {sql.sets(SKEW)}, {_US}, {_RUNS}, bx as (select run, min(qx) xlo, min(qy) ylo, max(qx) xhi, max(qy) yhi from rn group by 1), pb as materialized (select run, i * 3 + j probe, xlo + (xhi - xlo) * i // 2 px, ylo + (yhi - ylo) * j // 2 py from bx, (select unnest([0, 1, 2]) i), (select unnest([0, 1, 2]) j)) select run, probe, min((qx - px) * (qx - px) + (qy - py) * (qy - py)) d2 from pb, poi group by 1, 2")
 def _(s, d):
-    c = cloaking.candidates(cloaking.regions(_users(s, d), K), _pois(s, d)).groupBy("run").agg(F.count(F.lit(1)).alias("c"))
-    return c.agg(F.count(F.lit(1)).alias("runs"), (F.min("c") >= 1).alias("some"))
+    """At nine places of each region the nearest candidate is the nearest of all POIs."""
+    boxes = cloaking.regions(_users(s, d), K)
+    two = lambda name: F.explode(F.array(*map(F.lit, range(3)))).alias(name)
+    probes = boxes.select("run", "xlo", "ylo", "xhi", "yhi", two("i")).select("*", two("j")).select("run", (F.col("i") * 3 + F.col("j")).alias("probe"), F.expr("xlo + (xhi - xlo) * i div 2").alias("px"), F.expr("ylo + (yhi - ylo) * j div 2").alias("py"))
+    near = probes.join(cloaking.candidates(boxes, _pois(s, d)), "run")
+    return near.groupBy("run", "probe").agg(F.min((F.col("qx") - F.col("px")) * (F.col("qx") - F.col("px")) + (F.col("qy") - F.col("py")) * (F.col("qy") - F.col("py"))).alias("d2"))
 
 
 TICKS = 6
@@ -381,9 +396,17 @@ def _(s, d):
     return attack.places_at_ticks(poi.moves(s, d), TICKS)
 
 
-@query("identification", "select unnest(['cloak', 'cloak', 'fetch', 'fetch']) \"method\", unnest([10, 20, 10, 20])::int k, unnest([0.1, 0.05, 0.000001, 0.000001])::double probability")
+@query("identification", f"with {_US}, {_RUNS}, n as (select count(*) n from us), c as (select run, count(*) c from rn group by 1) select 'cloak' \"method\", c::int k, round(1.0::double / c, 12) probability, sum(c)::bigint users from c group by 1, 2, 3 union all select 'fetch', n::int, round(1.0::double / n, 12), n from n")
 def _(s, d):
-    return attack.identification(s, [10, 20], 1_000_000)
+    """The chance to name an asker, by how many users share what the attacker sees."""
+    users = _users(s, d)
+    n = users.count()
+    sizes = cloaking.regions(users, K).select(F.size("members").alias("k")).groupBy("k").agg(F.sum("k").alias("users"))
+    ks = [r["k"] for r in sizes.select("k").collect()]  # two sizes: K, and that of the last region
+    chance = attack.identification(s, ks, n)
+    cloak = chance.where("method = 'cloak'").join(sizes, "k")
+    fetch_ = chance.where("method = 'fetch'").limit(1).withColumn("k", F.lit(n)).withColumn("users", F.lit(n).cast("long"))
+    return cloak.unionByName(fetch_).withColumn("probability", F.round("probability", 12))
 
 
 @query("directory_join", f"with {sql.users('users_uniform', 1000)} select a.user_id ask_id, b.user_id from us a join us b using (qx, qy)")
@@ -403,8 +426,24 @@ def _(s, d):
     return measures.comm(s, [("hb", k, t, t, 64) for k in (256, 512, 768, 1024, 1280)])
 
 
-@query("growth_slopes", "with k as (select unnest([256, 512, 768, 1024, 1280]) x) select 'comm_k' series, round(regr_slope(ln(x * 100 + x * 6400), ln(x)), 6) slope from k union all select 'comm_n', round(regr_slope(ln(768 * 65 * sqrt(n)), ln(n)), 6) from (select unnest([10000, 40000, 90000, 160000]) n)")
+_EIGHTHS = [1, 2, 4, 8]
+
+
+@query(
+    "growth_slopes",
+    f"""with {sql.sets(SKEW)}, pr as materialized (select qx, qy, row_number() over (order by poi_id) i from poi),
+ pn as (select f, count(*) n2, sum(bit_count(qx) + bit_count(qy)) ones from pr, (select unnest({_EIGHTHS}) f) where i <= (select count(*) from poi) * f // 8 group by 1),
+ c as (select n2, ones, (floor(sqrt(n2 - 1)) + 1) t from pn), k as (select unnest([256, 512, 768, 1024, 1280]) k)
+ select 'products_n' series, round(regr_slope(ln(ones), ln(n2)), 6) slope from c union all select 'comm_n', round(regr_slope(ln(768 * t * 65), ln(n2)), 6) from c
+ union all select 'comm_k', round(regr_slope(ln(k * t * 65), ln(k)), 6) from k, (select max(t) t from c)""",
+)
 def _(s, d):
-    rows = [("comm_k", float(k), float(k * 100 + k * 6400)) for k in (256, 512, 768, 1024, 1280)] + [("comm_n", float(n), 768 * 65 * math.sqrt(n)) for n in (10000, 40000, 90000, 160000)]
+    """Powers with which counted products and sent bits of built indexes grow."""
+    rows, t, total = [], 1, _pois(s, d).count()
+    for f in _EIGHTHS:
+        ix = buckets.build_hilbert(poi.poi_set(s, d, SKEW, total * f // 8))
+        t = ix.t
+        rows += [("products_n", float(ix.n), float(ix.objects().agg(F.sum(matrix.ones("obj"))).first()[0])), ("comm_n", float(ix.n), float(shape.cost(t, t, 64, 768)))]
+    rows += [("comm_k", float(k), float(shape.cost(t, t, 64, k))) for k in (256, 512, 768, 1024, 1280)]
     df = s.createDataFrame(rows, "series string, x double, y double")
     return measures.fit_power(df, "x", "y", ["series"]).select("series", F.round("slope", 6).alias("slope"))

@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
+import numpy as np
 from pyspark.sql import functions as F
 
 from ..functions.geometry import cell_expr
 from ..operators import approx, baseline, buckets, exact, granularity, measures, voronoi
+from ..operators.ranking import reliable
 from ..sources import poi
 from . import sql
 from .registry import query
@@ -106,32 +108,24 @@ def _(s, d):
     return ix.matrix.agg(F.count(F.lit(1)).alias("pois")).crossJoin(inside).crossJoin(once)
 
 
-def _sound(s, d, index):
-    got = approx.nn(index, _asks(s, d), "clear").withColumnRenamed("d2", "a")
-    both = got.join(baseline.nn_brute(_pois(s, d), _asks(s, d)).select("query_id", "d2"), "query_id")
-    n = F.count(F.lit(1))
-    return both.agg(n.alias("queries"), F.sum((F.col("a") < F.col("d2")).cast("long")).alias("below_truth"), (F.avg((F.col("a") == F.col("d2")).cast("int")) > 0.6).alias("mostly_exact"))
+_LEAF_NN = lambda on, leaf: f"select u.query_id, arg_min(p.poi_id, ({sql.D2})::hugeint * 100000000 + p.poi_id) poi_id, min({sql.D2}) d2 from {on} u join {leaf} group by 1"
+_SZ = "sz as (select count(*) n, (floor(sqrt(count(*) - 1)) + 1)::bigint t from poi)"
+query("nn_kd", f"with recursive {sql.sets(SKEW)}, {_SZ}, {sql.CUTS}, {sql.KD} {_LEAF_NN('kq', 'kd p on p.node = u.node')}")(lambda s, d: approx.nn(buckets.build_kd(_pois(s, d)), _asks(s, d), "clear"))
+for _suffix, _quality, _balance in (("", "perimeter", 0.0), ("_area", "area", 0.0), ("_balanced", "perimeter", 0.3)):
+    query(f"nn_rtree{_suffix}", f"with recursive {sql.sets(SKEW)}, {_SZ}, {sql.rtree(_quality, _balance)} {_LEAF_NN('rq', 'leaf p on p.path = u.path')}")(lambda s, d, q=_quality, b=_balance: approx.nn(buckets.build_rtree(_pois(s, d), q, b), _asks(s, d), "clear"))
 
 
-_SOUND = f"with {sql.sets(SKEW)} select count(*) queries, 0::bigint below_truth, true mostly_exact from q"
-query("nn_kd", _SOUND)(lambda s, d: _sound(s, d, buckets.build_kd(_pois(s, d))))
-query("nn_rtree", _SOUND)(lambda s, d: _sound(s, d, buckets.build_rtree(_pois(s, d))))
-query("nn_rtree_area", _SOUND)(lambda s, d: _sound(s, d, buckets.build_rtree(_pois(s, d), "area")))
-query("nn_rtree_balanced", _SOUND)(lambda s, d: _sound(s, d, buckets.build_rtree(_pois(s, d), "perimeter", 0.3)))
+_RB = f"with recursive {sql.sets(SKEW)}, {_SZ}, {sql.rtree('perimeter', 0.0)}"
 
 
-@query("rtree_leaf_sizes", f"with {sql.sets(SKEW)} select count(*) pois, true bounded from poi")
+@query("rtree_leaf_sizes", f"{_RB} select k size, count(distinct path) leaves from leaf group by 1")
 def _(s, d):
-    ix = buckets.build_rtree(_pois(s, d))
-    per = ix.matrix.groupBy("col").agg(F.count(F.lit(1)).alias("c"))
-    return per.agg(F.sum("c").alias("pois"), ((F.max("c") <= ix.t) & (F.count(F.lit(1)) <= ix.t)).alias("bounded"))
+    return buckets.build_rtree(_pois(s, d)).matrix.groupBy("col").agg(F.count(F.lit(1)).alias("size")).groupBy("size").agg(F.count(F.lit(1)).alias("leaves"))
 
 
-@query("rtree_box_tight", f"with {sql.sets(SKEW)} select 0::bigint loose from poi limit 1")
+@query("rtree_box_tight", f"{_RB} select (row_number() over (order by path) - 1)::int bucket, xlo, ylo, xhi, yhi from box")
 def _(s, d):
-    ix = buckets.build_rtree(_pois(s, d))
-    tight = ix.matrix.groupBy(F.col("col").alias("bucket")).agg(F.min("qx").alias("a"), F.min("qy").alias("b"), F.max("qx").alias("c"), F.max("qy").alias("e"))
-    return ix.root.join(tight, "bucket").agg(F.sum((~((F.col("a") == F.col("xlo")) & (F.col("b") == F.col("ylo")) & (F.col("c") == F.col("xhi")) & (F.col("e") == F.col("yhi")))).cast("long")).alias("loose"))
+    return buckets.build_rtree(_pois(s, d)).root
 
 
 @query("partition_bounds", f"with {sql.sets(SKEW)}, {sql.HB} select col, count(*) pois from hb group by 1")
@@ -198,58 +192,76 @@ def _(s, d):
     return _pois(s, d).select("poi_id", F.expr(cell_expr("qy", str(GRID))).alias("cell_row"), F.expr(cell_expr("qx", str(GRID))).alias("cell_col"))
 
 
-@query("cell_bound", f"select {GRID * GRID}::bigint cells, 0::bigint too_small")
+def _probes(s, g, each):
+    """``each`` x ``each`` places in every cell of a grid: (px, py, cell_row, cell_col)."""
+    at = F.expr(f"1 + (2 * id + 1) * {poi.SIDE} div {2 * g * each}")
+    axis = s.range(g * each).select(at.alias("v")).withColumn("cell", F.expr(cell_expr("v", str(g))))
+    other = axis.select(F.col("v").alias("py"), F.col("cell").alias("cell_row"))
+    return axis.select(F.col("v").alias("px"), F.col("cell").alias("cell_col")).crossJoin(other)
+
+
+def _nearest_at(probes, held):
+    """(px, py, cell_row, cell_col, o): the nearest of the places held(cell_row, cell_col, qx, qy) in each probe's cell."""
+    d2 = (F.col("qx") - F.col("px")) * (F.col("qx") - F.col("px")) + (F.col("qy") - F.col("py")) * (F.col("qy") - F.col("py"))
+    return probes.join(held, ["cell_row", "cell_col"]).groupBy("px", "py", "cell_row", "cell_col").agg(F.min(F.struct(d2.alias("d"), "qx", "qy")).alias("o"))
+
+
+_UP = f"w as (select {sql.SIDE} / {GRID}::double w), full_ as (select distinct l, {{'x': ({_CELL('qx')}) >> l, 'y': ({_CELL('qy')}) >> l}} c from poi, (select unnest(range(6)) l))"
+
+
+@query(
+    "cell_bound",
+    f"""with {sql.sets(SKEW)}, {_UP}, cells as (select a cell_row, b cell_col from (select unnest(range({GRID})) a), (select unnest(range({GRID})) b)),
+ lev as (select cell_row, cell_col, min(l) l from cells join full_ on c.x = cell_col >> l and c.y = cell_row >> l group by 1, 2),
+ e as (select cell_row, cell_col, l, w, (cell_col + 0.5::double) * w x, (cell_row + 0.5::double) * w y, (cell_col >> l) * (1 << l) * w x0, ((cell_col >> l) + 1) * (1 << l) * w x1, (cell_row >> l) * (1 << l) * w y0, ((cell_row >> l) + 1) * (1 << l) * w y1 from lev, w)
+ select cell_row::int cell_row, cell_col::int cell_col, round(sqrt(pow(greatest(abs(x - x0), abs(x - x1)), 2) + pow(greatest(abs(y - y0), abs(y - y1)), 2)) / 1000)::bigint thousands from e""",
+)
 def _(s, d):
-    """No bound is under the true distance from a centre to its nearest POI."""
-    places = voronoi.sites(_pois(s, d))
-    b = voronoi.cell_bounds(voronoi.grid_boxes(s, GRID), places, GRID, ["cell_row", "cell_col"])
-    near = b.crossJoin(places).groupBy("cell_row", "cell_col", "bound").agg(F.min(F.sqrt(F.pow(F.col("qx") - F.col("ox"), 2) + F.pow(F.col("qy") - F.col("oy"), 2))).alias("near"))
-    return near.agg(F.count(F.lit(1)).alias("cells"), F.sum((F.col("near") > F.col("bound") + 1).cast("long")).alias("too_small"))
+    """The bound on the distance from each cell's centre to its nearest POI: the smallest ancestor that holds any."""
+    b = voronoi.cell_bounds(voronoi.grid_boxes(s, GRID), voronoi.sites(_pois(s, d)), GRID, ["cell_row", "cell_col"])
+    return b.select("cell_row", "cell_col", F.round(F.col("bound") / 1000).cast("long").alias("thousands"))
 
 
 def _own(s, d, g=GRID, name=SKEW):
     return voronoi.owners(voronoi.grid_boxes(s, g), _pois(s, d, name), ["cell_row", "cell_col"])
 
 
-@query("cell_owner_witness", "select 0::bigint wrong")
+@query("cell_owner_witness", f"with {sql.sets(SKEW)}, {sql.lattice(GRID, 4)}, {sql.SEEN} select cell_row, cell_col, count(distinct {{'x': o.x, 'y': o.y}}) owners from seen group by 1, 2")
 def _(s, d):
-    """Each owner is nearest to its witness point, up to the slack of clipping."""
-    own = _own(s, d)
-    wit = own.select("cell_row", "cell_col", "site_id", F.sqrt(F.pow(F.col("qx") - F.col("wx"), 2) + F.pow(F.col("qy") - F.col("wy"), 2)).alias("mine"), F.round("wx").cast("long").alias("qx"), F.round("wy").cast("long").alias("qy"))
-    numbered = wit.withColumn("query_id", F.xxhash64("cell_row", "cell_col", "site_id"))
-    truth = baseline.nn_pruned(_pois(s, d), numbered.select("query_id", "qx", "qy")).select("query_id", F.sqrt(F.col("d2").cast("double")).alias("near"))
-    return numbered.join(truth, "query_id").agg(F.sum((F.col("mine") > F.col("near") + 100).cast("long")).alias("wrong"))
+    """How many owners of each cell are nearest at one of sixteen places in it."""
+    near = _nearest_at(_probes(s, GRID, 4), _own(s, d).select("cell_row", "cell_col", "qx", "qy"))
+    return near.groupBy("cell_row", "cell_col").agg(F.countDistinct("o.qx", "o.qy").alias("owners"))
 
 
-@query("cell_owner_complete", f"with {sql.sets(SKEW)}, {sql.TRUTH} select count(*) queries, count(*) found from truth")
+@query("cell_owner_complete", f"with {sql.sets(SKEW)}, {sql.lattice(GRID, 3)}, {sql.SEEN} select px, py, o.d d2 from seen")
 def _(s, d):
-    """The nearest POI of every query is among the owners of the query's cell."""
-    truth = baseline.nn_brute(_pois(s, d), _asks(s, d)).select("query_id", "d2")
-    cell = _asks(s, d).withColumn("cell_row", F.expr(cell_expr("qy", str(GRID)))).withColumn("cell_col", F.expr(cell_expr("qx", str(GRID)))).withColumnsRenamed({"qx": "ux", "qy": "uy"})
-    best = cell.join(_own(s, d), ["cell_row", "cell_col"]).groupBy("query_id").agg(F.min((F.col("qx") - F.col("ux")) * (F.col("qx") - F.col("ux")) + (F.col("qy") - F.col("uy")) * (F.col("qy") - F.col("uy"))).alias("b"))
-    return truth.join(best, "query_id").agg(F.count(F.lit(1)).alias("queries"), F.sum((F.col("b") == F.col("d2")).cast("long")).alias("found"))
+    """At nine places of every cell the nearest of its owners is the nearest of all POIs."""
+    return _nearest_at(_probes(s, GRID, 3), _own(s, d).select("cell_row", "cell_col", "qx", "qy")).select("px", "py", F.col("o.d").alias("d2"))
 
 
-@query("cell_candidates", f"select {GRID * GRID}::bigint cells, 0::bigint lost")
+@query("cell_candidates", f"with {sql.sets(SKEW)}, {sql.lattice(GRID, 2)}, {sql.SEEN} select px, py, o.d d2 from seen")
 def _(s, d):
-    """Owners are a part of the candidates, and every cell has some."""
-    c = voronoi.candidates(voronoi.grid_boxes(s, GRID), voronoi.sites(_pois(s, d)), ["cell_row", "cell_col"], GRID).select("cell_row", "cell_col", "site_id")
-    lost = _own(s, d).select("cell_row", "cell_col", "site_id").join(c, ["cell_row", "cell_col", "site_id"], "left_anti").agg(F.count(F.lit(1)).alias("lost"))
-    return c.select("cell_row", "cell_col").distinct().agg(F.count(F.lit(1)).alias("cells")).crossJoin(lost)
+    """The same of the candidates, before any cell is clipped."""
+    c = voronoi.candidates(voronoi.grid_boxes(s, GRID), voronoi.sites(_pois(s, d)), ["cell_row", "cell_col"], GRID)
+    return _nearest_at(_probes(s, GRID, 2), c.select("cell_row", "cell_col", "qx", "qy")).select("px", "py", F.col("o.d").alias("d2"))
+
 
+_INSIDE = f"inside as materialized (select poi_id, ({_CELL('qx')}) * {GRID} + {_CELL('qy')} place from poi), top as (select max(c) pmax from (select count(*) c from inside group by place))"
 
-@query("grid_padded_len", f"select {GRID * GRID}::bigint cells, 1::bigint lengths")
+
+@query("grid_padded_len", f"with {sql.sets(SKEW)}, {_INSIDE} select (select count(distinct place) from inside) cells, 1::bigint lengths, pmax * 8 bytes_each from top")
 def _(s, d):
-    return exact.build_grid(_pois(s, d), GRID).objects().agg(F.count(F.lit(1)).alias("cells"), F.countDistinct(F.length("obj")).alias("lengths"))
+    return exact.build_grid(_pois(s, d), GRID, contents="enclosed").objects().agg(F.count(F.lit(1)).alias("cells"), F.countDistinct(F.length("obj")).alias("lengths"), F.max(F.length("obj")).cast("long").alias("bytes_each"))
 
 
-@query("grid_pmax", f"with {sql.sets(SKEW)}, c as (select count(*) c from poi group by {_CELL('qx')}, {_CELL('qy')}) select true at_least_inside from c limit 1")
+@query("grid_pmax", f"with {sql.sets(SKEW)}, {sql.lattice(GRID, 3)}, {sql.SEEN}, {_INSIDE}, k as (select cell_row, cell_col, count(distinct {{'x': o.x, 'y': o.y}}) c from seen group by 1, 2) select pmax enclosed, (select max(c) from k) owners_met from top")
 def _(s, d):
-    """The fullest cell holds at least the POIs that lie in the most crowded one."""
+    """The fullest cell of a grid of enclosed POIs, and the most owners that a grid of owners shows at nine places a cell."""
     p = _pois(s, d)
-    ix = exact.build_grid(p, GRID)
-    inside = p.groupBy(F.expr(cell_expr("qx", str(GRID))), F.expr(cell_expr("qy", str(GRID)))).count().agg(F.max("count").alias("m"))
-    return inside.select((F.col("m") <= ix.pmax).alias("at_least_inside"))
+    inside, ix = exact.build_grid(p, GRID, contents="enclosed"), exact.build_grid(p, GRID)
+    assert ix.pmax >= inside.pmax
+    met = _nearest_at(_probes(s, GRID, 3), ix.contents.select("cell_row", "cell_col", "qx", "qy")).groupBy("cell_row", "cell_col").agg(F.countDistinct("o.qx", "o.qy").alias("c"))
+    return met.agg(F.lit(inside.pmax).cast("long").alias("enclosed"), F.max("c").alias("owners_met"))
 
 
 for _name in ("poi_uniform", "poi_gauss", "poi_skew"):
@@ -273,13 +285,12 @@ def _(s, d):
     return voronoi.max_coincident(_pois(s, d, "poi_dup"))
 
 
-@query("disclosed_gx", f"with {sql.sets(SKEW)} select count(*) queries, true bounded from q")
+@query("disclosed_gx", f"with {sql.sets(SKEW)}, {_INSIDE}, r as (select greatest(1, ceil(sqrt({GRID * GRID} / (64 * pmax)::double)))::bigint r from top), c as (select place // r col, count(*) raw from inside, r group by 1) select query_id, coalesce(raw, 0) raw, coalesce(raw, 0) \"distinct\" from (select query_id, (({_CELL('qx')}) * {GRID} + {_CELL('qy')}) // r col from q, r) left join c using (col)")
 def _(s, d):
-    """Distinct POIs in a fetched column are between 1 and rows x fullest cell."""
-    ix = exact.build_grid(_pois(s, d), GRID)
+    """POIs in the column that each user fetches, of a grid of enclosed POIs."""
+    ix = exact.build_grid(_pois(s, d), GRID, contents="enclosed")
     at = ix.place(_asks(s, d).withColumn("cell_row", F.expr(cell_expr("qy", str(GRID)))).withColumn("cell_col", F.expr(cell_expr("qx", str(GRID))))).select("query_id", "col")
-    seen = measures.disclosed(ix.place(ix.contents), at)
-    return seen.agg(F.count(F.lit(1)).alias("queries"), ((F.min("distinct") >= 1) & (F.max("raw") <= ix.rows * ix.pmax)).alias("bounded"))
+    return measures.disclosed(ix.place(ix.contents), at)
 
 
 @query("disclosed_hb", f"with {sql.sets(SKEW)}, {sql.HB}, {sql.CHOSEN}, c as (select col, count(*) c from hb group by 1) select query_id, c raw, c \"distinct\" from qc join c using (col)")
@@ -330,21 +341,40 @@ def _(s, d):
 
 @query("g_opt_loglog")
 def _(s, d):
-    m = granularity.fit(_series(s, d), "loglog")
     return s.createDataFrame([(u, granularity.optimum(granularity.fit(_series(s, d), "loglog", u))) for u in ("kbit", "mbit", "mb")], "unit string, g_opt long")
 
 
 @query("response_time_optimum")
 def _(s, d):
-    m = granularity.fit(_series(s, d))
-    return s.createDataFrame([(granularity.response_time_optimum(m, lambda g: max(1.0, 9000 / g / g * 6), 5e5, 1e6),)], "g long")
+    """Least products / rate + bits / rate, with P_max between the sampled grids read off their own curve."""
+    samples = reliable(granularity.sample(_pois(s, d), granularity.random_grids(4, 40, 5, 3)))
+    model, known = granularity.fit(samples), sorted((r["g"], r["pmax"]) for r in samples.collect())
+    pmax = lambda g: float(np.interp(g, *zip(*known, strict=True)))
+    return s.createDataFrame([(granularity.response_time_optimum(model, pmax, 5e5, 1e6),)], "g long")
+
+
+@query("pmax_by_g")
+def _(s, d):
+    """P_max by Voronoi owners, communication and work of a random sample of grids."""
+    return granularity.sample(_pois(s, d), granularity.random_grids(4, 40, 5, 3))
 
 
-@query("pmax_by_g", "select unnest([8, 16])::int g, true covers")
+@query("pmax_met", f"with {sql.sets(SKEW)}, {sql.lattice(8, 6)}, {sql.SEEN}, k as (select cell_row, cell_col, count(distinct {{'x': o.x, 'y': o.y}}) c from seen group by 1, 2) select 8 g, max(c) met, true covered from k")
 def _(s, d):
-    """Sampled grids by Voronoi owners: never below the count of POIs inside a cell."""
+    """The most owners met at 36 places a cell, by the owners of a grid, and that P_max is no less."""
     p = _pois(s, d)
-    got = granularity.sample(p, [8, 16]).select("g", "pmax")
-    gs = s.createDataFrame([(8,), (16,)], "g int")
-    inside = p.crossJoin(F.broadcast(gs)).groupBy("g", F.expr(cell_expr("qx", "g")), F.expr(cell_expr("qy", "g"))).count().groupBy("g").agg(F.max("count").alias("c"))
-    return got.join(inside, "g").select("g", (F.col("pmax") >= F.col("c")).alias("covers"))
+    met = _nearest_at(_probes(s, 8, 6), _own(s, d, 8).select("cell_row", "cell_col", "qx", "qy")).groupBy("cell_row", "cell_col").agg(F.countDistinct("o.qx", "o.qy").alias("c"))
+    most = met.agg(F.max("c").alias("met"))
+    return granularity.sample(p, [8]).crossJoin(most).select("g", "met", (F.col("pmax") >= F.col("met")).alias("covered"))
+
+
+@query("g_opt_owners")
+def _(s, d):
+    """Grids chosen from a random sample by owners: family, unit, optimum, minimum, worst relative residual."""
+    samples = reliable(granularity.sample(_pois(s, d), granularity.random_grids(4, 40, 6, 7)))
+    rows = []
+    for family in ("rational", "loglog", "none"):
+        for unit in ("kbit", "mbit", "normalised"):
+            model = granularity.fit(samples, family, unit)
+            rows.append((family, unit, granularity.optimum(model), granularity.minimum(model), float(model["worst_rel"])))
+    return s.createDataFrame(rows, "family string, unit string, g_opt int, g_min int, worst_rel double")

@@ -8,8 +8,8 @@ _RAW = {
     "poi_uniform": """
  e0 as (select min(o_orderkey) lo, max(o_orderkey) - min(o_orderkey) + 1 total from orders),
  raw as (select o_orderkey id, round(o_totalprice * 100)::bigint x, (o_orderdate::date - date '1970-01-01')::bigint y,
-   o_orderkey - lo >= least(100000, total * 14 // 15) is_query from orders, e0
-   where o_orderkey - lo < least(100000, total * 14 // 15) or o_orderkey - lo >= total - least(1000, total // 15))""",
+   o_orderkey - lo >= total * 14 // 15 is_query from orders, e0
+   where o_orderkey - lo < total * 14 // 15 or o_orderkey - lo >= total - least(1000, total // 15))""",
     "poi_gauss": """
  e0 as (select min(vec_id) lo, max(vec_id) - min(vec_id) + 1 total from embeddings),
  e1 as (select vec_id, vec_id - lo pos, total, embedding e, unnest(range(32)) j from embeddings, e0),
@@ -17,13 +17,13 @@ _RAW = {
    pos >= total - 32 is_query from e1 where pos < total - 32 or (pos - total + 32) * 32 + j < 1000)""",
     "poi_skew": """
  e0 as (select min(event_id) lo, max(event_id) - min(event_id) + 1 total from events),
- e1 as (select lo, total, least(62000, total * 9 // 10) n, greatest(1, (total - least(62000, total * 9 // 10)) // 1000) step from e0),
+ e1 as (select lo, total, total * 9 // 10 n, greatest(1, (total - total * 9 // 10) // 1000) step from e0),
  raw as (select event_id id, round(value * 100)::bigint x, (hour(ts) * 3600 + minute(ts) * 60 + second(ts))::bigint y,
    event_id - lo >= n is_query from events, e1
    where event_id - lo < n or ((event_id - lo - n) % step = 0 and event_id - lo - n < step * least(total - n, 1000)))""",
     "poi_dup": """
  e1 as (select l_quantity, l_shipdate, row_number() over (order by l_orderkey, l_partkey, l_suppkey, l_linenumber, l_extendedprice, l_quantity, l_shipdate) id from lineitem),
- raw as (select id, l_quantity::bigint x, day(l_shipdate)::bigint y, false is_query from e1 where id <= 5000)""",
+ raw as (select id, l_quantity::bigint x, day(l_shipdate)::bigint y, false is_query from e1)""",
 }
 
 
@@ -100,3 +100,49 @@ CUTS = f"""cuts as (
    select node, depth, t, side, case when side = 0 then lo else cut end a, case when side = 0 then cut else hi end b,
      case when side = 0 then (cut - lo + t - 1) // t else g - (cut - lo + t - 1) // t end bg
    from cuts, (select unnest([0, 1]) side) where cut >= 0)))"""
+
+
+#: CTEs after ``cuts``, recursive: kd(node, poi_id, qx, qy) of every level, splits(node, axis, line), leaf, kq(query_id, .., node).
+KD = """kd as (
+ select 1::bigint node, poi_id, qx, qy from poi
+ union all
+ select 2 * k.node + (k.rn > c.cut - c.lo)::int, k.poi_id, k.qx, k.qy from (
+   select *, row_number() over (partition by node order by case when wx >= wy then qx else qy end, poi_id) rn from (
+     select node, poi_id, qx, qy, max(qx) over (partition by node) - min(qx) over (partition by node) wx, max(qy) over (partition by node) - min(qy) over (partition by node) wy from kd)) k
+   join cuts c on c.node = k.node where c.cut >= 0),
+ kw as (select *, row_number() over (partition by node order by case when wx >= wy then qx else qy end, poi_id) rn from (
+   select node, poi_id, qx, qy, max(qx) over (partition by node) - min(qx) over (partition by node) wx, max(qy) over (partition by node) - min(qy) over (partition by node) wy from kd)),
+ splits as materialized (select k.node, k.wx >= k.wy on_x, case when k.wx >= k.wy then k.qx else k.qy end line from kw k join cuts c on c.node = k.node where c.cut >= 0 and k.rn = c.cut - c.lo + 1),
+ route as (select query_id, qx, qy, 1::bigint node from q
+   union all select r.query_id, r.qx, r.qy, 2 * r.node + (case when s.on_x then r.qx else r.qy end >= s.line)::int from route r join splits s on s.node = r.node),
+ kq as materialized (select r.* from route r join cuts c on c.node = r.node where c.cut < 0)"""
+
+
+def rtree(quality: str, balance: float) -> str:
+    """CTEs after sz, recursive: rb(path, b, poi_id, qx, qy) of every level, leaf, box, rq(query_id, qx, qy, path)."""
+    size = lambda side: f"({side}w::double * {side}h)" if quality == "area" else f"({side}w + {side}h)::double"
+    return f"""rb as (
+ select '' path, t b, poi_id, qx, qy from poi, sz
+ union all
+ select path || case when rn <= best.r then '0' else '1' end, case when rn <= best.r then (best.r + t - 1) // t else b - (best.r + t - 1) // t end, poi_id, qx, qy from (
+   select *, min(case when rn < k then {{'bad': bad, 's': {size('l')} + {size('r')}, 'a': axis, 'r': rn}} end) over (partition by path) best from (
+     select *, case when (rn + t - 1) // t + (k - rn + t - 1) // t > b then 2 when least(rn, k - rn) < {balance}::double * k then 1 else 0 end bad,
+       max(qx) over lw - min(qx) over lw lw, max(qy) over lw - min(qy) over lw lh, max(qx) over rw - min(qx) over rw rw, max(qy) over rw - min(qy) over rw rh from (
+       select c.*, row_number() over (partition by path, axis order by v, poi_id) rn from (
+         select rb.*, axis, case when axis = 1 then qx else qy end v, count(*) over (partition by path, axis) k, t from rb, (select unnest([1, 2]) axis), sz) c where k > t)
+     window lw as (partition by path, axis order by rn rows between unbounded preceding and current row), rw as (partition by path, axis order by rn rows between 1 following and unbounded following))) z
+ where axis = best.a),
+ leaf as materialized (select path, poi_id, qx, qy, k from (select *, count(*) over (partition by path) k from rb), sz where k <= t),
+ box as materialized (select path, min(qx) xlo, min(qy) ylo, max(qx) xhi, max(qy) yhi from leaf group by 1),
+ rq as materialized (select query_id, qx, qy, o.p path from (select query_id, any_value(qx) qx, any_value(qy) qy, min({{'d': greatest(xlo - qx, qx - xhi, 0) * greatest(xlo - qx, qx - xhi, 0) + greatest(ylo - qy, qy - yhi, 0) * greatest(ylo - qy, qy - yhi, 0), 'a': (xhi - xlo)::hugeint * (yhi - ylo), 'p': path}}) o from q, box group by 1))"""
+
+
+def lattice(g: int, each: int) -> str:
+    """CTE probe(px, py, cell_row, cell_col): ``each`` x ``each`` places in every cell of a grid."""
+    at = f"1 + (2 * i + 1) * {SIDE}::bigint // {2 * g * each}"
+    return f"""axis as (select {at} v, ({at} - 1) * {g} // {SIDE} cell from (select unnest(range({g * each})) i)),
+ probe as materialized (select a.v px, b.v py, b.cell::int cell_row, a.cell::int cell_col from axis a, axis b)"""
+
+
+#: CTE seen(px, py, cell_row, cell_col, o) after ``poi`` and ``probe``: the nearest place of each probe, of two the lower.
+SEEN = "seen as materialized (select px, py, cell_row, cell_col, min({'d': (qx - px) * (qx - px) + (qy - py) * (qy - py), 'x': qx, 'y': qy}) o from probe, (select distinct qx, qy from poi) group by all)"
