@@ -121,7 +121,7 @@ def links(points: DataFrame, radius: int, total: int, nearest: bool = False) ->
     """Edges (v, r) between the points (id, f), ``total`` of them, at most ``radius`` bits apart.
 
     They are a forest by task, whose edges may join points further apart than that; with ``nearest`` each is a link: that
-    of a point to the nearest of lower id, by task.
+    of a point to the nearest of lower id, one a point.
     """
     slices = rebalanced(points.sparkSession, total * POINT_BYTES)
 
@@ -167,18 +167,18 @@ def links(points: DataFrame, radius: int, total: int, nearest: bool = False) ->
 
         def out():
             a, b = (np.concatenate(x) for x in zip(*found, strict=True))
-            a, b, d = (a, b, None) if not nearest else (np.maximum(ids[a], ids[b]), np.minimum(ids[a], ids[b]), np.bitwise_count(f[a] ^ f[b]))
-            if nearest:
-                order = np.lexsort((b, d, a))
-                a, b = a[order], b[order]
-                first = np.ones(len(a), bool)
-                first[1:] = a[1:] != a[:-1]
-                return a[first], b[first]
-            a, b = forest(a, b)
-            return a[a != b], b[a != b]
-
-        def batch_of(a, b):
-            return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["v", "r"])
+            if not nearest:
+                a, b = forest(a, b)
+                return a[a != b], b[a != b], np.zeros((a != b).sum(), np.int32)
+            d, a, b = np.bitwise_count(f[a] ^ f[b]), np.maximum(ids[a], ids[b]), np.minimum(ids[a], ids[b])
+            order = np.lexsort((b, d, a))
+            a, b, d = a[order], b[order], d[order]
+            first = np.ones(len(a), bool)
+            first[1:] = a[1:] != a[:-1]
+            return a[first], b[first], d[first]
+
+        def batch_of(a, b, d):
+            return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.array(d.astype(np.int32), pa.int32())], ["v", "r", "d"])
 
         for x, y in close_pairs(key, f, radius):
             found.append((x, y) if nearest else (ids[x], ids[y]))
@@ -188,13 +188,17 @@ def links(points: DataFrame, radius: int, total: int, nearest: bool = False) ->
                     yield batch_of(*out())
                     found, n = [], 0
                 else:
-                    found = [out()]
+                    found = [out()[:2]]
                     n = len(found[0][0])
         if found:
             yield batch_of(*out())
 
+    kinds = "v long, r long, d int"
     spreading = points.select("id", "f").repartition(max(1, slices // 8), "id").mapInArrow(lean(spread), "slice int, blob binary")
-    return to_slices(spreading, slices).mapInArrow(lean(meet), "v long, r long")
+    found = to_slices(spreading, slices).mapInArrow(lean(meet), kinds)
+    if not nearest:
+        return found.select("v", "r")
+    return found.groupBy("v").agg(F.min(F.struct("d", "r")).alias("o")).select("v", "o.r")
 
 
 def simhash_components(docs: DataFrame, words: int = 4, radius: int = 4, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -451,7 +455,7 @@ def _joined(one: DataFrame, words: int, similarity: float, total: int, slices: i
     prints = checkpoint(shingle_prints(one, words))
     points = checkpoint(prints.groupBy("f").agg(F.min("id").alias("id")))
     same = prints.join(points.withColumnRenamed("id", "r"), "f").where("id <> r").select(F.col("id").alias("v"), "r")
-    pairs = checkpoint(links(points, LOOK, points.count(), nearest=True).distinct().unionByName(same))
+    pairs = checkpoint(links(points, LOOK, points.count(), nearest=True).unionByName(same))
     found = components(verified(pairs))
 
     # a prefix is a fifth of a set, so a sketch in which half of the single hashes look repeated still keeps them apart
