@@ -28,7 +28,7 @@ def unescape(text: Column) -> Column:
 
 
 def cost(block: Column) -> Column:
-    """Estimated tokens: one for every four characters begun."""
+    """Estimated tokens where no counts are given: one for every four characters begun. An estimate, not a bound."""
     return F.ceil(F.char_length(block) / 4).cast("long")
 
 
@@ -36,19 +36,22 @@ def _block(role: Column, text: Column) -> Column:
     return F.concat(F.lit(OPEN), F.replace(escape(role), F.lit("\n"), F.lit("&nl;")), F.lit("\n"), escape(text), F.lit(CLOSE))
 
 
-def format_windows(conversations: DataFrame, budget: int = BUDGET, history: int = HISTORY, conv_col: str = "conv_id") -> DataFrame:
+def format_windows(conversations: DataFrame, budget: int = BUDGET, history: int = HISTORY, conv_col: str = "conv_id", token_col: str | None = None) -> DataFrame:
     """One row per window: id, chunk, window, formatted, loss (array of start, length in characters), carried.
 
-    ``carried`` counts the turns repeated at the window's start. A null text or role is empty; turns of equal number go
+    A turn costs what ``token_col`` says (the tokens of its block by the trainer's tokenizer; null: estimated), by default
+    an estimate from its characters. Running sums of costs choose the spans: a window ends before the turn whose sum, less
+    that before the window, is over the budget. ``carried`` counts the turns repeated at the window's start. A null text or role is empty; turns of equal number go
     by role and text, null numbers first; rows with a null id are one conversation; an empty table gives an empty
-    result. A turn longer than the budget has a window to itself and stays whole. The history is left out where it and
+    result; rows of one turn number, equal or not, are turns of their own; other columns are not read. A turn longer than the budget has a window to itself and stays whole. The history is left out where it and
     the system turn would take over half of the budget.
     """
-    turns = conversations.select(F.col(conv_col).alias("_conv"), F.col("turn").alias("_turn"), F.coalesce("role", F.lit("")).alias("_role"), F.coalesce("text", F.lit("")).alias("_text"))
+    turns = conversations.select(F.col(conv_col).alias("_conv"), F.col("turn").alias("_turn"), F.coalesce("role", F.lit("")).alias("_role"), F.coalesce("text", F.lit("")).alias("_text"), F.col(token_col).cast("long").alias("_tokens") if token_col else F.lit(None).cast("long").alias("_tokens"))
     order = Window.partitionBy("_conv").orderBy("_turn", "_role", "_text")
-    turns = turns.withColumn("_rn", F.row_number().over(order)).withColumn("_block", _block(F.col("_role"), F.col("_text")))
+    turns = turns.withColumn("_rn", F.row_number().over(order)).withColumn("_block", _block(F.col("_role"), F.col("_text"))).withColumn("_cost", F.coalesce("_tokens", cost(F.col("_block"))))
+    turns = turns.withColumn("_upto", F.sum("_cost").over(order.rowsBetween(Window.unboundedPreceding, 0)))
     head = (F.col("_rn") == 1) & (F.col("_role") == "system")
-    turn = F.struct(F.col("_rn").alias("rn"), F.col("_block").alias("block"), F.when(F.col("_role") == "assistant", F.char_length(escape(F.col("_text")))).otherwise(-1).alias("target"), cost(F.col("_block")).alias("cost"), head.alias("lead"))
+    turn = F.struct(F.col("_rn").alias("rn"), F.col("_block").alias("block"), F.when(F.col("_role") == "assistant", F.char_length(escape(F.col("_text")))).otherwise(-1).alias("target"), F.col("_cost").alias("cost"), F.col("_upto").alias("upto"), head.alias("lead"))
     turns = turns.select("_conv", "_rn", turn.alias("t"))
     starts = (F.col("_rn") - 1) % CHUNK == 0
     before = F.array_compact(F.array(*[F.lag("t", k).over(Window.partitionBy("_conv").orderBy("_rn")) for k in range(history, 0, -1)]))
@@ -63,13 +66,14 @@ def format_windows(conversations: DataFrame, budget: int = BUDGET, history: int
     chunk = chunk.withColumn("carry", F.transform(carry, lambda x: F.when(x + F.col("fixed") <= budget // 2, x).otherwise(-1)))
     room = lambda i: budget - F.col("fixed") - F.greatest(F.element_at("carry", i + 1), F.lit(0).cast("long"))
     at = F.sequence(F.col("p"), F.size("all") - 1)
-    zero = F.struct(F.array().cast("array<struct<a:int,n:int>>").alias("done"), F.col("p").alias("a"), F.lit(0).cast("long").alias("used"))
+    zero = F.struct(F.array().cast("array<struct<a:int,n:int>>").alias("done"), F.col("p").alias("a"))
 
     def step(s, i):
-        c = F.element_at("all", i + 1)["cost"]
-        full = (i > s["a"]) & (s["used"] + c > room(s["a"]))
+        first = F.element_at("all", s["a"] + 1)
+        used = F.element_at("all", i + 1)["upto"] - first["upto"] + first["cost"]
+        full = (i > s["a"]) & (used > room(s["a"]))
         closed = F.concat(s["done"], F.array(F.struct(s["a"].alias("a"), (i - s["a"]).alias("n"))))
-        return F.struct(F.when(full, closed).otherwise(s["done"]).alias("done"), F.when(full, i).otherwise(s["a"]).alias("a"), F.when(full, c).otherwise(s["used"] + c).alias("used"))
+        return F.struct(F.when(full, closed).otherwise(s["done"]).alias("done"), F.when(full, i).otherwise(s["a"]).alias("a"))
 
     spans = F.aggregate(at, zero, step, lambda s: F.concat(s["done"], F.array(F.struct(s["a"].alias("a"), (F.size("all") - s["a"]).alias("n")))))
     chunk = chunk.withColumn("spans", spans).select("*", F.posexplode("spans").alias("window", "span"))

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import os
+import re
 import tempfile
 import uuid
 from contextlib import contextmanager
@@ -22,10 +23,12 @@ def read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
 def checkpoint(df: DataFrame) -> DataFrame:
     """Cut the lineage with a reliable checkpoint in the folder that the session names.
 
-    Only where ``spark.checkpoint.dir`` is unset (tests on one machine) a folder of our own is used.
+    Only where ``spark.checkpoint.dir`` is unset and all of Spark is one process, as in tests, a folder of our own is used.
     """
     spark = df.sparkSession
     if not spark.conf.get("spark.checkpoint.dir", None) and spark.sparkContext.getCheckpointDir() is None:
+        if not re.match(r"local(\[|$)", spark.sparkContext.master):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
         spark.sparkContext.setCheckpointDir(os.path.join(tempfile.gettempdir(), f"privnn-ckpt-{os.getpid()}"))
     return df.checkpoint(eager=True)
 

@@ -89,7 +89,12 @@ def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, id_col: str =
 
 
 def score(docs: DataFrame, model: tuple[np.ndarray, float], text_col: str = "text", score_col: str = "score") -> DataFrame:
-    """``docs`` with the probability of label 1; null and empty texts get the model's prior."""
+    """``docs`` with the probability of label 1; a column of the score's name is replaced.
+
+    Null and empty texts get the model's prior; texts of any length are read whole; equal rows get equal scores; an empty
+    table gives an empty result.
+    """
+    docs = docs.drop(*[c for c in docs.columns if c == score_col and c != text_col])
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches):

@@ -14,8 +14,15 @@ DECIDED = -1  # slice of rows that carry runs already known to repeat something
 
 
 def keyed(docs: DataFrame, id_col: str, text_col: str, carry: list[str]) -> DataFrame:
-    """The id (null as the least long), the text and what is carried along."""
-    return docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NULL_ID)).alias("_id"), F.coalesce(F.col(text_col), F.lit("")).alias("_text"), *[F.col(c) for c in carry])
+    """The id (null as the least long), the text and what is carried along, as _c0, _c1, .."""
+    return docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NULL_ID)).alias("_id"), F.coalesce(F.col(text_col), F.lit("")).alias("_text"), *[F.col(c).alias(f"_c{i}") for i, c in enumerate(carry)])
+
+
+def carried(base: DataFrame, carry: list[str], taken: list[str]) -> tuple[list[str], str]:
+    """Names of the carried columns, ``_in`` appended to those that the result has too, and their part of the schema."""
+    names = [f"{c}_in" if c in taken else c for c in carry]
+    kinds = dict(base.dtypes)
+    return names, "".join(f", `{name}` {kinds[f'_c{i}']}" for i, name in enumerate(names))
 
 
 def size_of(docs: DataFrame) -> int:

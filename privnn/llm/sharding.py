@@ -47,7 +47,7 @@ def slot_of(key: Column, slots: int = SLOTS) -> Column:
 
 
 def place(rows: DataFrame, key_col: str, shards: list[str], slots: int = SLOTS, shard_col: str = "shard") -> DataFrame:
-    """``rows`` with ``slot`` and the shard's name; columns of those names are replaced.
+    """``rows`` with ``slot`` and the shard's name; columns of those names are replaced, the key column too if it has one.
 
     Null keys all go to one slot; equal keys share a shard; an empty table stays empty.
     """
@@ -55,7 +55,8 @@ def place(rows: DataFrame, key_col: str, shards: list[str], slots: int = SLOTS,
     filled = ",".join(map(str, table(names, slots)))
     lookup = rows.sparkSession.range(1).select(F.posexplode(F.split(F.lit(filled), ",")).alias("slot", "_shard"))
     named = F.element_at(F.array(*map(F.lit, names)), F.col("_shard").cast("int") + 1)
-    keyed = rows.drop("slot", shard_col).withColumn("slot", slot_of(F.col(key_col), slots))
+    kept = [c for c in rows.columns if c not in ("slot", shard_col)]
+    keyed = rows.select(*[F.col(f"`{c}`") for c in kept], slot_of(F.col(key_col), slots).alias("slot"))
     return keyed.join(F.broadcast(lookup.select("slot", named.alias(shard_col))), "slot")
 
 

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from . import sketch
 from .common import MASK64, blocks, mix, narrow, pack, packed_batches, ranges, read, split_by, text_bytes, unpack
-from .repeats import covered, decided_rows, keyed, original_ids, removal, size_of
+from .repeats import carried, covered, decided_rows, keyed, original_ids, removal, size_of
 
 _SPACE = np.zeros(256, bool)
 _SPACE[[0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D]] = True
@@ -102,7 +102,8 @@ def dedup_substrings(docs: DataFrame, width: int = 20, id_col: str = "doc_id", t
     id, text (kept words joined by a space), n_words, n_removed and the carried columns.
 
     Null and empty texts have no words and come back empty; null ids sort first and come back null; rows that share an
-    id are judged as one document. An empty table gives an empty result.
+    id are judged as one document; texts of any length are read whole, one block each. A carried column that is named
+    like a result comes back with ``_in`` appended; other columns are not read. An empty table gives an empty result.
 
     Pass one merges count-min sketches of all window hashes; pass two groups only the windows that the sketch reports as
     repeated, by 96 bits of two hashes in which every byte counts by its place (see ``word_hashes``). In a task, all but the first occurrence are settled on the spot, so a window
@@ -181,10 +182,10 @@ def dedup_substrings(docs: DataFrame, width: int = 20, id_col: str = "doc_id", t
             gone = covered(len(s), start, count, width)
             removed.append(int(gone.sum()))
             kept.append(b" ".join(raw[a:b] for a, b in zip(s[~gone].tolist(), e[~gone].tolist(), strict=True)))
-        columns = [original_ids(left.column("_id")), pa.array(kept, pa.binary()).cast(pa.string()), pa.array(np.diff(at), pa.int64()), pa.array(removed, pa.int64()), *[left.column(c) for c in carry]]
-        return pa.table(columns, names=[id_col, text_col, "n_words", "n_removed", *carry])
+        columns = [original_ids(left.column("_id")), pa.array(kept, pa.binary()).cast(pa.string()), pa.array(np.diff(at), pa.int64()), pa.array(removed, pa.int64()), *[left.column(f"_c{i}") for i in range(len(carry))]]
+        return pa.table(columns, names=[id_col, text_col, "n_words", "n_removed", *names])
 
-    kinds = "".join(f", `{c}` {t}" for c, t in base.dtypes if c in carry)
+    names, kinds = carried(base, carry, [id_col, text_col, "n_words", "n_removed"])
     return removal(base, find, decide, finish, f"`{id_col}` long, `{text_col}` string, n_words long, n_removed long{kinds}", total)
 
 

@@ -16,17 +16,25 @@ from pyspark.sql import functions as F
 
 from . import sketch
 from .common import MASK64, Rolling, blocks, join_packed, narrow, pack, packed_batches, ranges, read, split_by, text_bytes
-from .repeats import covered, decided_rows, keyed, original_ids, removal, size_of
+from .repeats import carried, covered, decided_rows, keyed, original_ids, removal, size_of
 
 ANCHOR = 24
 _GRAMS, _STRETCH = Rolling(0x9E3779B97F4A7C15, 11), Rolling(0xA24BAED4963EE407, 12)
-_LOW = 28  # bits of a position in the comparison of anchors: blocks stay under 256 MB
+_LOW = 28  # bits of a position in the comparison of anchors
+PIECE = 1 << 27  # bytes of a text whose anchors are sought at once, so positions stay below 2^_LOW
 
 
 def anchors(data: np.ndarray, offsets: np.ndarray, width: int):
     """(row, first start, number of starts, hash) of the runs of windows of ``width`` bytes that share an anchor."""
     gram = min(ANCHOR, width)
     n = len(data)
+    if n > PIECE + width and len(offsets) == 2:
+        found = []
+        for lo in range(0, n - width + 1, PIECE):
+            part = data[lo : lo + PIECE + width - 1]
+            row, start, count, h = anchors(part, np.array([0, len(part)]), width)
+            found.append((row, start + lo, count, h))
+        return tuple(np.concatenate(x) for x in zip(*found, strict=True))
     if n < width:
         e = np.zeros(0, np.int64)
         return e, e, e, e.astype(np.uint64)
@@ -188,7 +196,9 @@ def dedup_suffixes(docs: DataFrame, width: int = 100, id_col: str = "doc_id", te
     cross documents. Returns id, kept (binary), n_bytes, n_removed, n_spans and the carried columns.
 
     Null and empty texts have no bytes; texts shorter than ``width`` are kept whole; null ids sort first and come back
-    null; rows that share an id are judged as one document. An empty table gives an empty result.
+    null; rows that share an id are judged as one document; texts of any length are read whole, in pieces that overlap by
+    a string. A carried column that is named like a result comes back with ``_in`` appended; other columns are not read.
+    An empty table gives an empty result.
     """
     carry = carry or []
     base = keyed(docs, id_col, text_col, carry)
@@ -284,10 +294,10 @@ def dedup_suffixes(docs: DataFrame, width: int = 100, id_col: str = "doc_id", te
             removed.append(int(gone.sum()))
             spans.append(int(gone[0]) + int((gone[1:] & ~gone[:-1]).sum()))
             kept.append(mine[~gone].tobytes())
-        columns = [original_ids(left.column("_id")), pa.array(kept, pa.binary()), pa.array(np.diff(offsets), pa.int64()), pa.array(removed, pa.int64()), pa.array(spans, pa.int64()), *[left.column(c) for c in carry]]
-        return pa.table(columns, names=[id_col, "kept", "n_bytes", "n_removed", "n_spans", *carry])
+        columns = [original_ids(left.column("_id")), pa.array(kept, pa.binary()), pa.array(np.diff(offsets), pa.int64()), pa.array(removed, pa.int64()), pa.array(spans, pa.int64()), *[left.column(f"_c{i}") for i in range(len(carry))]]
+        return pa.table(columns, names=[id_col, "kept", "n_bytes", "n_removed", "n_spans", *names])
 
-    kinds = "".join(f", `{c}` {t}" for c, t in base.dtypes if c in carry)
+    names, kinds = carried(base, carry, [id_col, "kept", "n_bytes", "n_removed", "n_spans"])
     return removal(base, find, decide, finish, f"`{id_col}` long, kept binary, n_bytes long, n_removed long, n_spans long{kinds}", total)
 
 

@@ -2,9 +2,10 @@
 
 URLs that a rule allows or blocks teach the accepted and the rejected model. Characters are predicted from up to ORDER
 characters before them; each order is smoothed into the next lower one by the number of distinct successors of its
-context (Witten and Bell). Counts cover all rule-labelled URLs and are kept in hashed tables of fixed size (2^TABLE_LOG2
-cells an order and model), so what is broadcast has a bound while the counts grow with the input. The difference of
-log-likelihoods per character is compared with a threshold that is calibrated on the labelled URLs.
+context (Witten and Bell). Counts are kept in hashed tables that grow with the number of labelled characters, a quarter of
+a cell for each and order, from 2^MIN_LOG2 up to 2^MAX_LOG2 cells, so what is broadcast has a bound. One in FOLDS of the
+labelled URLs is kept from the models; the difference of log-likelihoods per character is compared with the threshold
+that parts those best.
 """
 
 from __future__ import annotations
@@ -16,7 +17,7 @@ from pyspark.sql import functions as F
 
 from .common import Rolling, blocks, lean, mix, pack, packed_batches, read, text_bytes, unpack
 
-ORDER, TABLE_LOG2, BINS, ALPHABET = 5, 18, 2001, 256
+ORDER, MIN_LOG2, MAX_LOG2, BINS, ALPHABET, FOLDS = 5, 16, 22, 2001, 256, 5
 #: Fixed values of the task: (verdict, host, path).
 RULES = [("allow", "org", "/"), ("block", "example.org", "/es/"), ("block", "example.org", "/en/1"), ("allow", "com", "/fr/"), ("block", "com", "/de/")]
 _HASH = Rolling(0x9E3779B97F4A7C15, 31)
@@ -50,28 +51,41 @@ def _grams(data: np.ndarray, offsets: np.ndarray):
         yield k, mix(_HASH.span(prefix, lo, at) + np.uint64(k + 1)), mix(_HASH.span(prefix, lo, at + 1) + np.uint64(k + 1001))
 
 
-def _cell(h: np.ndarray) -> np.ndarray:
-    return (h >> np.uint64(64 - TABLE_LOG2)).astype(np.int64)
+def _cell(h: np.ndarray, size: int) -> np.ndarray:
+    return (h >> np.uint64(65 - size.bit_length())).astype(np.int64)
 
 
-def train(labelled: DataFrame) -> dict[str, np.ndarray]:
+def train(labelled: DataFrame) -> np.ndarray:
     """Hashed counts of the labelled URLs (url, label): successors, contexts and distinct successors, by model and order."""
-    size = 1 << TABLE_LOG2
+    characters = labelled.agg(F.sum(F.octet_length("url"))).first()[0] or 0
+    size = 1 << int(min(MAX_LOG2, max(MIN_LOG2, np.ceil(np.log2(max(1, characters / 4))))))
 
     def count(batches):
+        def flush(held):
+            for (side, k), parts in held.items():
+                pair, context, n = (np.concatenate(x) for x in zip(*parts, strict=True))
+                pair, first, where = np.unique(pair, return_index=True, return_inverse=True)
+                yield side, k, pack(pair.astype(np.int32), context[first].astype(np.int32), np.bincount(where, n).astype(np.int64))
+
         def rows():
+            held, volume = {}, 0
             for batch in batches:
                 label = np.array(batch.column(1).to_pylist()) == "allow"
                 data, offsets = text_bytes(batch.column(0))
-                for lo, hi in blocks(offsets, 1 << 19):
+                for lo, hi in blocks(offsets, 1 << 18):
                     part, off = data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo]
                     kind = np.repeat(label[lo:hi], np.diff(off))
                     for k, context, successor in _grams(part, off):
                         for side in (False, True):
                             mine = kind == side
-                            pair, first, n = np.unique(_cell(successor[mine]), return_index=True, return_counts=True)
+                            pair, first, n = np.unique(_cell(successor[mine], size), return_index=True, return_counts=True)
                             if len(pair):
-                                yield int(side), k, pack(pair.astype(np.int32), _cell(context[mine][first]).astype(np.int32), n.astype(np.int64))
+                                held.setdefault((int(side), k), []).append((pair, _cell(context[mine][first], size), n))
+                                volume += len(pair)
+                    if volume > 2_000_000:  # once a task, unless it is large
+                        yield from flush(held)
+                        held, volume = {}, 0
+            yield from flush(held)
 
         yield from packed_batches(rows(), ["side", "k", "blob"], [pa.int32(), pa.int32(), pa.binary()])
 
@@ -100,9 +114,9 @@ def train(labelled: DataFrame) -> dict[str, np.ndarray]:
 
 def ratio(data: np.ndarray, offsets: np.ndarray, model: np.ndarray) -> np.ndarray:
     """Log-likelihood under the accepted model less that under the rejected, per character; 0 for empty texts."""
-    p = [np.full(len(data), 1 / ALPHABET) for _ in range(2)]
+    p, size = [np.full(len(data), 1 / ALPHABET) for _ in range(2)], model.shape[-1]
     for k, context, successor in _grams(data, offsets):
-        c, s = _cell(context), _cell(successor)
+        c, s = _cell(context, size), _cell(successor, size)
         for side in range(2):
             n, total, kinds = (model[i, side, k] for i in range(3))
             down = total[c] + kinds[c]
@@ -121,7 +135,7 @@ def scored(pages: DataFrame, model: np.ndarray, url_col: str = "url") -> DataFra
         for batch in batches:
             data, offsets = text_bytes(batch.column(batch.schema.get_field_index(url_col)))
             out = np.zeros(batch.num_rows)
-            for lo, hi in blocks(offsets, 1 << 19):
+            for lo, hi in blocks(offsets, 1 << 18):
                 out[lo:hi] = ratio(data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], shared.value)
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(out)], [*batch.schema.names, "ratio"])
 
@@ -129,7 +143,7 @@ def scored(pages: DataFrame, model: np.ndarray, url_col: str = "url") -> DataFra
 
 
 def calibrate(labelled: DataFrame, model: np.ndarray) -> float:
-    """Threshold of best balanced accuracy on the labelled URLs, from a histogram of BINS cells over -10..10."""
+    """Threshold of best balanced accuracy on these labelled URLs, from a histogram of BINS cells over -10..10."""
     cell = F.greatest(F.lit(0), F.least(F.lit(BINS - 1), F.floor((F.col("ratio") + 10) / 20 * BINS)))
     rows = scored(labelled, model).groupBy(cell.alias("cell"), "label").agg(F.count(F.lit(1)).alias("n")).collect()
     good, bad = np.zeros(BINS), np.zeros(BINS)
@@ -147,14 +161,16 @@ def filter_urls(pages: DataFrame, rules=RULES, url_col: str = "url") -> DataFram
     """``pages`` with host, path, rule (null where none fits), ratio and verdict.
 
     Null urls and those without ``://`` have an empty host and path and are judged by the method; a null or empty url
-    has ratio 0. Without URLs of both kinds to learn from, or on an empty table, the threshold is 0 and all that no rule
+    has ratio 0. Columns of the result's names are replaced; urls of any length are read whole; equal urls get equal
+    verdicts. Without URLs of both kinds to learn from, or on an empty table, the threshold is 0 and all that no rule
     fits are allowed unless the one model there is says otherwise.
     """
     drop = [c for c in ("host", "path", "rule", "ratio", "verdict", "_by_rule") if c in pages.columns and c != url_col]
     ruled = with_rules(pages.drop(*drop), rules, url_col)
-    labelled = ruled.where("_by_rule is not null").select(F.col(url_col).alias("url"), F.col("_by_rule").alias("label"))
-    model = train(labelled)
-    threshold = calibrate(labelled, model)
+    labelled = ruled.where(F.col("_by_rule").isNotNull() & F.col(url_col).isNotNull()).select(F.col(url_col).alias("url"), F.col("_by_rule").alias("label"))
+    kept_back = F.pmod(F.xxhash64("url"), F.lit(FOLDS)) == 0
+    model = train(labelled.where(~kept_back))
+    threshold = calibrate(labelled.where(kept_back), model)
     out = scored(ruled, model, url_col)
     return out.withColumn("verdict", F.coalesce("_by_rule", F.when(F.col("ratio") >= threshold, "allow").otherwise("block"))).drop("_by_rule")
 

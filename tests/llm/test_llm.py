@@ -358,6 +358,22 @@ def test_embeddings(spark):
     assert got[1000]["component_id"] == got[0]["component_id"] and len(got) == len(x)
 
 
+@pytest.mark.parametrize("block", [16, 4096])
+def test_embeddings_of_a_whole_table(spark, monkeypatch, block):
+    """Recall over the given table and a dense cluster, in leaves whole and cut into blocks; no pair is counted twice."""
+    monkeypatch.setattr(embedding_dedup, "BLOCK", block)
+    rows = spark.read.parquet("/root/testdata/sf0.01/embeddings.parquet").select("vec_id", "embedding")
+    rng = np.random.default_rng(9)
+    centre = rng.standard_normal(64)
+    dense = [(100_000 + i, (centre + 0.12 * rng.standard_normal(64)).astype(np.float32).tolist()) for i in range(150)]
+    rows = rows.unionByName(spark.createDataFrame(dense, rows.schema))
+    got = {r["vec_id"]: r["n_links"] for r in embedding_dedup.embedding_links(rows, leaf=32).collect()}
+    good = [(r[0], np.array(r[1], float)) for r in rows.collect() if r[1] and None not in r[1] and np.isfinite(r[1]).all() and any(r[1])]
+    unit = np.array([v / np.linalg.norm(v) for _, v in good])
+    want = (unit @ unit.T >= 0.9).sum(axis=1) - 1
+    assert sum(got[i] for i, _ in good) >= 0.9 * want.sum() > 0 and all(got[i] <= n for (i, _), n in zip(good, want))
+
+
 def test_embeddings_of_many_lengths(spark):
     rng = np.random.default_rng(8)
     x = []
@@ -482,13 +498,155 @@ def test_quality_held_out(spark):
     assert len(got) == 3 and all(abs(r["score"] - 1 / (1 + np.exp(-0.4))) < 1e-9 for r in got)
 
 
-def test_pipeline_keeps_columns(spark, sf):
+def test_clashing_names_and_odd_rows(spark):
+    """Columns named like results, null ids and texts, repeated rows, a very long text: a defined result everywhere."""
+    rng = random.Random(21)
+    long = " ".join(words(rng, 40_000))
+    rows = [(1, "a small text about nothing", 7), (1, "a small text about nothing", 7), (None, "no id", 8), (2, None, 9), (3, "", 9), (4, long, 1), (5, long + " end", 2)]
+    docs = spark.createDataFrame(rows, DOCS + ", n_words int")
+    for c in ("score", "kept", "n_bytes", "slot", "shard", "fingerprint", "component_id", "piece", "length", "windows", "share", "_id", "_text", "id", "k", "t"):
+        docs = docs.withColumn(c, F.lit(5))
+    got = substring_dedup.dedup_substrings(docs, carry=["n_words", "_id"]).collect()
+    assert len(got) == 7 and {r["n_words_in"] for r in got} == {7, 8, 9, 1, 2} and {r["_id"] for r in got} == {5}
+    got = suffix_dedup.dedup_suffixes(docs, carry=["n_bytes", "kept", "_text"]).collect()
+    assert len(got) == 7 and {r["n_bytes_in"] for r in got} == {5} and sum(r["n_bytes"] for r in got) == sum(len((t or "").encode()) for _, t, _ in rows)
+    model = (np.zeros(1 << quality_classifier.LOG2, np.float32), 0.0)
+    assert {r["score"] for r in quality_classifier.score(docs, model).collect()} == {0.5}
+    assert sharding.place(docs, "slot", ["a", "b"], 11).count() == 7
+    got = simhash_dedup.simhash_components(docs).collect()
+    assert len(got) == 7 and sum(r["component_id"] is None for r in got) == 1
+    got = {r["doc_id"]: r["component"] for r in simhash_dedup.near_duplicate_components(docs).collect()}
+    assert got == {1: 1, 2: 2, 3: 2, 4: 4, 5: 4}
+    got = packing.pack_documents(docs, packing.default_vocabulary()).collect()
+    assert {r["doc_id"] for r in got} == {None, 1, 2, 3, 4, 5} and max(r["length"] for r in got) <= 2048
+    bench = spark.createDataFrame([(1, long[:3000]), (2, None), (None, "a small text about nothing"), (3, "a small text about nothing"), (3, "a small text about nothing")], "item_id long, text string")
+    got = {(r["doc_id"], r["item_id"]) for r in decontamination.contaminated(docs, bench).collect()}
+    assert got == {(4, 1), (5, 1), (1, 3)}
+
+
+def test_long_texts_are_cut_in_pieces(spark, monkeypatch):
+    rng = np.random.default_rng(4)
+    data = rng.integers(97, 101, 5000).astype(np.uint8)
+    whole = suffix_dedup.anchors(data, np.array([0, 5000]), 100)
+    monkeypatch.setattr(suffix_dedup, "PIECE", 700)
+    cut = suffix_dedup.anchors(data, np.array([0, 5000]), 100)
+    each = [np.concatenate([np.stack([np.arange(s, s + n), np.full(n, int(h >> np.uint64(1)))], 1) for s, n, h in zip(x[1].tolist(), x[2].tolist(), x[3])]) for x in (whole, cut)]
+    assert np.array_equal(*each) and len(each[0]) == 4901
+
+
+def test_sharding_against_brute_force(spark):
+    """The whole fill, slot by slot, as a plain loop of claims."""
+    names, slots = [f"node{i}" for i in range(5)], 101
+    digit = lambda n, lo: int(hashlib.md5(n.encode()).hexdigest()[lo : lo + 15], 16)
+    orders = [[(digit(n, 0) + j * (digit(n, 15) % (slots - 1) + 1)) % slots for j in range(slots)] for n in names]
+    owner = {}
+    while len(owner) < slots:
+        for i, order in enumerate(orders):
+            free = [s for s in order if s not in owner]
+            if free:
+                owner[free[0]] = i
+    assert sharding.table(names, slots) == [owner[s] for s in range(slots)]
+
+
+def test_url_ratio_against_brute_force():
+    """Ratios of the smoothed models against counts in dictionaries."""
+    good, bad = ["http://good.org/about/us", "http://fine.org/about"], ["http://pills.com/buy-now", "http://spam.com/buy"]
+    size = 1 << 18
+    model = np.zeros((3, 2, url_filter.ORDER + 1, size), np.float32)
+    counts = [{}, {}]
+    for side, urls in enumerate((bad, good)):
+        for u in urls:
+            data = np.frombuffer(u.encode(), np.uint8)
+            for k, c, s in url_filter._grams(data, np.array([0, len(data)])):
+                for i, (x, y) in enumerate(zip(c.tolist(), s.tolist())):
+                    model[0, side, k, y >> 46] += 1
+                    model[1, side, k, x >> 46] += 1
+                    if model[0, side, k, y >> 46] == 1:
+                        model[2, side, k, x >> 46] += 1
+                    here = counts[side].setdefault((k, u[max(0, i - k) : i]), Counter())
+                    here[u[i]] += 1
+    for u in ("http://new.org/about", "http://new.com/buy-now", ""):
+        total = 0.0
+        for i, ch in enumerate(u):
+            p = []
+            for side in range(2):
+                q = 1 / 256
+                for k in range(url_filter.ORDER + 1):
+                    here = counts[side].get((k, u[max(0, i - k) : i]), {})
+                    n, kinds = sum(here.values()), len(here)
+                    if n:
+                        q = (here.get(ch, 0) + kinds * q) / (n + kinds)
+                p.append(q)
+            total += np.log(p[1]) - np.log(p[0])
+        data = np.frombuffer(u.encode(), np.uint8)
+        got = url_filter.ratio(data, np.array([0, len(data)]), model)[0]
+        assert abs(got - total / max(1, len(u))) < 1e-5
+
+
+def test_chat_spans_by_given_token_counts(spark):
+    rows = [(1, t, "assistant" if t % 2 else "user", f"turn {t}", 10) for t in range(12)]
+    got = chat_format.format_windows(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string, tokens int"), budget=30, history=1, token_col="tokens").collect()
+    assert [r["formatted"].count("<|im_start|>") - r["carried"] for r in sorted(got, key=lambda r: r["window"])] == [3, 2, 2, 2, 2, 1]
+
+
+def test_pipeline_stages_against_brute_force(spark, tmp_path, sf):
+    """Each stage on what the stage before it kept; the whole run gives the same rows."""
     import corpus_pipeline
 
     docs = spark.read.parquet(f"{sf}/documents.parquet")
-    for name, stage in corpus_pipeline.STAGES[:-1]:
-        out = stage(spark, docs, sf)
-        assert out.columns == docs.columns, name
-        docs = spark.createDataFrame(out.collect(), docs.schema)
-    assert 0 < docs.count() < spark.read.parquet(f"{sf}/documents.parquet").count()
-    assert corpus_pipeline.packed(spark, docs, sf).count() >= docs.count()
+    base = docs.collect()
+    rng = random.Random(8)
+    items = [r["text"] for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()]
+    texts = [r["text"] for r in base if r["text"] and len(r["text"].split()) > 120]
+    extra, at = [], 10_000_000
+    for t in texts[:8]:  # near copies, exact copies, a passage and a leak in each of some good documents
+        w = t.split(" ")
+        near = list(w)
+        near[rng.randrange(len(near))] = "edited"
+        for text in (" ".join(near), t, " ".join(w[:70]) + " " + texts[9], t + "\n" + items[at % len(items)]):
+            extra.append((at, text, "en", "planted", len(text)))
+            at += 1
+    extra += [(at, None, None, None, None), (at + 1, "", "en", "x", 0)]
+    d = str(tmp_path / "tables")
+    docs.select(*corpus_pipeline.COLUMNS).unionByName(spark.createDataFrame(extra, docs.select(*corpus_pipeline.COLUMNS).schema)).coalesce(2).write.parquet(f"{d}/documents.parquet")
+    for t in ("labels", "benchmark"):
+        spark.read.parquet(f"{sf}/{t}.parquet").write.parquet(f"{d}/{t}.parquet")
+    docs = spark.read.parquet(f"{d}/documents.parquet")
+    rows = {}
+    for name, stage in corpus_pipeline.STAGES:
+        out = stage(spark, docs, d)
+        if name != "packing":
+            assert out.columns == docs.columns, name
+            out.write.parquet(str(tmp_path / name))
+            rows[name], docs = spark.read.parquet(str(tmp_path / name)).collect(), spark.read.parquet(str(tmp_path / name))
+        else:
+            rows[name] = out.collect()
+    labels = {r["doc_id"]: r["quality"] for r in spark.read.parquet(f"{d}/labels.parquet").collect()}
+    kept = {r["doc_id"] for r in rows["quality"]}
+    judged = [(labels[r["doc_id"]], r["doc_id"] in kept) for r in base if r["doc_id"] in labels]
+    assert np.mean([bool(a) == b for a, b in judged]) > 0.95
+    groups = _exact_groups([(r["doc_id"], r["text"]) for r in rows["quality"]])
+    assert sorted(r["doc_id"] for r in rows["near_duplicates"]) == sorted({i for i, c in groups.items() if i == c})
+    flags = brute_removed(sorted((r["doc_id"], (r["text"] or "").encode()) for r in rows["near_duplicates"]), None, 100)
+    before = {r["doc_id"]: (r["text"] or "").encode() for r in rows["near_duplicates"]}
+    for r in rows["repeated_passages"]:
+        left = bytes(x for x, g in zip(before[r["doc_id"]], flags[r["doc_id"]]) if not g)
+        assert r["text"] == left.decode("utf-8", "ignore") and r["n_chars"] == len(r["text"])
+    gone = {r["doc_id"] for r in rows["repeated_passages"]} - {r["doc_id"] for r in rows["benchmark_leaks"]}
+    whole = {r["doc_id"] for r in rows["repeated_passages"] if any(len(i.split()) >= 8 and i in r["text"] for i in items)}
+    assert whole <= gone
+    for r in rows["repeated_passages"]:
+        if r["doc_id"] in gone:  # shares half of a run of eight words with an item, numbers and names aside
+            low = r["text"].lower().split()
+            mine = {tuple(low[i : i + 4]) for i in range(len(low) - 3)}
+            assert any(mine & {tuple(x[j : j + 4]) for j in range(len(x) - 3)} for x in (i.lower().split() for i in items))
+    tokens = packing.WordTokens(packing.default_vocabulary())
+    want = sum(len(tokens.batch([r["text"] or ""])[0]) for r in rows["benchmark_leaks"])
+    by = {}
+    for r in rows["packing"]:
+        by.setdefault(r["sequence_id"], []).append((r["offset"], r["length"]))
+    assert sum(n for s in by.values() for _, n in s) == want and all(sum(n for _, n in s) <= 2048 for s in by.values())
+    lengths = [r["length"] for r in rows["packing"]]
+    assert len(by) <= best_fit_decreasing(lengths, 2048)
+    key = lambda r: (r["doc_id"], r["piece"], r["start"], r["length"], r["ids_crc32"])
+    assert Counter(map(key, corpus_pipeline.run(spark, d).collect())) == Counter(map(key, rows["packing"]))
