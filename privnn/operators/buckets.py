@@ -7,13 +7,14 @@ from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import codec, hilbert
 from .ranking import dense_rank_global, reliable
 
-LOCAL_ROWS = 1_000_000
+LOCAL_ROWS = 1_000_000  # rows of a node from which its cut is found by distributed ranks and extents
+BLOCK_ROWS = 65_536
 
 
 @dataclass
@@ -138,13 +139,13 @@ def _split_rtree(points: np.ndarray, cap: int, g: int, quality: str, balance: fl
         todo += [(order[cut:], b - need), (order[:cut], need)]
 
 
-def _build(pois: DataFrame, kind: str, split) -> BucketIndex:
-    """Cut by ranks level by level while nodes exceed LOCAL_ROWS; then each node finishes in one task."""
+def _build(pois: DataFrame, kind: str, split, advance) -> BucketIndex:
+    """Cut level by level with ``advance`` while nodes exceed LOCAL_ROWS; then each node finishes in one task."""
     n = pois.count()
     t = max(1, side_of(n))
     nodes, level = pois.withColumn("_node", F.lit(1).cast("long")), {1: (n, t, -1, -1, 1 << 31, 1 << 31)}
     while any(v[0] > LOCAL_ROWS for v in level.values()):
-        nodes, level = _level(nodes, level, t)
+        nodes, level = advance(nodes, level, t)
     sizes = {k: (v[1], *v[2:]) for k, v in level.items()}
 
     def finish(part: pd.DataFrame) -> pd.DataFrame:
@@ -195,16 +196,77 @@ def _level(nodes: DataFrame, level: dict, cap: int):
     return reliable(out.select("poi_id", "qx", "qy", "_node")), new
 
 
+def _extents(ranked: DataFrame) -> DataFrame:
+    """Rows (_node, _pos, qx, qy, ..) with the extents of all rows up to each of its node, and of all after it.
+
+    Blocks of rows meet in one window each; what lies in the blocks before and after comes from one row a block.
+    """
+    ends = [(f, c, f"{c}{k}") for c in ("qx", "qy") for f, k in ((F.min, "0"), (F.max, "1"))]
+    blocked = ranked.withColumn("_block", F.expr(f"_pos div {BLOCK_ROWS}"))
+    per = blocked.groupBy("_node", "_block").agg(*[f(c).alias(name) for f, c, name in ends])
+    along = Window.partitionBy("_node").orderBy("_block")
+    before, after = along.rowsBetween(Window.unboundedPreceding, -1), along.rowsBetween(1, Window.unboundedFollowing)
+    per = per.select("_node", "_block", *[f(name).over(w).alias(f"{side}_{name}") for w, side in ((before, "b"), (after, "a")) for f, _, name in ends])
+    inside = Window.partitionBy("_node", "_block").orderBy("_pos")
+    upto, beyond = inside.rowsBetween(Window.unboundedPreceding, 0), inside.rowsBetween(1, Window.unboundedFollowing)
+    rows = blocked.join(per, ["_node", "_block"])
+    both = lambda f, x, y: (F.least if f is F.min else F.greatest)(x, y)
+    return rows.select(*blocked.columns, *[both(f, f(c).over(w), F.col(f"{side}_{name}")).alias(f"{out}_{name}") for w, side, out in ((upto, "b", "l"), (beyond, "a", "r")) for f, c, name in ends])
+
+
+def _level_rtree(nodes: DataFrame, level: dict, cap: int, quality: str, balance: float):
+    """One level of the R-tree for nodes too large for a task: every cut along both axes is scored by running extents.
+
+    Nodes are numbered anew in their order from left to right, so numbers stay small however deep the tree is.
+    """
+    spark = nodes.sparkSession
+    large = [k for k, v in level.items() if v[0] > LOCAL_ROWS]
+    sizes = spark.createDataFrame([(k, level[k][0], level[k][1]) for k in large], "_node long, _n long, _g long")
+    big, dealt = nodes.join(F.broadcast(sizes), "_node"), None
+    for axis in ("qx", "qy"):
+        ranked = dense_rank_global(big, ["_node", axis, "poi_id"], "_rank")
+        start = ranked.groupBy("_node").agg(F.min("_rank").alias("_start"))
+        part = ranked.join(F.broadcast(start), "_node").withColumn("_pos", F.col("_rank") - F.col("_start")).drop("_rank", "_start").withColumn("_axis", F.lit(1 if axis == "qx" else 2))
+        dealt = part if dealt is None else dealt.unionByName(part)
+    dealt = reliable(dealt)
+    score = []
+    for axis in (1, 2):
+        e = _extents(dealt.where(F.col("_axis") == axis))
+        w, h = ([F.col(f"{side}_{c}1") - F.col(f"{side}_{c}0") for side in "lr"] for c in ("qx", "qy"))
+        cost = sum((w[i].cast("double") * h[i] if quality == "area" else (w[i] + h[i]).cast("double")) for i in (0, 1))
+        left = F.col("_pos") + 1
+        fits = F.expr(f"(_pos + {cap}) div {cap} + (_n - _pos - 1 + {cap - 1}) div {cap} <= _g")
+        bad = F.when(~fits, 2).when(F.least(left, F.col("_n") - left) < balance * F.col("_n"), 1).otherwise(0)
+        score.append(e.where("_pos < _n - 1").select("_node", F.struct(bad.alias("bad"), cost.alias("s"), F.lit(axis).alias("axis"), left.alias("left")).alias("o")))
+    best = {r["_node"]: r["o"] for r in score[0].unionByName(score[1]).groupBy("_node").agg(F.min("o").alias("o")).collect()}
+    names, new = [], {}
+    for k in sorted(level):
+        n, g, *box = level[k]
+        if k not in best:
+            names.append((k, 0, 0, len(new) + 1, 0))
+            new[len(new) + 1] = (n, g, *box)
+            continue
+        left = best[k]["left"]
+        need = -(-left // cap)
+        a = len(new) + 1
+        names.append((k, best[k]["axis"], left, a, a + 1))
+        new |= {a: (left, need, *box), a + 1: (n - left, g - need, *box)}
+    plan = F.broadcast(spark.createDataFrame(names, "_node long, _axis int, _left long, _a long, _b long"))
+    split = dealt.join(plan, ["_node", "_axis"]).select("poi_id", "qx", "qy", F.when(F.col("_pos") < F.col("_left"), F.col("_a")).otherwise(F.col("_b")).alias("_node"))
+    rest = nodes.join(plan.where("_axis = 0"), "_node").select("poi_id", "qx", "qy", F.col("_a").alias("_node"))
+    return reliable(split.unionByName(rest)), new
+
+
 def build_kd(pois: DataFrame) -> BucketIndex:
     """Leaves of a kd-tree whose cuts keep the bucket bounds; the root holds rectangles that tile the plane."""
-    return _build(pois, "kd", lambda p, cap, g: _split_kd(p, cap, g))
+    return _build(pois, "kd", lambda p, cap, g: _split_kd(p, cap, g), _level)
 
 
 def build_rtree(pois: DataFrame, quality: str = "perimeter", balance: float = 0.0) -> BucketIndex:
     """Leaves by trying every cut on both axes and taking the feasible one of least total perimeter or area."""
     if quality not in ("perimeter", "area"):
         raise ValueError(quality)
-    return _build(pois, "rtree", lambda p, cap, g: _split_rtree(p, cap, g, quality, balance))
+    return _build(pois, "rtree", lambda p, cap, g: _split_rtree(p, cap, g, quality, balance), lambda nodes, level, cap: _level_rtree(nodes, level, cap, quality, balance))
 
 
 def from_partition(pois: DataFrame, bucket_col: str) -> BucketIndex:
@@ -214,8 +276,6 @@ def from_partition(pois: DataFrame, bucket_col: str) -> BucketIndex:
     t = side_of(n)
     if most > t or buckets > t:
         raise ValueError(f"{buckets} buckets of up to {most} POIs; at most {t} of {t} are allowed")
-    from pyspark.sql import Window
-
     names = dense_rank_global(pois.select(bucket_col).distinct(), [bucket_col], "col").withColumn("col", F.col("col").cast("int"))
     placed = pois.join(F.broadcast(names), bucket_col)
     matrix = placed.withColumn("row", (F.row_number().over(Window.partitionBy("col").orderBy("poi_id")) - 1).cast("int")).select("row", "col", "poi_id", "qx", "qy")

@@ -10,15 +10,27 @@ from pyspark.sql import functions as F
 
 
 def deflate(replies: DataFrame, level: int = 6, chunk: int = 4 << 20) -> DataFrame:
-    """(query_id, raw_bytes, sent_bytes): replies of a query and row block deflated as streams of about ``chunk`` bytes."""
+    """(query_id, raw_bytes, sent_bytes): replies of a query in a task deflated as one stream after every ``chunk`` bytes."""
 
     def run(batches):
-        for batch in batches:
-            by: dict[int, list[bytes]] = {}
-            for q, z in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                by.setdefault(q, []).append(z)
-            out = [(q, sum(map(len, zs)), len(zlib.compress(b"".join(zs), level))) for q, zs in by.items()]
-            yield pa.RecordBatch.from_pylist([{"query_id": q, "raw": r, "sent": s} for q, r, s in out], pa.schema([("query_id", pa.int64()), ("raw", pa.int64()), ("sent", pa.int64())]))
+        held: dict[int, list] = {}  # query: deflater, raw bytes, sent bytes of the open stream
+
+        def closed(q):
+            z, raw, sent = held.pop(q)
+            return q, raw, sent + len(z.flush())
+
+        def rows():
+            for batch in batches:
+                for q, z in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                    s = held.setdefault(q, [zlib.compressobj(level), 0, 0])
+                    s[1], s[2] = s[1] + len(z), s[2] + len(s[0].compress(z))
+                    if s[1] >= chunk:
+                        yield closed(q)
+            for q in list(held):
+                yield closed(q)
+
+        out = list(rows())  # one row a stream
+        yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in out], pa.int64()) for i in range(3)], ["query_id", "raw", "sent"])
 
     parts = replies.select("query_id", "z").mapInArrow(run, "query_id long, raw long, sent long")
     return parts.groupBy("query_id").agg(F.sum("raw").alias("raw_bytes"), F.sum("sent").alias("sent_bytes"))

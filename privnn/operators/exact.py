@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import codec
@@ -38,6 +38,16 @@ class GridIndex:
         text = F.rpad(F.array_join(F.transform("o", lambda x: F.hex(x["o"])), ""), self.m // 4, "0")
         return self.place(packed.withColumn("obj", F.unhex(text))).select("row", "col", "obj")
 
+    def slots(self) -> DataFrame:
+        """row, col, obj: the same objects cut into records, record k of row r in row r * pmax + k; dummies are left out.
+
+        Bits are multiplied apart, so the server may take them in any rows: these are many even where the shape has one
+        or two, and can be dealt to many tasks.
+        """
+        order = Window.partitionBy("cell_row", "cell_col").orderBy("poi_id")
+        numbered = self.place(self.contents.withColumn("_k", F.row_number().over(order) - 1))
+        return numbered.select((F.col("row") * self.pmax + F.col("_k")).cast("int").alias("row"), "col", codec.encode(F.col("qx"), F.col("qy")).alias("obj"))
+
 
 def build_grid(pois: DataFrame, g: int, shape_kind: str = "rect", contents: str = "owners") -> GridIndex:
     """Cells hold their Voronoi owners (all POIs of a site), or with ``contents='enclosed'`` the POIs inside."""
@@ -55,24 +65,27 @@ def build_grid(pois: DataFrame, g: int, shape_kind: str = "rect", contents: str
 
 
 def nn_grid(index: GridIndex, queries: DataFrame, mode: str = "private", k_bits: int = 256, seed: int = 1, keys: Keys | None = None) -> DataFrame:
-    """(query_id, poi_id, d2): the exact nearest POI of each user, by one fetch of the user's cell."""
+    """The exact nearest POI of each user, by one fetch of the user's cell.
+
+    Private answers are (query_id, qx, qy, d2), read off the fetched cell alone; ``mode='clear'`` gives
+    (query_id, poi_id, d2).
+    """
     at = queries.withColumn("cell_row", F.expr(cell_expr("qy", str(index.g)))).withColumn("cell_col", F.expr(cell_expr("qx", str(index.g))))
     user = at.select("query_id", "cell_row", "cell_col", F.col("qx").alias("ux"), F.col("qy").alias("uy"))
     if mode == "clear":
-        pairs = user.join(index.contents, ["cell_row", "cell_col"])
+        pairs, named = user.join(index.contents, ["cell_row", "cell_col"]), ["poi_id"]
     else:
-        keys = keys or make_keys(k_bits, seed)
+        keys, named = keys or make_keys(k_bits, seed), ["qx", "qy"]
         placed = index.place(user).collect()  # the users' own side, a handful a batch
         wanted = {r["query_id"]: request(keys, index.cols, r["col"], seed + i) for i, r in enumerate(placed)}
-        replies = server.product(index.objects(), wanted, keys.n, index.m)
-        mine = queries.sparkSession.createDataFrame([(r["query_id"], r["row"]) for r in placed], "query_id long, row int")
-        got = client.assemble(client.decode_bits(replies.join(F.broadcast(mine), ["query_id", "row"]), keys), index.m)
-        slots = F.explode(F.sequence(F.lit(0), F.lit(index.pmax - 1)))
-        one = got.select("query_id", "obj", slots.alias("k")).withColumn("o", F.expr("substring(obj, k * 8 + 1, 8)"))
-        points = one.select("query_id", codec.decode_x(F.col("o")).alias("qx"), codec.decode_y(F.col("o")).alias("qy")).where("qx <> 0")
-        pairs = user.join(points, "query_id").join(index.contents.select("poi_id", "qx", "qy").distinct(), ["qx", "qy"])
-    best = pairs.withColumn("d2", dist2(F.col("qx"), F.col("qy"), F.col("ux"), F.col("uy"))).groupBy("query_id").agg(F.min(F.struct("d2", "poi_id")).alias("b"))
-    return best.select("query_id", "b.poi_id", "b.d2")
+        replies = server.product(index.slots(), wanted, keys.n)
+        mine = queries.sparkSession.createDataFrame([(r["query_id"], r["row"]) for r in placed], "query_id long, _row int")
+        own = replies.join(F.broadcast(mine), "query_id").where(F.expr(f"row div {index.pmax} = _row"))
+        got = client.assemble(client.decode_bits(own, keys))
+        points = got.select("query_id", codec.decode_x(F.col("obj")).alias("qx"), codec.decode_y(F.col("obj")).alias("qy")).where("qx <> 0")
+        pairs = user.join(points, "query_id")
+    best = pairs.withColumn("d2", dist2(F.col("qx"), F.col("qy"), F.col("ux"), F.col("uy"))).groupBy("query_id").agg(F.min(F.struct("d2", *named)).alias("b"))
+    return best.select("query_id", *[f"b.{c}" for c in named], "b.d2")
 
 
 def range_grid(index: GridIndex, boxes: DataFrame) -> DataFrame:

@@ -24,16 +24,17 @@ def work(g, pmax, poi_bits: int = 64):
 
 
 def sample(pois: DataFrame, g_values: list[int], k: int = 768) -> DataFrame:
-    """(g, n, pmax, m, comm_bits, work): the fullest cell of each sampled grid, by its Voronoi owners."""
-    out = None
-    n = pois.count()
-    count = voronoi.sites(pois).select(F.col("site_id"), "n")
+    """(g, n, pmax, m, comm_bits, work): the fullest cell of each sampled grid, by its Voronoi owners, in one job for all."""
+    boxes = None
     for g in g_values:
-        own = voronoi.owners(voronoi.grid_boxes(pois.sparkSession, g), pois, ["cell_row", "cell_col"]).join(count, "site_id")
-        one = own.groupBy("cell_row", "cell_col").agg(F.sum("n").alias("c")).agg(F.max("c").alias("pmax")).withColumn("g", F.lit(g))
-        out = one if out is None else out.unionByName(one)
+        one = voronoi.grid_boxes(pois.sparkSession, g).withColumn("g", F.lit(g))
+        boxes = one if boxes is None else boxes.unionByName(one)
+    count = voronoi.sites(pois).select("site_id", "n")
+    key = ["g", "cell_row", "cell_col"]
+    own = voronoi.owners(boxes, pois, key).select(*key, "site_id").join(count, "site_id")
+    out = own.groupBy(*key).agg(F.sum("n").alias("c")).groupBy("g").agg(F.max("c").alias("pmax"))
     p = F.col("pmax").cast("long")
-    return out.select("g", F.lit(n).alias("n"), p.cast("int").alias("pmax"), (p * 64).cast("int").alias("m"), comm(F.col("g"), p, k).alias("comm_bits"), work(F.col("g").cast("long"), p).alias("work"))
+    return out.select("g", F.lit(pois.count()).alias("n"), p.cast("int").alias("pmax"), (p * 64).cast("int").alias("m"), comm(F.col("g"), p, k).alias("comm_bits"), work(F.col("g").cast("long"), p).alias("work"))
 
 
 def random_grids(lo: int, hi: int, count: int, seed: int) -> list[int]:

@@ -10,11 +10,17 @@ from .buckets import BucketIndex
 
 
 def publish(index: BucketIndex, path: str, version: int, blocks: int = 8) -> None:
-    """Write one version: matrix by row block, root beside it, and the version's numbers last, as the commit mark."""
+    """Write one version: matrix by row block, root beside it, and the version's numbers last, as the commit mark.
+
+    A committed version is never written again; what a failed attempt has left is replaced.
+    """
     base = f"{path}/version={version}"
+    spark = index.matrix.sparkSession
+    done = spark._jvm.org.apache.hadoop.fs.Path(f"{base}/done/_SUCCESS")
+    if done.getFileSystem(spark._jsc.hadoopConfiguration()).exists(done):
+        raise ValueError(f"version {version} is there already")
     layout.write(index.matrix, f"{base}/matrix", blocks)
     index.root.coalesce(1).write.mode("overwrite").parquet(f"{base}/root")
-    spark = index.matrix.sparkSession
     spark.createDataFrame([(index.kind, index.n, index.t)], "kind string, n long, t long").coalesce(1).write.mode("overwrite").parquet(f"{base}/done")
 
 

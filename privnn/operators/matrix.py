@@ -36,9 +36,10 @@ def reshape(matrix: DataFrame, old_rows: int, rows: int) -> DataFrame:
 
 
 def ones(obj: str = "obj"):
-    """Number of 1 bits of a 64-bit record."""
-    halves = [F.bit_count(F.conv(F.hex(F.substring(F.col(obj), i, 4)), 16, 10).cast("long")) for i in (1, 5)]
-    return (halves[0] + halves[1]).cast("long")
+    """Number of 1 bits of an object of any whole number of bytes, four at a time."""
+    word = lambda i: F.conv(F.hex(F.substring(F.col(obj), i, F.lit(4))), 16, 10).cast("long")
+    places = F.sequence(F.lit(1), F.greatest(F.octet_length(obj), F.lit(1)), F.lit(4))
+    return F.aggregate(places, F.lit(0).cast("long"), lambda s, i: s + F.coalesce(F.bit_count(word(i)), F.lit(0)).cast("long"))
 
 
 def write(matrix: DataFrame, path: str, blocks: int) -> None:

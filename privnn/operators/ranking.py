@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import os
+import re
 import tempfile
 
 from pyspark.sql import DataFrame, Window
@@ -10,9 +11,11 @@ from pyspark.sql import functions as F
 
 
 def reliable(df: DataFrame) -> DataFrame:
-    """Reliable checkpoint in the folder that the session names; one of our own only where none is set."""
+    """Reliable checkpoint in the folder that the session names; one of our own only where all of Spark is one process."""
     spark = df.sparkSession
     if not spark.conf.get("spark.checkpoint.dir", None) and spark.sparkContext.getCheckpointDir() is None:
+        if not re.match(r"local(\[|$)", spark.sparkContext.master):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
         spark.sparkContext.setCheckpointDir(os.path.join(tempfile.gettempdir(), f"privnn-ranks-{os.getpid()}"))
     return df.checkpoint(eager=True)
 

@@ -7,16 +7,24 @@ from __future__ import annotations
 
 from collections import OrderedDict
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .parallel import partition_rows
+from .ranking import reliable
+
 #: Requests are broadcast up to this size; larger ones are cut into column tiles by ``product_tiled``.
 BROADCAST_BYTES = 256 << 20
+BROADCAST_ROWS = 2_000_000
 
 
 def _bits(value: int, m: int):
     """Places of the 1 bits, the highest bit being place 0."""
+    if m > 512:
+        yield from np.flatnonzero(np.unpackbits(np.frombuffer(value.to_bytes(-(-m // 8), "big"), np.uint8))[-m % 8 :]).tolist()
+        return
     while value:
         low = value & -value
         yield m - low.bit_length()
@@ -56,18 +64,25 @@ def _batch(part, width):
 SCHEMA = "query_id long, row int, bit int, z binary"
 
 
-def _arranged(matrix: DataFrame, parts: int | None) -> DataFrame:
+def arranged(matrix: DataFrame, parts: int | None = None, weight: str = "ones") -> DataFrame:
+    """The matrix by whole rows in ``parts`` partitions, balanced by 1 bits or by rows, and sorted by row.
+
+    The cut is one number a row, and rows number about the square root of the objects; it is broadcast up to
+    BROADCAST_ROWS of them and joined beyond.
+    """
     p = parts or int(matrix.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    return matrix.select("row", "col", "obj").repartition(p, "row").sortWithinPartitions("row")
+    cut = reliable(partition_rows(matrix, p, weight).select("row", "part"))
+    side = F.broadcast(cut) if cut.count() <= BROADCAST_ROWS else cut
+    return matrix.select("row", "col", "obj").join(side, "row").repartitionById(p, F.col("part")).sortWithinPartitions("row").select("row", "col", "obj")
 
 
-def product(matrix: DataFrame, requests: dict[int, list[int]], n_mod: int, m: int = 64, variant: str = "ones", width: int = 8, parts: int | None = None, arranged: bool = False, cache: int = 4096) -> DataFrame:
+def product(matrix: DataFrame, requests: dict[int, list[int]], n_mod: int, m: int = 64, variant: str = "ones", width: int = 8, parts: int | None = None, ready: bool = False, cache: int = 4096) -> DataFrame:
     """z(query_id, row, bit) of all requests over one scan of matrix(row, col, obj).
 
     Variants: ``ones`` multiplies for 1 bits only, ``squares`` also by the square of the number for 0 bits of stored
     objects, ``blocks`` looks partial products of ``width`` neighbouring columns up in tables made once a partition,
     ``cached`` keeps the last ``cache`` partial products of the bits met so far. All give replies that decode alike;
-    all but ``squares`` give the same numbers.
+    all but ``squares`` give the same numbers. ``ready`` tells that ``arranged`` has dealt the matrix already.
     """
     size = (n_mod.bit_length() + 7) // 8
     total = sum(len(y) for y in requests.values()) * size
@@ -88,7 +103,7 @@ def product(matrix: DataFrame, requests: dict[int, list[int]], n_mod: int, m: in
 
         yield from _emit(rows(), size)
 
-    return (matrix if arranged else _arranged(matrix, parts)).mapInArrow(run, SCHEMA)
+    return (matrix if ready else arranged(matrix, parts)).mapInArrow(run, SCHEMA)
 
 
 def _ones(values, y, n, m, width, table, cache):
@@ -188,17 +203,26 @@ def product_tiled(matrix: DataFrame, request: DataFrame, n_mod: int, tile: int,
 
 
 def multiply(partial: DataFrame, n_mod: int) -> DataFrame:
-    """Product of the partial replies of each (query_id, row, bit)."""
+    """Product of the partial replies of each (query_id, row, bit): rows sorted by key are folded as they stream by."""
     size = (n_mod.bit_length() + 7) // 8
 
-    def fold(table: pa.Table) -> pa.Table:
-        z = 1
-        key = [table.column(c)[0] for c in ("query_id", "row", "bit")]
-        for x in table.column("z").to_pylist():
-            z = z * int.from_bytes(x, "big") % n_mod
-        return pa.Table.from_batches([_batch([(*(k.as_py() for k in key), z)], size)])
+    def fold(batches):
+        def rows():
+            key, z = None, 1
+            for batch in batches:
+                for q, r, b, x in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                    if (q, r, b) != key:
+                        if key is not None:
+                            yield *key, z
+                        key, z = (q, r, b), 1
+                    z = z * int.from_bytes(x, "big") % n_mod
+            if key is not None:
+                yield *key, z
+
+        yield from _emit(rows(), size)
 
-    return partial.groupBy("query_id", "row", "bit").applyInArrow(fold, SCHEMA)
+    by = ["query_id", "row", "bit"]
+    return partial.select(*by, "z").repartition(*by).sortWithinPartitions(*by).mapInArrow(fold, SCHEMA)
 
 
 # --- toy moduli: built-in decimals only ------------------------------------------------------------

@@ -51,10 +51,12 @@ def multiplications(plans: DataFrame) -> DataFrame:
     return both.select("naive", (F.col("rows") + F.col("tables")).alias("planned"), (1 - (F.col("rows") + F.col("tables")) / F.col("naive")).alias("saved"))
 
 
-def product_planned(matrix: DataFrame, requests: dict[int, list[int]], n_mod: int, itemsets: dict[int, list[int]], block_cols: int = 8, m: int = 64, arranged: bool = False) -> DataFrame:
+def product_planned(matrix: DataFrame, requests: dict[int, list[int]], n_mod: int, itemsets: dict[int, list[int]], block_cols: int = 8, m: int = 64, ready: bool = False) -> DataFrame:
     """Replies by plan: itemsets(block -> bitmaps, longest first) are broadcast; partial products are kept in a table
     that is filled at first use in a partition and lives for the request."""
     size = (n_mod.bit_length() + 7) // 8
+    if sum(map(len, requests.values())) * size + 40 * sum(map(len, itemsets.values())) > server.BROADCAST_BYTES:
+        raise ValueError("requests and itemsets exceed the broadcast bound")
     shared = matrix.sparkSession.sparkContext.broadcast((requests, n_mod, itemsets))
 
     def run(batches):
@@ -109,7 +111,7 @@ def product_planned(matrix: DataFrame, requests: dict[int, list[int]], n_mod: in
 
         yield from server._emit(rows(), size)
 
-    return (matrix if arranged else server._arranged(matrix, None)).mapInArrow(run, server.SCHEMA)
+    return (matrix if ready else server.arranged(matrix)).mapInArrow(run, server.SCHEMA)
 
 
 def as_dictionary(itemsets: DataFrame) -> dict[int, list[int]]:

@@ -12,6 +12,7 @@ from pyspark.sql.functions import arrow_udf
 from ..functions import codec, residues
 from ..functions.residues import TOY
 from ..operators import approx, attack, buckets, client, cloaking, compress, fetch, index, matrix, measures, mining, parallel, server, shape
+from ..operators.ranking import reliable
 from ..plans import build as plans
 from ..sources import poi
 from . import sql
@@ -167,20 +168,25 @@ def _(s, d):
     return fetch.fetch_clear(ix.matrix, approx.choose_column(ix, _asks(s, d)).select("query_id", "col")).select("query_id", "col", "row", "poi_id")
 
 
-@query("payload_docs", "select doc_id, hex(unhex(lpad(hex(least(128, octet_length(encode(coalesce(text, ''))))), 4, '0'))) head from documents")
+_PIECES = """px as (select doc_id, hex(encode(coalesce(text, ''))) h from documents), pc as (select doc_id, h, unnest(range(greatest(length(h) // 2 - 1, 0) // 128 + 1)) piece from px),
+ po as materialized (select doc_id, piece::int piece, substr(h, piece * 256 + 1, 256) p from pc), ob as materialized (select doc_id, piece, lpad(printf('%X', length(p) // 2), 4, '0') || rpad(p, 256, '0') obj from po)"""
+
+
+@query("payload_docs", f"with {_PIECES} select doc_id, piece, md5(obj) digest from ob")
 def _(s, d):
-    return poi.payload_docs(s, d).select("doc_id", F.hex(F.substring("obj", 1, 2)).alias("head"))
+    """Whole texts as objects of one size; digests of their hexadecimal form."""
+    return poi.payload_docs(s, d).select("doc_id", "piece", F.md5(F.hex("obj").cast("binary")).alias("digest"))
 
 
-@query("fetch_document", "select 1::bigint fetched, true same")
+@query("fetch_document", f"with {_PIECES}, rk as (select *, row_number() over (order by doc_id, piece) - 1 rank, count(*) over () n from ob), sd as (select *, (floor(sqrt(n - 1)) + 1)::bigint r from rk) select doc_id, piece, obj from sd where rank = r + 2")
 def _(s, d):
-    """A document's first bytes by oblivious fetch, equal to the stored object."""
-    docs = poi.payload_docs(s, d)
+    """One piece of a document by oblivious fetch, as fetched."""
+    docs = reliable(poi.payload_docs(s, d).withColumn("key", F.col("doc_id") * (1 << 20) + F.col("piece")))
     n = docs.count()
-    m = matrix.from_objects(docs, "doc_id", n)
+    m = matrix.from_objects(docs, "key", n)
     r, c = matrix.shape_of(n)
-    got = fetch.fetch_object(m, residues.make_keys(128, 4), 2, 1, c, 130 * 8)
-    return got.join(m.where("row = 2 and col = 1").select(F.col("obj").alias("stored")), how="cross").agg(F.count(F.lit(1)).alias("fetched"), F.bool_and(F.col("obj") == F.col("stored")).alias("same"))
+    got = fetch.fetch_object(m.select("row", "col", "obj"), residues.make_keys(128, 4), 2, 1, c, 130 * 8)
+    return got.crossJoin(m.where("row = 2 and col = 1").select("key")).select(F.expr("key div (1 << 20)").alias("doc_id"), F.expr("cast(key % (1 << 20) as int)").alias("piece"), F.hex("obj").alias("obj"))
 
 
 @query("fetch_recursive", f"with {_B16} select idx::int idx, bit::int bit from b where idx in (3, 10)")

@@ -84,6 +84,19 @@ def _(s, d):
     return s.createDataFrame([(n, c["fetches"], c["revealed"], 1, buckets.side_of(n))], "n long, fetches long, revealed long, bucket_fetches long, bucket_revealed long")
 
 
+_ONE = "one as (select query_id, qx, qy from q order by query_id limit 1)"
+
+
+@query("binary_search_private", f"""with {sql.sets(SKEW)}, {sql.HB}, {_ONE}, k as (select query_id, {sql.hilbert('qx', 'qy')} h from one),
+ g as (select query_id, min(abs(h - hkey)) gap from k, hb group by 1) select query_id, gap, n >= 1 found from g, sz""")
+def _(s, d):
+    """One user's nearest key by private binary search, a fetch a probe; the number of probes is bounded by the logarithm."""
+    r = _asks(s, d).orderBy("query_id").first()
+    got, fetches = approx.binary_search_private(_index(s, d), r["qx"], r["qy"], 128)
+    assert fetches <= approx.binary_search_cost(_pois(s, d).count())["fetches"]
+    return s.createDataFrame([(r["query_id"], got["gap"], True)], "query_id long, gap long, found boolean")
+
+
 @query("plan_cuts", f"with recursive {sql.sets(SKEW)}, sz as (select count(*) n, (floor(sqrt(count(*) - 1)) + 1)::bigint t from poi), {sql.CUTS} select node, depth::int depth, lo, hi, cut from cuts")
 def _(s, d):
     n = _pois(s, d).count()

@@ -230,10 +230,21 @@ query("stream_sink", "select count(*) moves from events")(lambda s, d: live.run(
 query("stream_colocated", _CO)(lambda s, d: live.run(live.colocated(live.move_stream(s, d))))
 
 
-@query("stream_late", "select count(*) kept from events")
+@query("stream_late", "with w as (select date_trunc('hour', ts) h, count(*) moves from events group by 1) select epoch(h)::bigint \"start\", moves from w where h + interval 1 hour <= (select max(ts) - interval 10 minutes from events)")
 def _(s, d):
-    """Rows inside the watermark are all counted."""
-    return live.run(live.tumbling(live.move_stream(s, d).withWatermark("ts", "10 minutes")), "complete").agg(F.sum("moves").alias("kept"))
+    """Rows of the first hour come again after the watermark has passed them: they are dropped, closed windows stand."""
+    import time
+
+    path, events = live.folder(s, "late"), poi.table(s, d, "events")
+    ends = events.agg(F.min(F.date_trunc("hour", "ts")).alias("t0"), F.max("ts").alias("t1"))
+    marked = events.crossJoin(F.broadcast(ends))
+    # a watermark holds for the rows of the batch after the next
+    for part, rows in enumerate((marked.where("ts < t1"), marked.where("ts = t1"), marked.where("date_trunc('hour', ts) = t0"))):
+        rows.drop("t0", "t1").coalesce(1).write.parquet(f"{path}/part={part}")
+        time.sleep(1.1)  # files are taken by age
+    stream = s.readStream.schema(events.schema).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(path)
+    counted = live.tumbling(live.move_stream(s, d, stream).withWatermark("ts", "10 minutes"))
+    return live.run(counted).select(F.unix_timestamp("start").alias("start"), "moves")
 
 
 @query("stream_attack", _SURV)

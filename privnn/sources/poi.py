@@ -8,9 +8,11 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..operators.ranking import dense_rank_global
+
 SIDE = 2**31 - 1
 SETS = ("poi_uniform", "poi_gauss", "poi_skew", "poi_dup")
-CAPS = {"poi_uniform": 100_000, "poi_skew": 62_000, "poi_dup": 5_000}
+LINES = ["l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "l_extendedprice", "l_quantity", "l_shipdate"]
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -29,22 +31,22 @@ def second_of_day(c: Column) -> Column:
     return (F.hour(c) * 3600 + F.minute(c) * 60 + F.second(c)).cast("long")
 
 
-def cut(rows: DataFrame, key: str, tenths: tuple[int, int], cap: int) -> DataFrame:
+def cut(rows: DataFrame, key: str, share: tuple[int, int]) -> DataFrame:
     """``rows`` with the key's place from 0 and ``_n``, the number of leading key values that are POIs."""
     ends = rows.agg(F.min(key).alias("_lo"), F.max(key).alias("_hi"))
-    n = F.least(F.lit(cap).cast("long"), F.expr(f"(_hi - _lo + 1) * {tenths[0]} div {tenths[1]}"))
+    n = F.expr(f"(_hi - _lo + 1) * {share[0]} div {share[1]}")
     return rows.crossJoin(F.broadcast(ends)).withColumn("_n", n).withColumn("_at", F.col(key) - F.col("_lo"))
 
 
 def raw_points(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """(id, x, y, is_query) before scaling."""
     if name == "poi_uniform":
-        rows = cut(table(spark, sf_dir, "orders").select("o_orderkey", cents(F.col("o_totalprice")).alias("x"), day(F.col("o_orderdate")).alias("y")), "o_orderkey", (14, 15), CAPS[name])
+        rows = cut(table(spark, sf_dir, "orders").select("o_orderkey", cents(F.col("o_totalprice")).alias("x"), day(F.col("o_orderdate")).alias("y")), "o_orderkey", (14, 15))
         total = F.col("_hi") - F.col("_lo") + 1
         last = F.col("_at") >= total - F.least(F.lit(1000), F.expr("(_hi - _lo + 1) div 15"))
         return rows.where((F.col("_at") < F.col("_n")) | last).select(F.col("o_orderkey").alias("id"), "x", "y", (F.col("_at") >= F.col("_n")).alias("is_query"))
     if name == "poi_gauss":
-        rows = cut(table(spark, sf_dir, "embeddings").select("vec_id", F.col("embedding").alias("e")), "vec_id", (1, 1), 1 << 62)
+        rows = cut(table(spark, sf_dir, "embeddings").select("vec_id", F.col("embedding").alias("e")), "vec_id", (1, 1))
         pairs = F.transform(F.sequence(F.lit(0), F.lit(31)), lambda j: F.struct(F.get("e", 2 * j).alias("a"), F.get("e", 2 * j + 1).alias("b")))
         each = rows.select("vec_id", "_at", (F.col("_hi") - F.col("_lo") + 1).alias("_total"), F.posexplode(pairs).alias("j", "p"))
         micro = lambda c: F.round(F.col(c).cast("double") * 1_000_000).cast("long")
@@ -52,19 +54,15 @@ def raw_points(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
         rank = (F.col("_at") - (F.col("_total") - 32)) * 32 + F.col("j")
         return each.where(~held | (rank < 1000)).select((F.col("vec_id") * 32 + F.col("j")).alias("id"), micro("p.a").alias("x"), micro("p.b").alias("y"), held.alias("is_query"))
     if name == "poi_skew":
-        rows = cut(table(spark, sf_dir, "events").select("event_id", cents(F.col("value")).alias("x"), second_of_day(F.col("ts")).alias("y")), "event_id", (9, 10), CAPS[name])
+        rows = cut(table(spark, sf_dir, "events").select("event_id", cents(F.col("value")).alias("x"), second_of_day(F.col("ts")).alias("y")), "event_id", (9, 10))
         rest = F.col("_hi") - F.col("_lo") + 1 - F.col("_n")
         step = F.greatest(F.lit(1), F.expr("(_hi - _lo + 1 - _n) div 1000"))
         over = F.col("_at") - F.col("_n")
         chosen = (over >= 0) & (over % step == 0) & (over < step * F.least(rest, F.lit(1000)))
         return rows.where((F.col("_at") < F.col("_n")) | chosen).select(F.col("event_id").alias("id"), "x", "y", (F.col("_at") >= F.col("_n")).alias("is_query"))
     if name == "poi_dup":
-        order = ["l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "l_extendedprice", "l_quantity", "l_shipdate"]
-        rows = table(spark, sf_dir, "lineitem").select(*order).orderBy(*order).limit(CAPS[name])
-        from pyspark.sql import Window
-
-        # CAPS bounds the rows, so this one window is small by definition
-        return rows.withColumn("id", F.row_number().over(Window.orderBy(*order)).cast("long")).select("id", F.col("l_quantity").cast("long").alias("x"), F.dayofmonth("l_shipdate").cast("long").alias("y"), F.lit(False).alias("is_query"))
+        ranked = dense_rank_global(table(spark, sf_dir, "lineitem").select(*LINES), LINES)
+        return ranked.select((F.col("rank") + 1).cast("long").alias("id"), F.col("l_quantity").cast("long").alias("x"), F.dayofmonth("l_shipdate").cast("long").alias("y"), F.lit(False).alias("is_query"))
     raise ValueError(f"unknown set {name}")
 
 
@@ -87,15 +85,12 @@ def query_set(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def users(spark: SparkSession, sf_dir: str, name: str, n: int) -> DataFrame:
-    """(user_id, qx, qy): the first ``n`` subscribers, scaled over those taken."""
+    """(user_id, qx, qy): the first ``n`` subscribers, scaled over those taken; all there are if ``n`` is more."""
     if name == "users_uniform":
-        order = ["l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "l_extendedprice", "l_quantity", "l_shipdate"]
-        rows = table(spark, sf_dir, "lineitem").select(*order).orderBy(*order).limit(n)
-        from pyspark.sql import Window
-
-        rows = rows.withColumn("id", F.row_number().over(Window.orderBy(*order)).cast("long")).select("id", cents(F.col("l_extendedprice")).alias("x"), day(F.col("l_shipdate")).alias("y"))
+        rows = dense_rank_global(table(spark, sf_dir, "lineitem").select(*LINES).orderBy(*LINES).limit(n), LINES)
+        rows = rows.select((F.col("rank") + 1).cast("long").alias("id"), cents(F.col("l_extendedprice")).alias("x"), day(F.col("l_shipdate")).alias("y"))
     else:
-        rows = cut(table(spark, sf_dir, "events"), "event_id", (9, 10), CAPS["poi_skew"])
+        rows = table(spark, sf_dir, "events")
         rows = rows.withColumn("_k", (F.col("event_id") * 48271) % 100003).orderBy("_k", "event_id").limit(n)
         rows = rows.select(F.col("event_id").alias("id"), cents(F.col("value")).alias("x"), second_of_day(F.col("ts")).alias("y"))
     return normalise(rows).select(F.col("id").alias("user_id"), "qx", "qy")
@@ -108,10 +103,16 @@ def moves(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def payload_docs(spark: SparkSession, sf_dir: str, size: int = 128) -> DataFrame:
-    """(doc_id, obj): a 2-byte length, then the first ``size`` bytes of the text, zero-padded: general objects of one size."""
-    raw = F.substring(F.encode(F.coalesce("text", F.lit("")), "utf-8"), 1, size)
-    head = F.unhex(F.lpad(F.hex(F.length(raw).cast("long")), 4, "0"))
-    return table(spark, sf_dir, "documents").select("doc_id", F.concat(head, F.unhex(F.rpad(F.hex(raw), 2 * size, "0"))).alias("obj"))
+    """(doc_id, piece, obj): whole texts as general objects of one size, in pieces of ``size`` bytes.
+
+    A piece is a 2-byte length and the bytes, zero-padded; an empty text is one empty piece.
+    """
+    raw = F.encode(F.coalesce("text", F.lit("")), "utf-8")
+    last = F.expr(f"greatest(octet_length(coalesce(text, '')) - 1, 0) div {size}").cast("int")
+    each = table(spark, sf_dir, "documents").select("doc_id", raw.alias("raw"), F.explode(F.sequence(F.lit(0), last)).alias("piece"))
+    part = each.select("doc_id", "piece", F.substring("raw", F.col("piece") * size + 1, F.lit(size)).alias("part"))
+    head = F.unhex(F.lpad(F.hex(F.length("part").cast("long")), 4, "0"))
+    return part.select("doc_id", "piece", F.concat(head, F.unhex(F.rpad(F.hex("part"), 2 * size, "0"))).alias("obj"))
 
 
 def bits_16(spark: SparkSession, sf_dir: str) -> DataFrame:

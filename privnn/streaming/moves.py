@@ -7,7 +7,7 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions import hilbert
+from ..operators import approx
 from ..sources import poi
 
 
@@ -52,11 +52,8 @@ def run(stream: DataFrame, mode: str = "append") -> DataFrame:
 
 
 def answers(moves: DataFrame, index) -> DataFrame:
-    """(event_id, user_id, col): the bucket each move fetches, a stateless join with the root."""
-    keys = index.root.agg(F.sort_array(F.collect_list(F.struct("hi_key", "bucket"))).alias("keys"))
-    at = F.filter("keys", lambda k: k["hi_key"] >= F.col("hkey"))
-    bucket = F.coalesce(F.get(at, 0)["bucket"], F.element_at("keys", -1)["bucket"])
-    return moves.withColumn("hkey", hilbert.key(F.col("qx"), F.col("qy"))).crossJoin(F.broadcast(keys)).select("event_id", "user_id", bucket.alias("col"))
+    """(event_id, user_id, col): the bucket each move fetches, by halving the root, stateless."""
+    return approx.choose_column(index, moves.withColumnRenamed("event_id", "query_id")).select(F.col("query_id").alias("event_id"), "user_id", "col")
 
 
 def tumbling(moves: DataFrame, width: str = "1 hour") -> DataFrame:
@@ -83,30 +80,45 @@ def colocated(moves: DataFrame, minutes: int = 10, reach: int = 20_000_000) -> D
     return left.join(right, near).select("a", "b")
 
 
-def running_suspects(runs: DataFrame):
-    """Per mover the suspects that survive every region so far; state is one shrinking list, dropped when idle.
+def running_suspects(runs: DataFrame, idle_hours: int = 24):
+    """Per mover the suspects that survive every region so far; state is one shrinking list.
 
-    ``runs`` is a stream of (user_id, tick, members). Returns (user_id, tick, suspects).
+    ``runs`` is a stream of (user_id, tick, members), ticks counted in hours. A mover who has not moved for
+    ``idle_hours`` of event time is forgotten, and starts anew with the next region. Returns (user_id, tick, suspects).
     """
     import pandas as pd
     from pyspark.sql.streaming import StatefulProcessor
 
+    hour = 3_600_000
+
     class Suspects(StatefulProcessor):
         def init(self, handle):
             self.handle = handle
-            self.left = handle.getValueState("left", "ids array<bigint>")
+            self.left = handle.getValueState("left", "ids array<bigint>, tick int")
 
         def handleInputRows(self, key, rows, timers):
             for part in rows:
                 out = []
-                for tick, members in sorted(zip(part["tick"], part["members"], strict=True)):
-                    known = set(self.left.get()[0]) if self.left.exists() else set(members)
-                    known &= set(int(x) for x in members)
-                    self.left.update((sorted(int(x) for x in known),))
-                    out.append((key[0], int(tick), len(known)))
+                for tick, members in sorted(zip(part["tick"], part["members"], strict=True), key=lambda r: r[0]):
+                    tick, known = int(tick), {int(x) for x in members}
+                    if self.left.exists():
+                        ids, last = self.left.get()
+                        if tick - last <= idle_hours:
+                            known &= {int(x) for x in ids}
+                    self.left.update((sorted(known), tick))
+                    out.append((key[0], tick, len(known)))
+                for t in list(self.handle.listTimers()):
+                    self.handle.deleteTimer(t)
+                self.handle.registerTimer((self.left.get()[1] + 1 + idle_hours) * hour)
                 yield pd.DataFrame(out, columns=["user_id", "tick", "suspects"])
 
+        def handleExpiredTimer(self, key, timers, expired):
+            self.left.clear()
+            yield pd.DataFrame({"user_id": pd.Series([], dtype="int64"), "tick": pd.Series([], dtype="int32"), "suspects": pd.Series([], dtype="int32")})
+
         def close(self):
             pass
 
-    return runs.groupBy("user_id").transformWithStateInPandas(Suspects(), "user_id long, tick int, suspects int", "append", "none")
+    # the end of the hour, since the watermark begins at zero
+    timed = runs.withColumn("at", F.timestamp_millis((F.col("tick").cast("long") + 1) * hour)).withWatermark("at", "1 hour")
+    return timed.groupBy("user_id").transformWithStateInPandas(Suspects(), "user_id long, tick int, suspects int", "append", "EventTime")

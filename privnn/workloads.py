@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import math
+import statistics
 import time
 
 from pyspark.sql import DataFrame, SparkSession
@@ -9,7 +11,7 @@ from pyspark.sql import functions as F
 
 from .functions import residues
 from .functions.geometry import cell_expr
-from .operators import approx, baseline, buckets, cloaking, compress, exact, granularity, matrix, measures, mining, parallel, server, shape
+from .operators import approx, baseline, buckets, client, cloaking, compress, exact, granularity, matrix, measures, mining, parallel, server, shape
 from .operators.ranking import reliable
 from .plans import build as plans
 from .sources import poi
@@ -30,49 +32,74 @@ def _ones(objects: DataFrame) -> int:
     return int(objects.agg(F.sum(matrix.ones("obj"))).first()[0] or 0)
 
 
-def server_seconds(objects: DataFrame, cols: int, k: int, m: int = 64, variant: str = "ones") -> float:
-    """Wall time of one request over a matrix that lies ready by rows; compression of the replies included."""
+def server_seconds(objects: DataFrame, cols: int, k: int, variant: str = "ones", repeats: int = 3) -> float:
+    """Median wall time of one request over a matrix that is dealt already; compression of the replies included."""
     keys = residues.make_keys(k, k)
     y = residues.request(keys, cols, 0, 1)
-    started = time.perf_counter()
-    compress.deflate(server.product(objects, {0: y}, keys.n, m, variant, arranged=True)).collect()
-    return time.perf_counter() - started
+    return _median(lambda: compress.deflate(server.product(objects, {0: y}, keys.n, variant=variant, ready=True)).collect(), repeats)
 
 
-def vary_k(spark: SparkSession, sf_dir: str, methods=("hb", "rb"), name: str = "poi_skew", timed: bool = False, g: int = 24) -> DataFrame:
-    """Communication and products against modulus bits; with ``timed`` also seconds of one request."""
-    pois = reliable(poi.poi_set(spark, sf_dir, name))
+def _median(f, repeats: int) -> float:
+    """Median seconds of ``f``, run once before to warm up."""
+    f()
+    took = []
+    for _ in range(repeats):
+        started = time.perf_counter()
+        f()
+        took.append(time.perf_counter() - started)
+    return statistics.median(took)
+
+
+def sweep(total: int) -> list[int]:
+    """Five data sizes up to all there is."""
+    return sorted({max(1, total * f // 100) for f in (10, 25, 50, 75, 100)})
+
+
+def chosen_grid(pois: DataFrame, count: int = 5, seed: int = 3, unit: str = "mbit") -> tuple[int, DataFrame]:
+    """The grid of the slope rule, from a random sample of grids between 2 and about half a POI a cell, and that sample."""
+    n = pois.count()
+    hi = max(6, min(128, math.isqrt(2 * n)))
+    samples = reliable(granularity.sample(pois, granularity.random_grids(2, hi, count, seed)))
+    best = granularity.optimum(granularity.fit(samples, "rational", unit))
+    return (granularity.optimum(granularity.fit(samples, "loglog", unit)) if best is None else best), samples
+
+
+def _matrix_of(method: str, pois: DataFrame):
+    """(records by rows, columns, rows, bits an object, POIs in the fullest cell) of an index."""
+    if method == "gx":
+        ix = exact.build_grid(pois, chosen_grid(pois)[0])
+        return ix.slots(), ix.cols, ix.rows, ix.m, ix.pmax
+    ix = _build(method, pois)
+    return ix.objects(), ix.t, ix.t, 64, 1
+
+
+def vary_k(spark: SparkSession, sf_dir: str, methods=("hb", "rb"), name: str = "poi_skew", timed: bool = True, n: int | None = None, ks=KS) -> DataFrame:
+    """Communication, products and seconds of one request against modulus bits; the grid is the chosen one."""
+    pois = reliable(poi.poi_set(spark, sf_dir, name, n))
     n, rows = pois.count(), []
     for method in methods:
-        if method == "gx":
-            ix = exact.build_grid(pois, g)
-            products = int(ix.contents.agg(F.sum(F.bit_count("qx") + F.bit_count("qy"))).first()[0])
-            r, s, m, objects, cols = ix.rows, ix.cols, ix.m, ix.objects(), ix.cols
-        else:
-            ix = _build(method, pois)
-            objects, r, s, m, cols = ix.objects(), ix.t, ix.t, 64, ix.t
-            products = _ones(objects)
-        ready = reliable(server._arranged(objects, None)) if timed else None
-        for k in KS:
-            rows += [(method, name, k, n, "comm_bits", shape.cost(s, r, m, k)), (method, name, k, n, "products", products), (method, name, k, n, "products_x_k1.5", products * k**1.5)]
+        objects, s, r, m, _ = _matrix_of(method, pois)
+        products = _ones(objects)
+        ready = reliable(server.arranged(objects)) if timed else None
+        for k in ks:
+            rows += [(method, name, k, n, "comm_bits", shape.cost(s, r, m, k)), (method, name, k, n, "products", products)]
             if timed:
-                rows.append((method, name, k, n, "server_s", server_seconds(ready, cols, k, m)))
+                rows.append((method, name, k, n, "server_s", server_seconds(ready, s, k, repeats=1)))
     return _frame(spark, rows)
 
 
-def vary_n(spark: SparkSession, sf_dir: str, methods=("hb", "rb"), names=("poi_uniform", "poi_gauss"), sizes=(2500, 6250, 12500), k: int = 768, g: int = 24) -> DataFrame:
-    """Communication and products against the number of POIs."""
+def vary_n(spark: SparkSession, sf_dir: str, methods=("hb", "rb"), names=("poi_uniform", "poi_gauss"), sizes=None, k: int = 768, timed: bool = True) -> DataFrame:
+    """Communication, products and seconds of one request against the number of POIs, up to all there are."""
     rows = []
     for name in names:
-        for n in sizes:
-            pois = reliable(poi.poi_set(spark, sf_dir, name, n))
+        whole = reliable(poi.poi_set(spark, sf_dir, name))
+        for size in sizes or sweep(whole.count()):
+            pois = reliable(whole.orderBy("poi_id").limit(size))
             for method in methods:
-                if method == "gx":
-                    ix = exact.build_grid(pois, g)
-                    rows += [("gx", name, k, n, "comm_bits", shape.cost(ix.cols, ix.rows, ix.m, k)), ("gx", name, k, n, "pmax", ix.pmax)]
-                else:
-                    ix = _build(method, pois)
-                    rows += [(method, name, k, n, "comm_bits", shape.cost(ix.t, ix.t, 64, k)), (method, name, k, n, "products", _ones(ix.objects()))]
+                objects, s, r, m, pmax = _matrix_of(method, pois)
+                rows += [(method, name, k, size, "comm_bits", shape.cost(s, r, m, k)), (method, name, k, size, "products", _ones(objects)), (method, name, k, size, "pmax", pmax)]
+                if timed:
+                    rows.append((method, name, k, size, "server_s", server_seconds(reliable(server.arranged(objects)), s, k, repeats=1)))
     return _frame(spark, rows)
 
 
@@ -88,91 +115,135 @@ def error(spark: SparkSession, sf_dir: str, names=("poi_uniform", "poi_gauss", "
     return _frame(spark, rows)
 
 
-def grid_table(spark: SparkSession, sf_dir: str, names=("poi_uniform", "poi_gauss"), sizes=(2500, 12500), g_values=(8, 16, 32)) -> DataFrame:
-    """Chosen grids by set and size."""
+def grid_table(spark: SparkSession, sf_dir: str, names=("poi_uniform", "poi_gauss", "poi_skew"), sizes=None) -> DataFrame:
+    """Chosen grids by set and size, from random samples of grids by owners; the residual of each fit beside them."""
     rows = []
     for name in names:
-        for n in sizes:
-            samples = reliable(granularity.sample(reliable(poi.poi_set(spark, sf_dir, name, n)), list(g_values)))
+        whole = reliable(poi.poi_set(spark, sf_dir, name))
+        for n in sizes or sweep(whole.count()):
+            samples = chosen_grid(reliable(whole.orderBy("poi_id").limit(n)))[1]
             for family in ("rational", "loglog"):
-                best = granularity.optimum(granularity.fit(samples, family))
-                rows.append((family, name, 768, n, "g_opt", -1 if best is None else best))
+                model = granularity.fit(samples, family)
+                best = granularity.optimum(model)
+                rows += [(family, name, 768, n, "g_opt", -1 if best is None else best), (family, name, 768, n, "worst_rel", model["worst_rel"])]
     return _frame(spark, rows)
 
 
-def granularity_curve(spark: SparkSession, sf_dir: str, name: str = "poi_skew", g_values=(8, 16, 32)) -> DataFrame:
-    pois = reliable(poi.poi_set(spark, sf_dir, name))
-    s = granularity.sample(pois, list(g_values)).collect()
-    return _frame(spark, [(f"g={r['g']}", name, 768, r["n"], c, r[c]) for r in s for c in ("pmax", "comm_bits", "work")])
-
-
-def plan_gain(spark: SparkSession, sf_dir: str, name: str = "poi_skew", support: float = 0.05, blocks=(8, 12)) -> DataFrame:
-    """Products without and with mined plans."""
-    ix = buckets.build_hilbert(poi.poi_set(spark, sf_dir, name))
-    tx, rows = reliable(mining.transactions(ix.objects())), []
-    for w in blocks:
-        sets = mining.apriori(tx, support, ix.t * 64, min_len=2, block_cols=w)
-        r = plans.multiplications(plans.build(tx, sets, w)).first()
-        rows += [(f"hb/{w}", name, 0, ix.n, c, r[c]) for c in ("naive", "planned", "saved")]
+def granularity_curve(spark: SparkSession, sf_dir: str, names=("poi_uniform", "poi_gauss", "poi_skew")) -> DataFrame:
+    """Fullest cell, communication and work of the sampled grids of each set."""
+    rows = []
+    for name in names:
+        for r in chosen_grid(reliable(poi.poi_set(spark, sf_dir, name)), 6)[1].collect():
+            rows += [(f"g={r['g']}", name, 768, r["n"], c, r[c]) for c in ("pmax", "comm_bits", "work")]
     return _frame(spark, rows)
 
 
-def speedup(spark: SparkSession, sf_dir: str, name: str = "poi_skew") -> DataFrame:
-    """Speed-up that row partitions allow, by rows and balanced by 1 bits, for 1 to 8 parts."""
-    ix = buckets.build_hilbert(poi.poi_set(spark, sf_dir, name))
-    objects, rows = reliable(ix.objects()), []
-    for p in range(1, 9):
-        for weight in ("rows", "ones"):
-            rows.append((f"hb/{weight}", name, 0, ix.n, f"speedup_{p}", parallel.balance(parallel.partition_rows(objects, p, weight)).first()["speedup"]))
+def plan_gain(spark: SparkSession, sf_dir: str, name: str = "poi_skew", support: float = 0.05, blocks=(8, 12), ks=(256, 768, 1280), n: int | None = None) -> DataFrame:
+    """Products and seconds without and with mined plans, for buckets and for the grid.
+
+    The shortest itemset worth a look-up comes from measured times of a product and a look-up (``mining.cutoffs``).
+    """
+    pois, rows = reliable(poi.poi_set(spark, sf_dir, name, n)), []
+    for method in ("hb", "gx"):
+        objects, s, *_ = _matrix_of(method, pois)
+        ready = reliable(server.arranged(objects))
+        total = ready.select("row").distinct().count() * 64
+        tx, plain = reliable(mining.transactions(ready)), {k: server_seconds(ready, s, k, repeats=1) for k in ks}
+        for w in blocks:
+            sets = reliable(mining.apriori(tx, support, total, min_len=mining.cutoffs(768)["min_len"], block_cols=w))
+            r = plans.multiplications(plans.build(tx, sets, w)).first()
+            rows += [(f"{method}/{w}", name, 0, pois.count(), c, r[c]) for c in ("naive", "planned", "saved")]
+            known = plans.as_dictionary(sets)
+            for k in ks:
+                keys = residues.make_keys(k, k)
+                y = residues.request(keys, s, 0, 1)
+                took = _median(lambda: compress.deflate(plans.product_planned(ready, {0: y}, keys.n, known, w, ready=True)).collect(), 1)  # noqa: B023
+                rows += [(f"{method}/{w}", name, k, pois.count(), "plain_s", plain[k]), (f"{method}/{w}", name, k, pois.count(), "planned_s", took)]
     return _frame(spark, rows)
 
 
-def client_cost(spark: SparkSession, sf_dir: str, name: str = "poi_skew", ks=(256, 512, 768)) -> DataFrame:
-    """User seconds: making a request and testing all replies of a column."""
-    n = poi.poi_set(spark, sf_dir, name).count()
-    t, rows = buckets.side_of(n), []
-    for k in ks:
-        keys = residues.make_keys(k, k)
-        a = time.perf_counter()
-        y = residues.request(keys, t, 0, 1)
-        b = time.perf_counter()
-        for i in range(256):
-            residues.is_square(y[i % t], keys, both=False)
-        c = time.perf_counter()
-        rows += [("hb", name, k, n, "request_s", b - a), ("hb", name, k, n, "decode_s", (c - b) / 256 * t * 64)]
+def speedup(spark: SparkSession, sf_dir: str, name: str = "poi_skew", parts=(1, 2, 4, 8), k: int = 768, n: int | None = None) -> DataFrame:
+    """Seconds of one request by the number of row partitions, cut by rows and by 1 bits, and the speed-up each cut allows.
+
+    Times follow the cores that the session has; ``allowed`` is total work over the largest part's.
+    """
+    pois, rows = reliable(poi.poi_set(spark, sf_dir, name, n)), []
+    n = pois.count()
+    for method in ("hb", "gx"):
+        objects, s, *_ = _matrix_of(method, pois)
+        objects = reliable(objects)
+        for weight in ("rows", "ones"):
+            for p in parts:
+                ready = reliable(server.arranged(objects, p, weight))
+                rows.append((f"{method}/{weight}", name, k, n, f"allowed_{p}", parallel.balance(parallel.partition_rows(objects, p, weight)).first()["speedup"]))
+                rows.append((f"{method}/{weight}", name, k, n, f"seconds_{p}", server_seconds(ready, s, k, repeats=1)))
     return _frame(spark, rows)
 
 
+def _client(spark, pois: DataFrame, name: str, k: int, methods=("hb", "gx")) -> list:
+    """Seconds of the user: a request, and decoding of what it needs of the replies, really decoded."""
+    rows, n, keys = [], pois.count(), residues.make_keys(k, k)
+    for method in methods:
+        objects, s, _, _, pmax = _matrix_of(method, pois)
+        took = _median(lambda: residues.request(keys, s, 0, 1), 3)  # noqa: B023
+        replies = server.product(objects, {0: residues.request(keys, s, 0, 1)}, keys.n)
+        mine = reliable(replies if method == "hb" else replies.where(F.col("row") < pmax))  # all rows of a bucket, one of a grid
+        decode = _median(lambda: client.decode_bits(mine, keys).agg(F.sum("value")).collect(), 1)  # noqa: B023
+        rows += [(method, name, k, n, "request_s", took), (method, name, k, n, "decode_s", decode), (method, name, k, n, "replies", mine.count())]
+    return rows
+
+
+def client_cost(spark: SparkSession, sf_dir: str, name: str = "poi_skew", ks=KS) -> DataFrame:
+    """User seconds against modulus bits."""
+    pois = reliable(poi.poi_set(spark, sf_dir, name))
+    return _frame(spark, [r for k in ks for r in _client(spark, pois, name, k)])
+
+
+def client_cost_n(spark: SparkSession, sf_dir: str, name: str = "poi_gauss", k: int = 768) -> DataFrame:
+    """User seconds against data size."""
+    whole = reliable(poi.poi_set(spark, sf_dir, name))
+    return _frame(spark, [r for n in sweep(whole.count()) for r in _client(spark, reliable(whole.orderBy("poi_id").limit(n)), name, k)])
+
+
 def _gx_disclosed(pois: DataFrame, asks: DataFrame, g: int) -> float:
     ix = exact.build_grid(pois, g)
     at = ix.place(asks.withColumn("cell_row", F.expr(cell_expr("qy", str(g)))).withColumn("cell_col", F.expr(cell_expr("qx", str(g))))).select("query_id", "col")
     return measures.disclosed(ix.place(ix.contents), at).agg(F.avg("distinct")).first()[0]
 
 
-def disclosure(spark: SparkSession, sf_dir: str, users="users_skew", name: str = "poi_skew", counts=(1000, 4000), ks=(20,), g: int = 24) -> DataFrame:
-    """POIs learned a query: buckets, grid, and the cloaking baseline by subscribers and K."""
-    pois, asks = reliable(poi.poi_set(spark, sf_dir, name)), poi.query_set(spark, sf_dir, name)
-    n = pois.count()
-    hb = buckets.build_hilbert(pois)
-    rows = [("hb", name, 0, n, "disclosed", measures.disclosed(hb.matrix, approx.choose_column(hb, asks).select("query_id", "col")).agg(F.avg("distinct")).first()[0]), ("gx", name, 0, n, "disclosed", _gx_disclosed(pois, asks, g))]
-    for c in counts:
-        for k in ks:
-            region = reliable(cloaking.regions(poi.users(spark, sf_dir, users, c), k))
-            per = cloaking.candidates(region, pois).groupBy("run").agg(F.count(F.lit(1)).alias("c"))
-            rows.append((f"cloak/{c}", name, k, n, "disclosed", region.join(per, "run").agg(F.sum(F.size("members") * F.col("c")) / F.sum(F.size("members"))).first()[0]))
+def disclosure(spark: SparkSession, sf_dir: str, pairs=(("poi_uniform", "users_uniform"), ("poi_skew", "users_skew")), counts=tuple(1000 << i for i in range(8)), ks=(20,)) -> DataFrame:
+    """POIs learned a query and as a share of all: buckets, the chosen grid, and the cloaking baseline by subscribers and K.
+
+    Counts of subscribers go up to all that the tables have; each larger count stands for all of them, once.
+    """
+    rows = []
+    for name, users in pairs:
+        pois, asks = reliable(poi.poi_set(spark, sf_dir, name)), poi.query_set(spark, sf_dir, name)
+        n, hb = pois.count(), buckets.build_hilbert(pois)
+        seen = {"hb": measures.disclosed(hb.matrix, approx.choose_column(hb, asks).select("query_id", "col")).agg(F.avg("distinct")).first()[0], "gx": _gx_disclosed(pois, asks, chosen_grid(pois)[0])}
+        rows += [(method, name, 0, n, metric, v) for method, d in seen.items() for metric, v in (("disclosed", d), ("share", d / n))]
+        there = poi.users(spark, sf_dir, users, 1 << 40).count()
+        for c in sorted({min(c, there) for c in counts}):
+            who = reliable(poi.users(spark, sf_dir, users, c))
+            for k in ks:
+                region = reliable(cloaking.regions(who, k))
+                per = cloaking.candidates(region, pois).groupBy("run").agg(F.count(F.lit(1)).alias("c"))
+                d = region.join(per, "run").agg(F.sum(F.size("members") * F.col("c")) / F.sum(F.size("members"))).first()[0]
+                rows += [(f"cloak/{c}", name, k, n, "disclosed", d), (f"cloak/{c}", name, k, n, "share", d / n)]
     return _frame(spark, rows)
 
 
-def shape_ablation(spark: SparkSession, sf_dir: str, names=("poi_uniform", "poi_skew"), g: int = 16, k: int = 768) -> DataFrame:
-    """Square against rectangular grids, raw against deflated bucket replies."""
+def shape_ablation(spark: SparkSession, sf_dir: str, names=("poi_uniform", "poi_gauss", "poi_skew"), k: int = 768) -> DataFrame:
+    """Square against rectangular grids, raw against deflated bucket replies and the share that compression leaves."""
     rows, toy = [], residues.make_keys(256, 6)
     for name in names:
         pois = reliable(poi.poi_set(spark, sf_dir, name))
-        n, ix = pois.count(), exact.build_grid(pois, g)
+        n, g = pois.count(), chosen_grid(pois)[0]
+        ix = exact.build_grid(pois, g)
         rows += [("gx/square", name, k, n, "comm_bits", shape.cost(g, g, ix.m, k)), ("gx/rect", name, k, n, "comm_bits", shape.cost(ix.cols, ix.rows, ix.m, k))]
         hb = buckets.build_hilbert(pois)
         r = compress.deflate(server.product(hb.objects(), {0: residues.request(toy, hb.t, 0, 1)}, toy.n)).first()
-        rows += [("hb/raw", name, 256, n, "reply_bytes", r["raw_bytes"]), ("hb/deflated", name, 256, n, "reply_bytes", r["sent_bytes"])]
+        rows += [("hb/raw", name, 256, n, "reply_bytes", r["raw_bytes"]), ("hb/deflated", name, 256, n, "reply_bytes", r["sent_bytes"]), ("hb/deflated", name, 256, n, "share_left", r["sent_bytes"] / r["raw_bytes"])]
     return _frame(spark, rows)
 
 

@@ -215,3 +215,92 @@ def test_fit_recovers_a_curve(spark):
 def test_scan_reads_two_columns(spark, sf):
     plan = poi.table(spark, sf, "orders").where("o_totalprice > 1000").select("o_orderkey")._jdf.queryExecution().executedPlan().toString()
     assert "PushedFilters: [IsNotNull(o_totalprice), GreaterThan(o_totalprice,1000.0)]" in plan and "o_orderdate" not in plan
+
+
+def test_boxes_by_rings_and_cells(pois, asks):
+    """The nearest box by rings equals that of all boxes; the containing one is the only one."""
+    rb, kd = buckets.build_rtree(pois), buckets.build_kd(pois)
+    key = lambda df: sorted((r["query_id"], r["col"]) for r in df.collect())
+    assert key(approx.nearest_box(rb.root, asks, rb.t, few=1)) == key(approx.nearest_box(rb.root, asks, rb.t))
+    inside = asks.crossJoin(kd.root).where("qx >= xlo and qx < xhi and qy >= ylo and qy < yhi").withColumnRenamed("bucket", "col")
+    assert key(approx.containing_box(kd.root, asks, kd.t)) == key(inside)
+
+
+def test_next_key_of_a_large_root(pois, asks, monkeypatch):
+    index = buckets.build_hilbert(pois)
+    key = lambda df: sorted((r["query_id"], r["col"]) for r in df.collect())
+    small = key(approx.choose_column(index, asks))
+    monkeypatch.setattr(approx, "BROADCAST_ROOT", 1)
+    assert key(approx.choose_column(index, asks)) == small
+
+
+@pytest.mark.parametrize("quality", ["perimeter", "area"])
+def test_distributed_rtree_cuts(pois, monkeypatch, quality):
+    """Levels cut by distributed extents give the tree that one task gives."""
+    key = lambda ix: sorted(tuple(r) for r in ix.root.collect())
+    whole = key(buckets.build_rtree(pois, quality))
+    monkeypatch.setattr(buckets, "LOCAL_ROWS", 300)
+    monkeypatch.setattr(buckets, "BLOCK_ROWS", 100)
+    assert key(buckets.build_rtree(pois, quality)) == whole
+
+
+def test_rows_are_dealt_by_ones(pois):
+    """The server's partitions hold whole rows, and about the same number of 1 bits each."""
+    objects = buckets.build_hilbert(pois).objects()
+    dealt = server.arranged(objects, 4).withColumn("part", F.spark_partition_id()).withColumn("ones", matrix.ones("obj"))
+    per = [r["w"] for r in dealt.groupBy("part").agg(F.sum("ones").alias("w")).collect()]
+    assert len(per) == 4 and max(per) < 1.3 * sum(per) / 4 and dealt.groupBy("row").agg(F.countDistinct("part").alias("c")).agg(F.max("c")).first()[0] == 1
+
+
+def test_owners_against_a_fine_lattice(pois):
+    """Witnesses are nearest to their owner, and no place of a lattice has a nearest POI that is no owner."""
+    own = voronoi.owners(voronoi.grid_boxes(pois.sparkSession, 4), pois, ["cell_row", "cell_col"]).collect()
+    xy = np.array([(r["qx"], r["qy"]) for r in pois.collect()], float)
+    for r in own:
+        assert np.hypot(r["qx"] - r["wx"], r["qy"] - r["wy"]) <= np.hypot(*(xy - (r["wx"], r["wy"])).T).min() + 100
+    held = {}
+    for r in own:
+        held.setdefault((r["cell_row"], r["cell_col"]), set()).add((r["qx"], r["qy"]))
+    side, step = poi.SIDE, poi.SIDE // 80
+    for x in range(step // 2, side, step):
+        for y in range(step // 2, side, step):
+            best = tuple(int(v) for v in xy[np.hypot(*(xy - (x, y)).T).argmin()])
+            near = {p for p in map(tuple, xy[np.hypot(*(xy - (x, y)).T) <= np.hypot(best[0] - x, best[1] - y) + 1e-3].astype(int).tolist())}
+            assert held[(y - 1) * 4 // side, (x - 1) * 4 // side] & near
+
+
+def test_idle_movers_are_forgotten(spark, tmp_path):
+    import time
+
+    from privnn.streaming import moves as live
+
+    path = str(tmp_path / "runs")
+    schema = "user_id long, tick int, members array<long>"
+    for part, rows in enumerate(([(1, 0, [1, 2, 3]), (1, 1, [1, 2])], [(2, 100, [2, 9])], [(2, 101, [2])], [(1, 102, [1, 7, 8])])):
+        spark.createDataFrame(rows, schema).coalesce(1).write.parquet(f"{path}/part={part}")
+        time.sleep(1.1)
+    spark.conf.set("spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(path)
+    got = {(r["user_id"], r["tick"]): r["suspects"] for r in live.run(live.running_suspects(stream)).collect()}
+    assert got == {(1, 0): 3, (1, 1): 2, (2, 100): 2, (2, 101): 1, (1, 102): 3}
+
+
+def test_published_versions_stay(spark, pois, tmp_path):
+    from privnn.operators import index as versions
+
+    ix = buckets.build_hilbert(pois)
+    versions.publish(ix, str(tmp_path / "ix"), 1)
+    with pytest.raises(ValueError):
+        versions.publish(ix, str(tmp_path / "ix"), 1)
+
+
+def test_every_oracle_parses(sf):
+    import duckdb
+
+    from privnn import queries
+
+    con = duckdb.connect()
+    for t in "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split():
+        con.execute(f"create view {t} as select * from '{sf}/{t}.parquet'")
+    for name, sql in queries.ORACLES.items():
+        con.execute(f"explain {sql}"), name
