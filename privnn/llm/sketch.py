@@ -12,7 +12,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .common import blocks, lean, mix, packed_batches, text_bytes, to_slices
+from .common import blocks, checkpoint, lean, mix, packed_batches, text_bytes, to_slices
 
 DEPTH, MIN_LOG2, MAX_LOG2, SLICES_LOG2, FLUSH = 2, 16, 29, 4, 1_000_000
 _SALT = [0x243F6A8885A308D3, 0x13198A2E03707344, 0xA4093822299F31D0]
@@ -114,8 +114,8 @@ def build(texts: DataFrame, hashes, log2: int) -> Sketch:
     partial = to_slices(texts.mapInArrow(lean(count), "slice int, kind int, blob binary"), DEPTH << SLICES_LOG2)
     bits = [np.zeros(1 << (log2 - 3), np.uint8) for _ in range(DEPTH)]
     size = 1 << (cut - 3)
-    # one job for all slices: they are 2 x 2^log2 bits together, 128 MB at most
-    for s, blob in partial.mapInArrow(lean(merge), "slice int, bits binary").collect():
+    # merged by all tasks at once, then fetched slice by slice: together they are 2 x 2^log2 bits, 128 MB at most
+    for s, blob in checkpoint(partial.mapInArrow(lean(merge), "slice int, bits binary")).toLocalIterator():
         row, k = s >> SLICES_LOG2, s & ((1 << SLICES_LOG2) - 1)
         bits[row][k * size : (k + 1) * size] = np.frombuffer(blob, np.uint8)
     return Sketch(log2, bits)
