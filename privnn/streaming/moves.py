@@ -112,9 +112,9 @@ def running_suspects(runs: DataFrame, idle_hours: int = 24):
                 self.handle.registerTimer((self.left.get()[1] + 1 + idle_hours) * hour)
                 yield pd.DataFrame(out, columns=["user_id", "tick", "suspects"])
 
-        def handleExpiredTimer(self, key, timers, expired):
+        def handleExpiredTimer(self, key, timerValues, expiredTimerInfo):  # named as Spark names them
             self.left.clear()
-            yield pd.DataFrame({"user_id": pd.Series([], dtype="int64"), "tick": pd.Series([], dtype="int32"), "suspects": pd.Series([], dtype="int32")})
+            return iter(())
 
         def close(self):
             pass
