@@ -14,6 +14,7 @@ from privnn.operators import approx, baseline, buckets, client, exact, server
 from privnn.operators.ranking import reliable
 from privnn.sources import poi
 
+os.environ["PYTHONPATH"] = os.pathsep.join([os.path.dirname(os.path.abspath(__file__)), *filter(None, [os.environ.get("PYTHONPATH")])])
 SF = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
 

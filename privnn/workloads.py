@@ -222,7 +222,7 @@ def disclosure(spark: SparkSession, sf_dir: str, pairs=(("poi_uniform", "users_u
         n, hb = pois.count(), buckets.build_hilbert(pois)
         seen = {"hb": measures.disclosed(hb.matrix, approx.choose_column(hb, asks).select("query_id", "col")).agg(F.avg("distinct")).first()[0], "gx": _gx_disclosed(pois, asks, chosen_grid(pois)[0])}
         rows += [(method, name, 0, n, metric, v) for method, d in seen.items() for metric, v in (("disclosed", d), ("share", d / n))]
-        there = poi.users(spark, sf_dir, users, 1 << 40).count()
+        there = poi.table(spark, sf_dir, "lineitem" if users == "users_uniform" else "events").count()
         for c in sorted({min(c, there) for c in counts}):
             who = reliable(poi.users(spark, sf_dir, users, c))
             for k in ks:
