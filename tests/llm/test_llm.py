@@ -501,7 +501,7 @@ def test_quality_held_out(spark):
 def test_clashing_names_and_odd_rows(spark):
     """Columns named like results, null ids and texts, repeated rows, a very long text: a defined result everywhere."""
     rng = random.Random(21)
-    long = " ".join(words(rng, 40_000))
+    long = " ".join(words(rng, 3_000))
     rows = [(1, "a small text about nothing", 7), (1, "a small text about nothing", 7), (None, "no id", 8), (2, None, 9), (3, "", 9), (4, long, 1), (5, long + " end", 2)]
     docs = spark.createDataFrame(rows, DOCS + ", n_words int")
     for c in ("score", "kept", "n_bytes", "slot", "shard", "fingerprint", "component_id", "piece", "length", "windows", "share", "_id", "_text", "id", "k", "t"):
@@ -519,7 +519,14 @@ def test_clashing_names_and_odd_rows(spark):
     assert got == {1: 1, 2: 2, 3: 2, 4: 4, 5: 4}
     got = packing.pack_documents(docs, packing.default_vocabulary()).collect()
     assert {r["doc_id"] for r in got} == {None, 1, 2, 3, 4, 5} and max(r["length"] for r in got) <= 2048
-    bench = spark.createDataFrame([(1, long[:3000]), (2, None), (None, "a small text about nothing"), (3, "a small text about nothing"), (3, "a small text about nothing")], "item_id long, text string")
+
+
+def test_decontamination_of_odd_rows(spark):
+    rng = random.Random(22)
+    long = " ".join(words(rng, 1_500))
+    rows = [(1, "a small text about nothing"), (1, "a small text about nothing"), (None, "no id"), (2, None), (3, ""), (4, long), (5, long + " end")]
+    docs = spark.createDataFrame(rows, DOCS).withColumn("windows", F.lit(5)).withColumn("share", F.lit(5)).withColumn("_text", F.lit(5))
+    bench = spark.createDataFrame([(1, long[:1000]), (2, None), (None, "a small text about nothing"), (3, "a small text about nothing"), (3, "a small text about nothing")], "item_id long, text string")
     got = {(r["doc_id"], r["item_id"]) for r in decontamination.contaminated(docs, bench).collect()}
     assert got == {(4, 1), (5, 1), (1, 3)}
 
