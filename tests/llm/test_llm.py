@@ -594,3 +594,70 @@ def test_chat_spans_by_given_token_counts(spark):
     rows = [(1, t, "assistant" if t % 2 else "user", f"turn {t}", 10) for t in range(12)]
     got = chat_format.format_windows(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string, tokens int"), budget=30, history=1, token_col="tokens").collect()
     assert [r["formatted"].count("<|im_start|>") - r["carried"] for r in sorted(got, key=lambda r: r["window"])] == [3, 2, 2, 2, 2, 1]
+
+
+def test_pipeline_stages_against_brute_force(spark, tmp_path, sf):
+    """Each stage on what the stage before it kept; the whole run gives the same rows."""
+    import corpus_pipeline
+
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    base = docs.collect()
+    rng = random.Random(8)
+    items = [r["text"] for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()]
+    texts = [r["text"] for r in base if r["text"] and len(r["text"].split()) > 120]
+    extra, at = [], 10_000_000
+    for t in texts[:8]:  # near copies, exact copies, a passage and a leak in each of some good documents
+        w = t.split(" ")
+        near = list(w)
+        near[rng.randrange(len(near))] = "edited"
+        for text in (" ".join(near), t, " ".join(w[:70]) + " " + texts[9], t + "\n" + items[at % len(items)]):
+            extra.append((at, text, "en", "planted", len(text)))
+            at += 1
+    extra += [(at, None, None, None, None), (at + 1, "", "en", "x", 0)]
+    d = str(tmp_path / "tables")
+    docs.select(*corpus_pipeline.COLUMNS).unionByName(spark.createDataFrame(extra, docs.select(*corpus_pipeline.COLUMNS).schema)).coalesce(2).write.parquet(f"{d}/documents.parquet")
+    for t in ("labels", "benchmark"):
+        spark.read.parquet(f"{sf}/{t}.parquet").write.parquet(f"{d}/{t}.parquet")
+    docs = spark.read.parquet(f"{d}/documents.parquet")
+    rows = {}
+    for name, stage in corpus_pipeline.STAGES:
+        out = stage(spark, docs, d)
+        if name != "packing":
+            assert out.columns == docs.columns, name
+            out.write.parquet(str(tmp_path / name))
+            rows[name], docs = spark.read.parquet(str(tmp_path / name)).collect(), spark.read.parquet(str(tmp_path / name))
+        else:
+            rows[name] = out.collect()
+    weight, bias = quality_classifier.fit(spark.read.parquet(f"{d}/documents.parquet"), spark.read.parquet(f"{d}/labels.parquet"))
+    good = []
+    for r in spark.read.parquet(f"{d}/documents.parquet").collect():
+        data = np.frombuffer((r["text"] or "").encode(), np.uint8)
+        bucket = quality_classifier.features(data, np.array([0, len(data)]))[0]
+        if 1 / (1 + np.exp(-(bias + (weight[bucket].mean() if len(bucket) else 0.0)))) >= quality_classifier.THRESHOLD:
+            good.append(r["doc_id"])
+    assert sorted(r["doc_id"] for r in rows["quality"]) == sorted(good)
+    groups = _exact_groups([(r["doc_id"], r["text"]) for r in rows["quality"]])
+    assert sorted(r["doc_id"] for r in rows["near_duplicates"]) == sorted({i for i, c in groups.items() if i == c})
+    flags = brute_removed(sorted((r["doc_id"], (r["text"] or "").encode()) for r in rows["near_duplicates"]), None, 100)
+    before = {r["doc_id"]: (r["text"] or "").encode() for r in rows["near_duplicates"]}
+    for r in rows["repeated_passages"]:
+        left = bytes(x for x, g in zip(before[r["doc_id"]], flags[r["doc_id"]]) if not g)
+        assert r["text"] == left.decode("utf-8", "ignore") and r["n_chars"] == len(r["text"])
+    gone = {r["doc_id"] for r in rows["repeated_passages"]} - {r["doc_id"] for r in rows["benchmark_leaks"]}
+    whole = {r["doc_id"] for r in rows["repeated_passages"] if any(len(i.split()) >= 8 and i in r["text"] for i in items)}
+    assert whole <= gone
+    for r in rows["repeated_passages"]:
+        if r["doc_id"] in gone:  # shares half of a run of eight words with an item, numbers and names aside
+            low = r["text"].lower().split()
+            mine = {tuple(low[i : i + 4]) for i in range(len(low) - 3)}
+            assert any(mine & {tuple(x[j : j + 4]) for j in range(len(x) - 3)} for x in (i.lower().split() for i in items))
+    tokens = packing.WordTokens(packing.default_vocabulary())
+    want = sum(len(tokens.batch([r["text"] or ""])[0]) for r in rows["benchmark_leaks"])
+    by = {}
+    for r in rows["packing"]:
+        by.setdefault(r["sequence_id"], []).append((r["offset"], r["length"]))
+    assert sum(n for s in by.values() for _, n in s) == want and all(sum(n for _, n in s) <= 2048 for s in by.values())
+    lengths = [r["length"] for r in rows["packing"]]
+    assert len(by) <= best_fit_decreasing(lengths, 2048)
+    key = lambda r: (r["doc_id"], r["piece"], r["start"], r["length"], r["ids_crc32"])
+    assert Counter(map(key, corpus_pipeline.run(spark, d).collect())) == Counter(map(key, rows["packing"]))
