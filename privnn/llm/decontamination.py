@@ -1,9 +1,9 @@
 """Benchmark decontamination by templates, with built-in functions only.
 
 Numbers, names and units after numbers become typed placeholders, one word staying one word. A capital where a sentence
-may begin is a name or none, so each text has two templates, and windows of either are keys; a document's second one is
-looked at if it holds a window of the first, so most documents have one template only. Windows of
-template words are joined by hash with those of the benchmark; a document is contaminated by an item if one occurrence
+may begin is a name or none, so each text has two templates, and windows of either are keys. Windows of
+template words are joined by hash with those of the benchmark, in documents that hold a few words in a row, at one of the
+places from which no window can stay clear, as some item has them (``_met_blocks``: no window is lost); a document is contaminated by an item if one occurrence
 in it holds enough of the item's windows and the values in its slots correspond one to one, so that a re-parameterised
 question is caught and a chance template is not.
 """
@@ -58,11 +58,38 @@ def _windows(rows: DataFrame, key: str, width: int) -> DataFrame:
     return each.select(key, F.inline(_runs(F.sequence(F.lit(1), F.size("_a") - width + 1), "_a", width)))
 
 
+def _both(rows: DataFrame, key: str) -> DataFrame:
+    """(key, _a, _b): hashes of the words of the first and of the second template."""
+    pieces = F.arrays_zip(*(F.split(template(F.col("_text"), starts), _SPACES).alias(name) for name, starts in (("a", False), ("b", True))))
+    rows = rows.select(key, F.filter(pieces, lambda p: p["a"] != "").alias("_pieces"))
+    return rows.select(key, F.transform("_pieces", lambda p: F.xxhash64(p["a"])).alias("_a"), F.transform("_pieces", lambda p: F.xxhash64(p["b"])).alias("_b"))
+
+
+def _blocks(each: DataFrame, key: str, size: int, step: int) -> DataFrame:
+    """(key, hash) of the runs of ``size`` words of either template that start at every ``step``-th place."""
+    long = F.size("_a") >= size  # not a filter, which would make the words once more
+    runs = lambda c: F.transform(F.sequence(F.lit(1), F.size("_a") - size + 1, F.lit(step)), lambda i: F.xxhash64(F.slice(c, i, size)))
+    return each.select(key, F.explode(F.when(long, F.array_union(runs("_a"), runs("_b")))).alias("_h"))
+
+
+def _met_blocks(docs: DataFrame, items: DataFrame, widths: list[int]) -> DataFrame:
+    """(_doc) of the documents that may hold a window of an item, by either template.
+
+    A window of at least 2 s - 1 words holds one of a document's blocks of s words that start at multiples of s, whole;
+    an item with that window has these s words at some place. A block is 4 words for windows of 7 and more, else 2.
+    """
+    each, theirs, out = _both(docs, "_doc"), _both(items, "_item"), None
+    for size in sorted({4 if w >= 7 else 2 for w in widths}):
+        mine = _blocks(each, "_doc", size, size)
+        side = _blocks(theirs, "_item", size, 1).select("_h").distinct()
+        part = mine.join(F.broadcast(side) if side.count() <= BROADCAST_ROWS else side, "_h", "left_semi").select("_doc")
+        out = part if out is None else out.unionByName(part)
+    return out.distinct()
+
+
 def _windows_at_starts(rows: DataFrame, key: str, width: int) -> DataFrame:
     """The same of the template with names at the starts of sentences, only where the two differ."""
-    both = F.filter(F.arrays_zip(*(F.split(template(F.col("_text"), starts), _SPACES).alias(name) for name, starts in (("a", False), ("b", True)))), lambda p: p["a"] != "")
-    pieces = rows.select(key, both.alias("_pieces"))
-    each = pieces.select(key, F.transform("_pieces", lambda p: F.xxhash64(p["a"])).alias("_a"), F.transform("_pieces", lambda p: F.xxhash64(p["b"])).alias("_b"))
+    each = _both(rows, key)
     n = F.size("_a")
     each = each.where(n >= width).withColumn("_caps", F.filter(F.sequence(F.lit(1), n), lambda i: F.get("_a", i - 1) != F.get("_b", i - 1)))
     places = F.array_distinct(F.flatten(F.transform("_caps", lambda c: F.sequence(F.greatest(F.lit(1), c - width + 1), F.least(c, n - width + 1)))))
@@ -123,9 +150,9 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, co
             out = part if out is None else out.unionByName(part)
         return out
 
-    first = checkpoint(met(base, _windows).distinct())
-    base = checkpoint(base.join(first.select("_doc").distinct(), "_doc", "left_semi"))
-    found = checkpoint(first.unionByName(met(base, _windows_at_starts)).distinct())
+    sought = words.where(F.size("_words") > SHORT).select("_item", "_text")
+    base = checkpoint(base.join(_met_blocks(base, sought, widths), "_doc", "left_semi"))
+    found = checkpoint(met(base, _windows).unionByName(met(base, _windows_at_starts)).distinct())
     # counts by document and window first: a window that fills a document is one row here
     shared = found.select("_doc", "_h", "_w").distinct().join(F.broadcast(wanted) if small else wanted, ["_h", "_w"])
     pairs = shared.groupBy("_doc", "_item").agg(F.countDistinct("_own").alias("windows"), F.countDistinct("_ipos").alias("_found")).join(F.broadcast(total) if small else total, "_item")

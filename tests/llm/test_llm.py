@@ -489,6 +489,17 @@ def test_decontamination_names_at_starts_and_long_runs(spark):
     assert {k: v for k, v in got.items() if k != (7, 1)} == {(1, 1): False, (3, 2): True, (5, 3): True, (8, 1): False}
 
 
+def test_decontamination_where_each_window_has_a_name_at_a_start(spark):
+    """No window of the first template is shared, so only the second one tells."""
+    text = "Tom has 5 red apples. Ann eats 2 of them. Bob finds 9 in a bag. Sue sells 4 at noon."
+    other = text.replace("Tom", "Max").replace("Ann", "Eva").replace("Bob", "Jim").replace("Sue", "Liz").replace("5", "7").replace("9", "8")
+    short, copy = "Tom has six. Ann too.", "Max has six. Eva too."
+    bench = spark.createDataFrame([(1, text), (2, short)], "item_id long, text string")
+    docs = [(1, f"Words that stand before it all. {other} More words are here."), (2, copy), (3, "The sun is up. We go out. Then it rains. All run home.")]
+    got = {(r["doc_id"], r["item_id"]) for r in decontamination.contaminated(spark.createDataFrame(docs, "doc_id long, text string"), bench).collect()}
+    assert got == {(1, 1), (2, 2)}
+
+
 def test_quality_held_out(spark):
     sf = "/root/testdata/sf0.01"
     rows = quality_classifier.query(spark, sf).join(spark.read.parquet(f"{sf}/labels.parquet"), "doc_id").where("held_out").collect()
