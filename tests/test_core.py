@@ -269,6 +269,12 @@ def test_owners_against_a_fine_lattice(pois):
             assert held[(y - 1) * 4 // side, (x - 1) * 4 // side] & near
 
 
+def test_toy_requests_cover_more_columns_than_they_name():
+    from privnn.queries import costs
+
+    assert costs._toy(20) == costs._Y[:20] and costs._toy(735) == costs._Y + [1] * 335
+
+
 def test_idle_movers_are_forgotten(spark, tmp_path):
     import time
 
