@@ -269,6 +269,24 @@ def test_owners_against_a_fine_lattice(pois):
             assert held[(y - 1) * 4 // side, (x - 1) * 4 // side] & near
 
 
+def test_owners_of_a_full_box():
+    """100,000 sites around a box: those inside, and on its edges whoever is nearest, in time that grows with n log n."""
+    import time
+
+    rng = np.random.default_rng(3)
+    x, y = rng.random((2, 100_000)) * 3e8
+    start = time.monotonic()
+    at, wx, wy = voronoi._pieces(x, y, (1e8, 1e8, 2e8, 2e8))
+    assert time.monotonic() - start < 20
+    held = set(at.tolist())
+    assert held >= set(np.flatnonzero((np.abs(x - 1.5e8) <= 5e7) & (np.abs(y - 1.5e8) <= 5e7)).tolist())
+    for v in np.linspace(1e8, 2e8, 50):
+        for px, py in ((v, 1e8), (v, 2e8), (1e8, v), (2e8, v)):
+            assert int(np.hypot(x - px, y - py).argmin()) in held
+    for i, px, py in list(zip(at.tolist(), wx.tolist(), wy.tolist(), strict=True))[::97]:
+        assert np.hypot(x[i] - px, y[i] - py) <= np.hypot(x - px, y - py).min() + 1
+
+
 def test_toy_requests_cover_more_columns_than_they_name():
     from privnn.queries import costs
 
