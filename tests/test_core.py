@@ -287,6 +287,14 @@ def test_owners_of_a_full_box():
         assert np.hypot(x[i] - px, y[i] - py) <= np.hypot(x - px, y - py).min() + 1
 
 
+def test_brute_force_beyond_its_bound_leaves_cells_out(pois, monkeypatch):
+    asks = pois.limit(40).select(F.col("poi_id").alias("query_id"), (F.col("qx") + 5).alias("qx"), "qy")
+    whole = {tuple(r) for r in baseline.nn_brute(pois, asks, 3).collect()}
+    monkeypatch.setattr(baseline, "PAIRS", 10)
+    monkeypatch.setattr(baseline, "BROADCAST_QUERIES", 100)
+    assert {tuple(r) for r in baseline.nn_brute(pois, asks, 3).collect()} == whole
+
+
 def test_toy_requests_cover_more_columns_than_they_name():
     from privnn.queries import costs
 
