@@ -247,8 +247,10 @@ def shape_ablation(spark: SparkSession, sf_dir: str, names=("poi_uniform", "poi_
     return _frame(spark, rows)
 
 
-def recursion(spark: SparkSession, sf_dir: str, sizes=(1_000, 100_000, 10_000_000), k: int = 768) -> DataFrame:
-    """Bits and products of the flat and of the recursive fetch, by formula."""
+def recursion(spark: SparkSession, sf_dir: str, sizes=None, k: int = 768) -> DataFrame:
+    """Bits and products of the flat and of the recursive fetch, by formula; sets are the orders of each year."""
+    if sizes is None:
+        sizes = sorted(r["count"] for r in poi.table(spark, sf_dir, "orders").groupBy(F.year("o_orderdate")).count().collect())
     rows = []
     for n in sizes:
         t = buckets.side_of(n)

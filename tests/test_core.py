@@ -295,6 +295,22 @@ def test_brute_force_beyond_its_bound_leaves_cells_out(pois, monkeypatch):
     assert {tuple(r) for r in baseline.nn_brute(pois, asks, 3).collect()} == whole
 
 
+def test_least_shape_of_sizes_that_are_not_round():
+    for n in range(5_000, 5_400, 7):
+        for m in (1, 3, 64, 640):
+            r, c = shape.best(n, m, "argmin")
+            assert r * c >= n and shape.cost(c, r, m, 1) == min(shape.cost(-(-n // x), x, m, 1) for x in range(1, n + 1))
+
+
+def test_sizes_are_read_from_orders(spark):
+    from privnn import queries, workloads
+
+    sf = "/root/testdata/sf0.001"
+    orders = spark.read.parquet(f"{sf}/orders.parquet").count()
+    assert queries.QUERIES["root_reveal"](spark, sf).agg(F.sum("n")).first()[0] == orders
+    assert sum(workloads.recursion(spark, sf).select("n").distinct().toPandas()["n"]) <= orders
+
+
 def test_toy_requests_cover_more_columns_than_they_name():
     from privnn.queries import costs
 
