@@ -12,6 +12,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
+from pyspark.core.broadcast import Broadcast
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -128,8 +129,8 @@ def ratio(data: np.ndarray, offsets: np.ndarray, model: np.ndarray) -> np.ndarra
     return (sums[offsets[1:]] - sums[offsets[:-1]]) / np.maximum(n, 1)
 
 
-def scored(pages: DataFrame, model: np.ndarray, url_col: str = "url") -> DataFrame:
-    shared = pages.sparkSession.sparkContext.broadcast(model)
+def scored(pages: DataFrame, shared: Broadcast, url_col: str = "url") -> DataFrame:
+    """``pages`` with ``ratio`` under the model that is broadcast."""
 
     def run(batches):
         for batch in batches:
@@ -142,10 +143,10 @@ def scored(pages: DataFrame, model: np.ndarray, url_col: str = "url") -> DataFra
     return pages.mapInArrow(lean(run), ", ".join(f"`{c}` {t}" for c, t in pages.dtypes) + ", ratio double")
 
 
-def calibrate(labelled: DataFrame, model: np.ndarray) -> float:
+def calibrate(labelled: DataFrame, shared: Broadcast) -> float:
     """Threshold of best balanced accuracy on these labelled URLs, from a histogram of BINS cells over -10..10."""
     cell = F.greatest(F.lit(0), F.least(F.lit(BINS - 1), F.floor((F.col("ratio") + 10) / 20 * BINS)))
-    rows = scored(labelled, model).groupBy(cell.alias("cell"), "label").agg(F.count(F.lit(1)).alias("n")).collect()
+    rows = scored(labelled, shared).groupBy(cell.alias("cell"), "label").agg(F.count(F.lit(1)).alias("n")).collect()
     good, bad = np.zeros(BINS), np.zeros(BINS)
     for c, label, n in rows:
         (good if label == "allow" else bad)[int(c)] += n
@@ -169,9 +170,10 @@ def filter_urls(pages: DataFrame, rules=RULES, url_col: str = "url") -> DataFram
     ruled = with_rules(pages.drop(*drop), rules, url_col)
     labelled = ruled.where(F.col("_by_rule").isNotNull() & F.col(url_col).isNotNull()).select(F.col(url_col).alias("url"), F.col("_by_rule").alias("label"))
     kept_back = F.pmod(F.xxhash64("url"), F.lit(FOLDS)) == 0
-    model = train(labelled.where(~kept_back))
-    threshold = calibrate(labelled.where(kept_back), model)
-    out = scored(ruled, model, url_col)
+    # one broadcast for both passes: every executor keeps a copy of each on its disk
+    shared = pages.sparkSession.sparkContext.broadcast(train(labelled.where(~kept_back)))
+    threshold = calibrate(labelled.where(kept_back), shared)
+    out = scored(ruled, shared, url_col)
     return out.withColumn("verdict", F.coalesce("_by_rule", F.when(F.col("ratio") >= threshold, "allow").otherwise("block"))).drop("_by_rule")
 
 

@@ -672,3 +672,10 @@ def test_pipeline_stages_against_brute_force(spark, tmp_path, sf):
     assert len(by) <= best_fit_decreasing(lengths, 2048)
     key = lambda r: (r["doc_id"], r["piece"], r["start"], r["length"], r["ids_crc32"])
     assert Counter(map(key, corpus_pipeline.run(spark, d).collect())) == Counter(map(key, rows["packing"]))
+
+
+def test_urls_are_judged_and_calibrated_by_one_broadcast(spark, monkeypatch):
+    sent, send = [], type(spark.sparkContext).broadcast
+    monkeypatch.setattr(type(spark.sparkContext), "broadcast", lambda self, value: sent.append(value) or send(self, value))
+    taught = [(i, f"http://{'good' if i % 2 else 'pills'}{i}.{'org/about' if i % 2 else 'com/de/buy-now'}/{i}") for i in range(60)]
+    assert url_filter.filter_urls(spark.createDataFrame(taught, "page_id long, url string")).count() == 60 and len(sent) == 1
