@@ -460,7 +460,7 @@ def _joined(one: DataFrame, words: int, similarity: float, total: int, slices: i
 
     # a prefix is a fifth of a set, so a sketch in which half of the single hashes look repeated still keeps them apart
     bound = sketch.build(one.select("t"), lambda d, o: distinct_shingles(d, o, words)[1], sketch.width_log2(total // 24))
-    seen = one.sparkSession.sparkContext.broadcast((bound.log2, bound.bits))
+    seen = one.sparkSession.sparkContext.broadcast(bound)
     met = checkpoint(_candidates(one, seen, words, similarity, slices, False).distinct())
     edges = verified(checkpoint(across(met.where("r is not null"), found)))
     found = components(found.select("v", F.col("component").alias("r")).unionByName(edges))

@@ -50,10 +50,15 @@ def decode(blob: bytes) -> np.ndarray:
 
 
 class Sketch:
-    """Merged sketch as bitmaps of the cells that were hit twice or more."""
+    """Merged sketch as bitmaps of the cells that were hit twice or more, from what ``build`` gives."""
 
-    def __init__(self, log2: int, bits: list[np.ndarray]):
-        self.log2, self.bits = log2, bits
+    def __init__(self, log2: int, packed: list[list[bytes | None]]):
+        self.log2, size = log2, 1 << (log2 - SLICES_LOG2 - 3)
+        self.bits = [np.zeros(1 << (log2 - 3), np.uint8) for _ in packed]
+        for row, parts in zip(self.bits, packed, strict=True):
+            for k, blob in enumerate(parts):
+                if blob is not None:
+                    row[k * size : (k + 1) * size] = np.frombuffer(pa.decompress(blob, size, codec="zstd"), np.uint8)
 
     def repeated(self, h: np.ndarray) -> np.ndarray:
         out = np.ones(len(h), bool)
@@ -63,9 +68,12 @@ class Sketch:
         return out
 
 
-def build(texts: DataFrame, hashes, log2: int) -> Sketch:
-    """Sketch of ``hashes(bytes, offsets)`` over all rows of the one string column of ``texts``."""
-    spark = texts.sparkSession
+def build(texts: DataFrame, hashes, log2: int) -> tuple[int, list[list[bytes | None]]]:
+    """What a task makes a ``Sketch`` of: that of ``hashes(bytes, offsets)`` over the one string column of ``texts``.
+
+    Bitmaps are sparse, so they stay compressed, slice by slice, until a task reads them: the checkpoint, the driver and
+    the copies that each executor keeps of the broadcast hold a part of their size.
+    """
     cut = log2 - SLICES_LOG2
 
     def flush(parts):
@@ -109,13 +117,11 @@ def build(texts: DataFrame, hashes, log2: int) -> Sketch:
                 # a cell that a task saw twice comes in both lists, and counts one from each
                 mine[at] = np.minimum(mine[at] + 1, 2) if kind == 1 else 2
         for s, mine in counts.items():
-            yield pa.RecordBatch.from_arrays([pa.array([s], pa.int32()), pa.array([np.packbits(mine >= 2).tobytes()], pa.binary())], ["slice", "bits"])
+            yield pa.RecordBatch.from_arrays([pa.array([s], pa.int32()), pa.array([pa.compress(np.packbits(mine >= 2).tobytes(), codec="zstd", asbytes=True)], pa.binary())], ["slice", "bits"])
 
     partial = to_slices(texts.mapInArrow(lean(count), "slice int, kind int, blob binary"), DEPTH << SLICES_LOG2)
-    bits = [np.zeros(1 << (log2 - 3), np.uint8) for _ in range(DEPTH)]
-    size = 1 << (cut - 3)
+    packed: list[list[bytes | None]] = [[None] * (1 << SLICES_LOG2) for _ in range(DEPTH)]
     # merged by all tasks at once, then fetched slice by slice: together they are 2 x 2^log2 bits, 128 MB at most
     for s, blob in checkpoint(partial.mapInArrow(lean(merge), "slice int, bits binary")).toLocalIterator():
-        row, k = s >> SLICES_LOG2, s & ((1 << SLICES_LOG2) - 1)
-        bits[row][k * size : (k + 1) * size] = np.frombuffer(blob, np.uint8)
-    return Sketch(log2, bits)
+        packed[s >> SLICES_LOG2][s & ((1 << SLICES_LOG2) - 1)] = bytes(blob)
+    return log2, packed

@@ -113,7 +113,7 @@ def dedup_substrings(docs: DataFrame, width: int = 20, id_col: str = "doc_id", t
     base = keyed(docs, id_col, text_col, carry)
     total = size_of(base)
     bound = sketch.build(base.select("_text"), lambda d, o: windows(d, o, width, 1)[2], sketch.width_log2(total // 6))
-    shared = docs.sparkSession.sparkContext.broadcast((bound.log2, bound.bits))
+    shared = docs.sparkSession.sparkContext.broadcast(bound)
 
     def find(slices):
         def run(batches):

@@ -204,7 +204,7 @@ def dedup_suffixes(docs: DataFrame, width: int = 100, id_col: str = "doc_id", te
     base = keyed(docs, id_col, text_col, carry)
     total = size_of(base)
     bound = sketch.build(base.select("_text"), lambda d, o: anchors(d, o, width)[3], sketch.width_log2(total // 30))
-    shared = docs.sparkSession.sparkContext.broadcast((bound.log2, bound.bits))
+    shared = docs.sparkSession.sparkContext.broadcast(bound)
 
     def find(slices):
         def run(batches):

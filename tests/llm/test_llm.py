@@ -679,3 +679,16 @@ def test_urls_are_judged_and_calibrated_by_one_broadcast(spark, monkeypatch):
     monkeypatch.setattr(type(spark.sparkContext), "broadcast", lambda self, value: sent.append(value) or send(self, value))
     taught = [(i, f"http://{'good' if i % 2 else 'pills'}{i}.{'org/about' if i % 2 else 'com/de/buy-now'}/{i}") for i in range(60)]
     assert url_filter.filter_urls(spark.createDataFrame(taught, "page_id long, url string")).count() == 60 and len(sent) == 1
+
+
+def test_sketch_travels_compressed_and_says_the_same(spark):
+    rng = np.random.default_rng(3)
+    values = rng.integers(0, 1 << 20, 3000, dtype=np.uint64).repeat(1 + (np.arange(3000) % 7 == 0))
+    texts = spark.createDataFrame([(" ".join(map(str, part)),) for part in np.array_split(values, 40)], "t string").repartition(6)
+    hashes = lambda data, offsets: np.array([int(w) for row in range(len(offsets) - 1) for w in data[offsets[row] : offsets[row + 1]].tobytes().split()], np.uint64)
+    log2, packed = sketch.build(texts, hashes, 20)
+    assert sum(len(blob) for parts in packed for blob in parts if blob) < sketch.DEPTH * (1 << 20) // 8 / 4
+    seen, count = sketch.Sketch(log2, packed), Counter(values.tolist())
+    some = np.array(sorted(count), np.uint64)
+    again = np.array([count[x] > 1 for x in some.tolist()])
+    assert seen.repeated(some[again]).all() and seen.repeated(some[~again]).mean() < 0.05
