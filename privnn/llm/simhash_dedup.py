@@ -227,6 +227,8 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 CROWD = 16  # members of a key from which pairs already joined by verified chains are not verified again
 LOOK = 8  # greatest distance of fingerprints that are verified first
+IDS = 1_000_000  # ids or keys of texts that are broadcast, so that the texts need not move
+LIVE_KEYS = 4_000_000  # keys of crowds that are broadcast
 CELLS = 64  # cells of the histograms that bound what two sets share
 
 
@@ -262,11 +264,10 @@ def prefix_keys(row: np.ndarray, h: np.ndarray, repeated: np.ndarray, similarity
     return order[(rank <= size - np.ceil(similarity * size - 1e-9)) & repeated[order]]
 
 
-def _candidates(docs: DataFrame, seen, words: int, similarity: float, slices: int, crowds: bool) -> DataFrame:
-    """Pairs (v, r) of docs (id, t) that share a key and may reach the similarity; (id, null) names members of a crowd.
+def _slices_of(docs: DataFrame, seen, words: int, similarity: float, slices: int, own, keys=None) -> DataFrame:
+    """(slice, blob) of docs (id, t, ..): prefix keys, the point of each, and what ``own`` tells of these points.
 
-    Keys of more than CROWD members give chains of neighbours by least hashes first. With ``crowds`` docs are those
-    members, with the component c that the verified pairs have made, and every other pair of two components follows.
+    A point with several keys in a slice is sent there once. ``keys``, where given, are the only ones that matter.
     """
 
     def spread(batches):
@@ -274,47 +275,64 @@ def _candidates(docs: DataFrame, seen, words: int, similarity: float, slices: in
 
         def rows():
             for batch in batches:
-                ids, (data, offsets) = batch.column(0).to_numpy(), text_bytes(batch.column(1))
+                data, offsets = text_bytes(batch.column(1))
                 for lo, hi in blocks(offsets, 1 << 18):
                     row, h = distinct_shingles(data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], words)
-                    again = repeated(h) | (h == 0)
-                    at = prefix_keys(row, h, again, similarity)
-                    heads = np.searchsorted(row, np.arange(hi - lo))
-                    own = [ids[lo:hi], np.bincount(row).astype(np.int32), h[heads], np.minimum.reduceat(mix(h), heads)]
-                    if crowds:
-                        cells = np.bincount(row * CELLS + (h >> np.uint64(58)).astype(np.int64), minlength=(hi - lo) * CELLS)
-                        own += [batch.column(2).to_numpy()[lo:hi], cells.astype(np.int32).reshape(-1, CELLS)]
+                    at = prefix_keys(row, h, repeated(h) | (h == 0), similarity)
+                    if keys is not None:
+                        at = at[np.isin(h[at], keys.value)]
+                    heads = np.searchsorted(row, np.arange(hi - lo + 1))
                     slot = (mix(h[at]) % np.uint64(slices)).astype(np.int64)
                     for s, mine in split_by(slot, slices):
-                        # a point with several keys in a slice is sent there once
                         here, number = np.unique(row[at[mine]], return_inverse=True)
-                        yield s, pack(h[at[mine]], narrow(number), *(x[here].ravel() for x in own))
+                        yield s, pack(h[at[mine]], narrow(number), *own(batch.slice(lo, hi - lo), h, heads, here))
 
         yield from packed_batches(rows(), ["slice", "blob"], [pa.int32(), pa.binary()])
 
+    return to_slices(docs.mapInArrow(lean(spread), "slice int, blob binary"), slices)
+
+
+def _gathered(batches):
+    """(keys, sorted; the point of each; where each key begins; what there is of the points) of a task; None without rows."""
+    keys, numbers, table, n = [], [], [], 0
+    for batch in batches:
+        for blob in batch.column(1).to_pylist():
+            k, r, *points = unpack(blob)
+            keys.append(k)
+            numbers.append(r.astype(np.int32) + np.int32(n))
+            table.append(points)
+            n += len(points[0])
+    if not n:
+        return None
+    key, row = np.concatenate(keys), np.concatenate(numbers)
+    points = [np.concatenate(c) for c in zip(*table, strict=True)]
+    order = np.lexsort((row, key))
+    key, row = key[order], row[order]
+    return key, row, np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1], [True]])), points
+
+
+def _edges_of(a, b, null=False):
+    return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.nulls(len(a), pa.int64()) if null else pa.array(b, pa.int64())], ["v", "r"])
+
+
+def _candidates(docs: DataFrame, seen, words: int, similarity: float, slices: int) -> DataFrame:
+    """Pairs (v, r) of docs (id, t) that share a key and may reach the similarity; (id, null) names members of a crowd.
+
+    Keys of more than CROWD members give chains of neighbours by least hashes; _crossed does the rest of them.
+    """
+
+    def own(batch, h, heads, here):
+        least = np.minimum.reduceat(mix(h), heads[:-1])
+        return batch.column(0).to_numpy()[here], np.diff(heads)[here].astype(np.int32), h[heads[here]], least[here]
+
     def meet(batches):
-        keys, numbers, table, n = [], [], [], 0
-        for batch in batches:
-            for blob in batch.column(1).to_pylist():
-                k, r, *points = unpack(blob)
-                keys.append(k)
-                numbers.append(r.astype(np.int32) + np.int32(n))
-                table.append(points)
-                n += len(points[0])
-        if not n:
+        held = _gathered(batches)
+        if held is None:
             return
-        key, row = np.concatenate(keys), np.concatenate(numbers)
-        ids, size, *more = (np.concatenate(c) for c in zip(*table, strict=True))
-        del keys, numbers, table
-        order = np.lexsort((row, key))
-        key, row = key[order], row[order]
-        bounds = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1], [True]]))
+        key, row, bounds, (ids, size, least, other) = held
         many = np.diff(bounds)
         found, n = [], 0
 
-        def batch_of(a, b, null=False):
-            return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.nulls(len(a), pa.int64()) if null else pa.array(b, pa.int64())], ["v", "r"])
-
         def both():
             x, y = (np.concatenate(c) for c in zip(*found, strict=True))
             low, high = np.minimum(ids[x], ids[y]), np.maximum(ids[x], ids[y])
@@ -322,9 +340,9 @@ def _candidates(docs: DataFrame, seen, words: int, similarity: float, slices: in
             low, high = low[order], high[order]
             new = np.ones(len(low), bool)
             new[1:] = (low[1:] != low[:-1]) | (high[1:] != high[:-1])
-            return batch_of(low[new], high[new])
+            return _edges_of(low[new], high[new])
 
-        for x, y in _crossing(bounds, many, row, size, *more) if crowds else _meeting(key, bounds, many, row, size, *more):
+        for x, y in _meeting(key, bounds, many, row, size, least, other):
             ok = (np.minimum(size[x], size[y]) >= similarity * np.maximum(size[x], size[y]) - 1e-9) & (ids[x] != ids[y])
             found.append((x[ok], y[ok]))
             n += len(found[-1][0])
@@ -333,9 +351,9 @@ def _candidates(docs: DataFrame, seen, words: int, similarity: float, slices: in
                 found, n = [], 0
         if found:
             yield both()
-        if not crowds and (many > CROWD).any():
+        if (many > CROWD).any():
             members = np.unique(ids[row[np.repeat(many, many) > CROWD]])
-            yield batch_of(members, None, True)
+            yield _edges_of(members, None, True)
 
     def _meeting(key, bounds, many, row, size, least, other):
         few = np.repeat(many, many) <= CROWD
@@ -352,24 +370,85 @@ def _candidates(docs: DataFrame, seen, words: int, similarity: float, slices: in
                 chain = at[np.lexsort(order)]
                 yield chain[:-1], chain[1:]
 
-    def _crossing(bounds, many, row, size, _least, _other, part, cells):
-        cells = cells.reshape(-1, CELLS)
-        for i in np.flatnonzero(many > CROWD):
+    return _slices_of(docs.select("id", "t"), seen, words, similarity, slices, own).mapInArrow(lean(meet), "v long, r long")
+
+
+def _crossed(docs: DataFrame, seen, words: int, similarity: float, slices: int) -> DataFrame:
+    """Links (v, r) that join all components that are to be joined of docs (id, t, c), the members of crowds.
+
+    Keys whose members are one component already join nothing, and are told first from keys and components alone. Of the
+    others the sets themselves come to the key: pairs of different components are verified there, the components of a task
+    are joined as links are found, and what leaves it are links that join two, never candidates.
+    """
+    spark = docs.sparkSession
+
+    def parts(batch, h, heads, here):
+        return (batch.column(2).to_numpy()[here],)
+
+    def mixed(batches):
+        held = _gathered(batches)
+        if held is not None:
+            key, row, bounds, (part,) = held
+            part, at = part[row], bounds[:-1]
+            differ = np.maximum.reduceat(part, at) != np.minimum.reduceat(part, at)
+            chosen = at[differ & (np.diff(bounds) > CROWD)]
+            yield pa.RecordBatch.from_arrays([pa.array(key[chosen].view(np.int64), pa.int64())], ["key"])
+
+    few = checkpoint(_slices_of(docs.select("id", "t", "c"), seen, words, similarity, slices, parts).mapInArrow(lean(mixed), "key long"))
+    keys = None
+    if few.count() <= LIVE_KEYS:
+        keys = spark.sparkContext.broadcast(np.sort(few.toArrow().column("key").to_numpy().view(np.uint64)))
+
+    def own(batch, h, heads, here):
+        size = np.diff(heads)[here]
+        return batch.column(0).to_numpy()[here], batch.column(2).to_numpy()[here], size.astype(np.int32), h[ranges(heads[here], size)]
+
+    def meet(batches):
+        held = _gathered(batches)
+        if held is None:
+            return
+        _, row, bounds, (ids, part, size, sets) = held
+        ends = np.cumsum(size.astype(np.int64))
+        heads, part = ends - size, part.copy()
+        cells = np.bincount(np.repeat(np.arange(len(size)), size) * CELLS + (sets >> np.uint64(58)).astype(np.int64), minlength=len(size) * CELLS).astype(np.int32).reshape(-1, CELLS)
+        failed: dict[int, np.ndarray] = {}
+        v, r = [], []
+        for i in np.flatnonzero(np.diff(bounds) > CROWD):
             at = row[bounds[i] : bounds[i + 1]]
             at = at[np.argsort(size[at], kind="stable")]
+            sizes = size[at]
+            if (part[at] == part[at[0]]).all():
+                continue
             for lo in range(len(at) - 1):
                 # by size: partners of a set end at 1 / similarity of its size
-                end = np.searchsorted(size[at], size[at[lo]] / similarity + 1e-6, "right")
+                x, end = at[lo], np.searchsorted(sizes, sizes[lo] / similarity + 1e-6, "right")
                 to = at[lo + 1 : end]
-                to = to[part[to] != part[at[lo]]]
-                for a in range(0, len(to), 4096):
-                    y = to[a : a + 4096]
-                    shared = np.minimum(cells[y], cells[at[lo]]).sum(axis=1)
-                    y = y[shared >= similarity * (size[y] + size[at[lo]] - shared) - 1e-9]
-                    yield np.full(len(y), at[lo]), y
-
-    columns = ["id", "t", "c"] if crowds else ["id", "t"]
-    return to_slices(docs.select(*columns).mapInArrow(lean(spread), "slice int, blob binary"), slices).mapInArrow(lean(meet), "v long, r long")
+                to = to[part[to] != part[x]]
+                if x in failed and len(to):
+                    to = to[~np.isin(to, failed[x])]
+                mine, missed = sets[heads[x] : ends[x]], []
+                for a in range(0, len(to), 1024):
+                    y = to[a : a + 1024]
+                    y = y[part[y] != part[x]]
+                    shared = np.minimum(cells[y], cells[x]).sum(axis=1)
+                    y = y[shared >= similarity * (size[y] + size[x] - shared) - 1e-9]
+                    if not len(y):
+                        continue
+                    other = sets[ranges(heads[y], size[y])]
+                    hit = mine[np.minimum(np.searchsorted(mine, other), len(mine) - 1)] == other
+                    both = np.add.reduceat(hit.astype(np.int64), np.cumsum(size[y]) - size[y])
+                    near = both >= similarity * (size[y] + size[x] - both) - 1e-9
+                    missed.append(y[~near])
+                    for z in y[near]:
+                        if part[z] != part[x]:
+                            v.append(ids[x])
+                            r.append(ids[z])
+                            part[part == part[z]] = part[x]
+                if missed:
+                    failed[x] = np.concatenate([*missed, failed[x]] if x in failed else missed)
+        yield _edges_of(np.array(v, np.int64), np.array(r, np.int64))
+
+    return _slices_of(docs.select("id", "t", "c"), seen, words, similarity, slices, own, keys).mapInArrow(lean(meet), "v long, r long")
 
 
 def shingle_prints(docs: DataFrame, words: int) -> DataFrame:
@@ -405,6 +484,12 @@ def shingle_sets(docs: DataFrame, words: int) -> DataFrame:
     return docs.select("id", "t").mapInArrow(lean(run), "id long, s binary")
 
 
+def _bounded(few: DataFrame) -> DataFrame:
+    """``few`` as a side that is broadcast while it is small enough, so that the other side does not move."""
+    few = checkpoint(few)
+    return F.broadcast(few) if few.count() <= IDS else few
+
+
 def near_duplicate_components(docs: DataFrame, words: int = 5, similarity: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, component): documents joined by chains of pairs whose shingle sets have a Jaccard similarity of at least that.
 
@@ -421,7 +506,8 @@ def near_duplicate_components(docs: DataFrame, words: int = 5, similarity: float
     least = checkpoint(named.groupBy("k").agg(F.min("id").alias("rep")))
     total = named.agg(F.sum("n")).first()[0] or 0
     slices = rebalanced(spark, total)
-    with stored(base.withColumn("k", F.md5(F.col("t").cast("binary"))).join(least, "k").where("id = rep").select("id", "t")) as one:
+    copies = _bounded(named.join(least, "k").where("id <> rep").select("id", "k").distinct())
+    with stored(base.withColumn("k", F.md5(F.col("t").cast("binary"))).join(copies, ["id", "k"], "left_anti").select("id", "t")) as one:
         found = _joined(one, words, similarity, total, slices)
     whole = named.join(least, "k").join(found.withColumnRenamed("v", "rep"), "rep", "left")
     return whole.select(F.col("id").alias(id_col), F.coalesce("component", "rep").alias("component")).distinct()
@@ -442,7 +528,7 @@ def _joined(one: DataFrame, words: int, similarity: float, total: int, slices: i
 
     def verified(pairs: DataFrame) -> DataFrame:
         wanted = pairs.select(F.col("v").alias("id")).union(pairs.select("r")).distinct()
-        sets = checkpoint(shingle_sets(one.join(wanted, "id", "left_semi"), words))
+        sets = checkpoint(shingle_sets(one.join(_bounded(wanted), "id", "left_semi"), words))
         both = pairs.join(sets.select(F.col("id").alias("v"), F.col("s").alias("a")), "v").join(sets.select(F.col("id").alias("r"), F.col("s").alias("b")), "r").select("v", "r", "a", "b")
         return both.mapInArrow(lean(verify), "v long, r long")
 
@@ -461,12 +547,13 @@ def _joined(one: DataFrame, words: int, similarity: float, total: int, slices: i
     # a prefix is a fifth of a set, so a sketch in which half of the single hashes look repeated still keeps them apart
     bound = sketch.build(one.select("t"), lambda d, o: distinct_shingles(d, o, words)[1], sketch.width_log2(total // 24))
     seen = one.sparkSession.sparkContext.broadcast(bound)
-    met = checkpoint(_candidates(one, seen, words, similarity, slices, False).distinct())
+    met = checkpoint(_candidates(one, seen, words, similarity, slices).distinct())
     edges = verified(checkpoint(across(met.where("r is not null"), found)))
     found = components(found.select("v", F.col("component").alias("r")).unionByName(edges))
     crowd = met.where("r is null").select(F.col("v").alias("id"))
     if not crowd.isEmpty():
-        marked = one.join(crowd, "id").join(found.withColumnRenamed("v", "id"), "id", "left").select("id", "t", F.coalesce("component", "id").alias("c"))
-        edges = verified(checkpoint(_candidates(marked, seen, words, similarity, slices, True).distinct()))
+        known = found.withColumnRenamed("v", "id")
+        marked = one.join(_bounded(crowd.join(known, "id", "left").select("id", F.coalesce("component", "id").alias("c"))), "id")
+        edges = checkpoint(_crossed(marked, seen, words, similarity, slices))
         found = components(found.select("v", F.col("component").alias("r")).unionByName(edges))
     return found
