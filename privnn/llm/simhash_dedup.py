@@ -267,7 +267,8 @@ def prefix_keys(row: np.ndarray, h: np.ndarray, repeated: np.ndarray, similarity
 def _slices_of(docs: DataFrame, seen, words: int, similarity: float, slices: int, own, keys=None) -> DataFrame:
     """(slice, blob) of docs (id, t, ..): prefix keys, the point of each, and what ``own`` tells of these points.
 
-    A point with several keys in a slice is sent there once. ``keys``, where given, are the only ones that matter.
+    A point with several keys in a slice is sent there once. ``keys``, where given, are the only ones that matter, sorted,
+    with the least member of each: keys of one group of texts mostly share it, so they go to one slice together.
     """
 
     def spread(batches):
@@ -279,10 +280,13 @@ def _slices_of(docs: DataFrame, seen, words: int, similarity: float, slices: int
                 for lo, hi in blocks(offsets, 1 << 18):
                     row, h = distinct_shingles(data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], words)
                     at = prefix_keys(row, h, repeated(h) | (h == 0), similarity)
+                    dealt = h[at]
                     if keys is not None:
-                        at = at[np.isin(h[at], keys.value)]
+                        known, least = keys.value
+                        at = at[np.isin(dealt, known)]
+                        dealt = least[np.searchsorted(known, h[at])].view(np.uint64)
                     heads = np.searchsorted(row, np.arange(hi - lo + 1))
-                    slot = (mix(h[at]) % np.uint64(slices)).astype(np.int64)
+                    slot = (mix(dealt) % np.uint64(slices)).astype(np.int64)
                     for s, mine in split_by(slot, slices):
                         here, number = np.unique(row[at[mine]], return_inverse=True)
                         yield s, pack(h[at[mine]], narrow(number), *own(batch.slice(lo, hi - lo), h, heads, here))
@@ -383,21 +387,25 @@ def _crossed(docs: DataFrame, seen, words: int, similarity: float, slices: int)
     spark = docs.sparkSession
 
     def parts(batch, h, heads, here):
-        return (batch.column(2).to_numpy()[here],)
+        return batch.column(0).to_numpy()[here], batch.column(2).to_numpy()[here]
 
     def mixed(batches):
         held = _gathered(batches)
         if held is not None:
-            key, row, bounds, (part,) = held
+            key, row, bounds, (ids, part) = held
             part, at = part[row], bounds[:-1]
             differ = np.maximum.reduceat(part, at) != np.minimum.reduceat(part, at)
-            chosen = at[differ & (np.diff(bounds) > CROWD)]
-            yield pa.RecordBatch.from_arrays([pa.array(key[chosen].view(np.int64), pa.int64())], ["key"])
+            chosen = differ & (np.diff(bounds) > CROWD)
+            least = np.minimum.reduceat(ids[row], at)[chosen]
+            yield pa.RecordBatch.from_arrays([pa.array(key[at[chosen]].view(np.int64), pa.int64()), pa.array(least, pa.int64())], ["key", "least"])
 
-    few = checkpoint(_slices_of(docs.select("id", "t", "c"), seen, words, similarity, slices, parts).mapInArrow(lean(mixed), "key long"))
+    few = checkpoint(_slices_of(docs.select("id", "t", "c"), seen, words, similarity, slices, parts).mapInArrow(lean(mixed), "key long, least long"))
     keys = None
     if few.count() <= LIVE_KEYS:
-        keys = spark.sparkContext.broadcast(np.sort(few.toArrow().column("key").to_numpy().view(np.uint64)))
+        told = few.toArrow()
+        known, least = (told.column(c).to_numpy() for c in ("key", "least"))
+        order = np.argsort(known.view(np.uint64))
+        keys = spark.sparkContext.broadcast((known.view(np.uint64)[order], least[order]))
 
     def own(batch, h, heads, here):
         size = np.diff(heads)[here]

@@ -692,3 +692,16 @@ def test_sketch_travels_compressed_and_says_the_same(spark):
     some = np.array(sorted(count), np.uint64)
     again = np.array([count[x] > 1 for x in some.tolist()])
     assert seen.repeated(some[again]).all() and seen.repeated(some[~again]).mean() < 0.05
+
+
+def test_crowds_leave_links_and_no_candidates(spark):
+    """Of a crowd in which few are similar, only links that join two components leave the keys."""
+    rng = random.Random(18)
+    common = [words(rng, 40) for _ in range(6)]
+    docs = [(i, " ".join(w for k in rng.sample(range(6), 4) for w in common[k]), i) for i in range(90)]
+    want = _exact_groups([(i, t) for i, t, _ in docs])
+    frame = spark.createDataFrame(docs, "id long, t string, c long").repartition(5)
+    seen = spark.sparkContext.broadcast(sketch.build(frame.select("t"), lambda d, o: simhash_dedup.distinct_shingles(d, o, 5)[1], 20))
+    links = simhash_dedup._crossed(frame, seen, 5, 0.8, 4).collect()
+    v, r = forest(np.array([x["v"] for x in links]), np.array([x["r"] for x in links]))
+    assert {**{i: i for i in want}, **dict(zip(v.tolist(), r.tolist()))} == want and len(links) <= 4 * (90 - len(set(want.values())))
