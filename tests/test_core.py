@@ -153,6 +153,38 @@ def test_grid_is_exact(pois, asks, truth, g):
     assert {r["n"] for r in index.objects().select(F.length("obj").alias("n")).collect()} == {8 * index.pmax}
 
 
+def _counted(spark, rows):
+    """POIs that count how often their rows are made."""
+    made = spark.sparkContext.accumulator(0)
+
+    def count(batches):
+        for batch in batches:
+            made.add(batch.num_rows)
+            yield batch
+
+    return spark.createDataFrame(rows, "poi_id long, qx long, qy long").mapInArrow(count, "poi_id long, qx long, qy long"), made
+
+
+SCATTERED = [(i, 1 + i % 50 * 40_000_000, 1 + i * 7919 % 50 * 40_000_000) for i in range(200)]
+
+
+def test_owners_make_pois_once(spark):
+    rows, made = _counted(spark, SCATTERED)
+    voronoi.owners(voronoi.grid_boxes(spark, 4), rows, ["cell_row", "cell_col"]).collect()
+    assert made.value == 200
+
+
+def test_grid_makes_pois_once_and_reads_users_for_places(spark):
+    rows, made = _counted(spark, SCATTERED)
+    index = exact.build_grid(rows, 4)
+    assert made.value == 200
+    asks = spark.createDataFrame([(7, 5, 5), (8, 2_000_000_000, 3)], "query_id long, qx long, qy long")
+    found = exact.nn_grid(index, asks, "clear")
+    assert "BroadcastHashJoin" in found._jdf.queryExecution().executedPlan().toString()
+    plain = {r["query_id"]: (r["poi_id"], r["d2"]) for r in baseline.nn_brute(spark.createDataFrame(SCATTERED, "poi_id long, qx long, qy long"), asks).collect()}
+    assert {r["query_id"]: (r["poi_id"], r["d2"]) for r in found.collect()} == plain
+
+
 def test_grid_private(pois, asks, truth):
     two = asks.orderBy("query_id").limit(1)
     got = exact.nn_grid(exact.build_grid(pois, 6), two, "private", 128).collect()
