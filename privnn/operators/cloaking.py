@@ -8,13 +8,13 @@ from pyspark.sql import functions as F
 from ..functions.geometry import dist2
 from . import voronoi
 from .buckets import with_key
-from .ranking import dense_rank_global
+from .ranking import dense_rank_global, reliable
 
 
 def runs(users: DataFrame, k: int) -> DataFrame:
     """``users`` with ``run``: consecutive groups of K by key, the last one taking the remainder."""
     ranked = dense_rank_global(with_key(users), ["hkey", "user_id"])
-    n = F.broadcast(users.agg(F.count(F.lit(1)).alias("_n")))
+    n = F.broadcast(ranked.agg(F.count(F.lit(1)).alias("_n")))  # not of the users, who would be chosen once more
     return ranked.crossJoin(n).withColumn("run", F.least(F.expr(f"rank div {k}"), F.greatest(F.expr(f"_n div {k}") - 1, F.lit(0))).cast("int")).drop("_n", "rank", "hkey")
 
 
@@ -27,7 +27,7 @@ def regions(users: DataFrame, k: int) -> DataFrame:
 def candidates(boxes: DataFrame, pois: DataFrame) -> DataFrame:
     """(run, poi_id, qx, qy): every POI that is nearest to some point of the region; what the server must send."""
     wide = boxes.select("run", *[(F.col(c) + d).cast("double").alias(c) for c, d in (("xlo", -0.5), ("ylo", -0.5), ("xhi", 0.5), ("yhi", 0.5))])
-    own = voronoi.owners(wide, pois, ["run"])
+    own = voronoi.owners(reliable(wide), pois, ["run"])  # regions are read several times
     return own.select("run", "qx", "qy").join(pois, ["qx", "qy"]).select("run", "poi_id", "qx", "qy")
 
 
