@@ -58,11 +58,40 @@ def _windows(rows: DataFrame, key: str, width: int) -> DataFrame:
     return each.select(key, F.inline(_runs(F.sequence(F.lit(1), F.size("_a") - width + 1), "_a", width)))
 
 
+#: Signs that end names of which both templates are read at once; characters for which lower-casing may look past a mark.
+_END, _APART = "\u0002", ("\u0001", "\u0002", "\u03a3", "\u0130")
+
+
+def _marked(text: Column) -> Column:
+    """Both templates in one: what only the second takes for a name stands, lower-cased, between two marks.
+
+    Holds for texts that ``_holds`` does not tell. The conditions are those of ``template``, the cheap ones looked at first.
+    """
+    named = F.regexp_replace(text, r"(?=\p{Lu})(?<=[\p{Ll},;][ \n])\p{Lu}\p{Ll}+", "<name>")
+    named = F.regexp_replace(named, r"(?=\p{Lu})(?<![\p{L}\p{N}>])\p{Lu}\p{Ll}+\p{L}*", f"{_MARK}$0{_END}")
+    number = F.regexp_replace(F.lower(named), r"[0-9]+(?:[.,:/][0-9]+)*", "<num>")
+    units = "|".join(UNITS.split())
+    unit = F.regexp_replace(number, rf"(<num>[ -])(?:{_MARK}(?:{units}){_END}|(?:{units}))(?![\p{{L}}\p{{N}}])", "$1<unit>")
+    return F.translate(unit, _PUNCTUATION, "")
+
+
 def _both(rows: DataFrame, key: str) -> DataFrame:
     """(key, _a, _b): hashes of the words of the first and of the second template."""
-    pieces = F.arrays_zip(*(F.split(template(F.col("_text"), starts), _SPACES).alias(name) for name, starts in (("a", False), ("b", True))))
-    rows = rows.select(key, F.filter(pieces, lambda p: p["a"] != "").alias("_pieces"))
-    return rows.select(key, F.transform("_pieces", lambda p: F.xxhash64(p["a"])).alias("_a"), F.transform("_pieces", lambda p: F.xxhash64(p["b"])).alias("_b"))
+    text = F.col("_text")
+    apart = rows.select(key, "_text", F.filter(F.split(F.when(~_holds(text), _marked(text)), _SPACES), lambda p: p != "").alias("_pieces"))
+    # the rare texts told by _holds have each template made by itself
+    plain = [F.filter(F.split(F.when(_holds(text), template(text, starts)), _SPACES), lambda p: p != "") for starts in (False, True)]
+    first = lambda p: F.when(F.contains(p, F.lit(_MARK)), F.xxhash64(F.translate(p, _MARK + _END, ""))).otherwise(F.xxhash64(p))
+    second = lambda p: F.when(F.contains(p, F.lit(_MARK)), F.xxhash64(F.regexp_replace(p, f"{_MARK}[^{_END}]*{_END}", "<name>"))).otherwise(F.xxhash64(p))
+    hashes = [F.coalesce(F.transform("_pieces", f), F.transform(x, lambda p: F.xxhash64(p))).alias(name) for f, x, name in ((first, plain[0], "_a"), (second, plain[1], "_b"))]
+    return apart.select(key, *hashes)
+
+
+def _holds(text: Column) -> Column:
+    found = F.contains(text.cast("binary"), F.lit(bytearray(b"\xf0")))  # letters of two UTF-16 units, of which names may be cut
+    for sign in _APART:
+        found = found | F.contains(text, F.lit(sign))
+    return found
 
 
 def _blocks(each: DataFrame, key: str, size: int, step: int) -> DataFrame:
@@ -96,6 +125,15 @@ def _windows_at_starts(rows: DataFrame, key: str, width: int) -> DataFrame:
     return each.select(key, F.inline(_runs(places, "_b", width)))
 
 
+def _windows_of_both(rows: DataFrame, key: str, width: int) -> DataFrame:
+    """(key, place, hash) of the windows of both templates, those of the second where the two differ; templates are made once."""
+    each = _both(rows, key)
+    n = F.size("_a")
+    each = each.where(n >= width).withColumn("_caps", F.filter(F.sequence(F.lit(1), n), lambda i: F.get("_a", i - 1) != F.get("_b", i - 1)))
+    places = F.array_distinct(F.flatten(F.transform("_caps", lambda c: F.sequence(F.greatest(F.lit(1), c - width + 1), F.least(c, n - width + 1)))))
+    return each.select(key, F.inline(F.concat(_runs(F.sequence(F.lit(1), n - width + 1), "_a", width), _runs(places, "_b", width))))
+
+
 def _runs(at: Column, words: str, width: int) -> Column:
     return F.transform(at, lambda i: F.struct((i - 1).alias("_place"), F.xxhash64(F.slice(words, i, width)).alias("_h")))
 
@@ -152,7 +190,7 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, co
 
     sought = words.where(F.size("_words") > SHORT).select("_item", "_text")
     base = checkpoint(base.join(_met_blocks(base, sought, widths), "_doc", "left_semi"))
-    found = checkpoint(met(base, _windows).unionByName(met(base, _windows_at_starts)).distinct())
+    found = checkpoint(met(base, _windows_of_both).distinct())
     # counts by document and window first: a window that fills a document is one row here
     shared = found.select("_doc", "_h", "_w").distinct().join(F.broadcast(wanted) if small else wanted, ["_h", "_w"])
     pairs = shared.groupBy("_doc", "_item").agg(F.countDistinct("_own").alias("windows"), F.countDistinct("_ipos").alias("_found")).join(F.broadcast(total) if small else total, "_item")

@@ -705,3 +705,13 @@ def test_crowds_leave_links_and_no_candidates(spark):
     links = simhash_dedup._crossed(frame, seen, 5, 0.8, 4).collect()
     v, r = forest(np.array([x["v"] for x in links]), np.array([x["r"] for x in links]))
     assert {**{i: i for i in want}, **dict(zip(v.tolist(), r.tolist()))} == want and len(links) <= 4 * (90 - len(set(want.values())))
+
+
+def test_both_templates_at_once_are_the_two_templates(spark):
+    rng = random.Random(3)
+    some = ["ab", "Cd", "McDon", "Don't", "Kg", "kg", "5", "7.5", " ", " ", " ", ".", ",", "\n", "-", "Ét", "ΑΣ'", "Σας", "İs", "(", ">", "M", "<num>", "Minutes", "\u0001", "\u0002", "\U0001d400\U0001d41a"]
+    rows = [(i, "".join(rng.choice(some[: len(some) - rng.choice((0, 3, 8))]) for _ in range(rng.randrange(30)))) for i in range(3000)]
+    docs = spark.createDataFrame(rows, "_doc long, _text string")
+    pieces = lambda starts: F.filter(F.split(decontamination.template(F.col("_text"), starts), decontamination._SPACES), lambda p: p != "")
+    want = docs.select("_doc", *[F.transform(pieces(starts), lambda p: F.xxhash64(p)).alias(name) for starts, name in ((False, "_a"), (True, "_b"))])
+    assert want.exceptAll(decontamination._both(docs, "_doc")).count() == 0
