@@ -12,7 +12,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Rolling, blocks, lean, mix, read, text_bytes
+from .common import Rolling, blocks, lean, mix, read, text_bytes, trim_driver
 from .substring_dedup import word_spans
 
 LOG2, WIDTH, GRAMS = 18, 12, (2, 3, 4)
@@ -85,7 +85,10 @@ def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, id_col: str =
     chosen = marked.orderBy(F.xxhash64("_id"), "_id").limit(sample)
     rows = docs.select(F.col(id_col).cast("long").alias("_id"), F.col(text_col).alias("_text")).join(F.broadcast(chosen), "_id").select("_id", "_text", "_label").collect()
     rows.sort(key=lambda r: (r[0], r[1] or ""))
-    return train([r[1] or "" for r in rows], np.array([r[2] for r in rows], np.int64))
+    model = train([r[1] or "" for r in rows], np.array([r[2] for r in rows], np.int64))
+    del rows
+    trim_driver(docs.sparkSession)
+    return model
 
 
 def score(docs: DataFrame, model: tuple[np.ndarray, float], text_col: str = "text", score_col: str = "score") -> DataFrame:

@@ -11,7 +11,7 @@ import xxhash
 from pyspark.sql import functions as F
 
 from privnn.llm import chat_format, decontamination, embedding_dedup, golay, packing, quality_classifier, sharding, simhash_dedup, sketch, substring_dedup, suffix_dedup, url_filter
-from privnn.llm.common import components, forest
+from privnn.llm.common import components, forest, trim_driver
 
 DOCS = "doc_id long, text string"
 
@@ -715,3 +715,17 @@ def test_both_templates_at_once_are_the_two_templates(spark):
     pieces = lambda starts: F.filter(F.split(decontamination.template(F.col("_text"), starts), decontamination._SPACES), lambda p: p != "")
     want = docs.select("_doc", *[F.transform(pieces(starts), lambda p: F.xxhash64(p)).alias(name) for starts, name in ((False, "_a"), (True, "_b"))])
     assert want.exceptAll(decontamination._both(docs, "_doc")).count() == 0
+
+
+def test_decontamination_ends_in_a_small_plan(spark):
+    item = "If Anna buys 12 apples for 3 dollars each and then sells 5 of them how much money did Anna spend on the 12 apples in total today"
+    bench = spark.createDataFrame([(10, item), (11, "two words"), (12, "five words are in here")], "item_id long, text string")
+    out = decontamination.contaminated(spark.createDataFrame([(1, f"Some text. {item}."), (2, "Two words!")], "doc_id long, text string"), bench)
+    plan = out._jdf.queryExecution().optimizedPlan().toString()
+    assert {(r["doc_id"], r["item_id"]) for r in out.collect()} == {(1, 10), (2, 11)}
+    assert plan.count("Aggregate") + plan.count("Join") <= 8, plan
+
+
+def test_driver_gives_memory_back(spark):
+    said = trim_driver(spark)
+    assert said is None or said.startswith("Trim native heap")
