@@ -349,6 +349,24 @@ def test_toy_requests_cover_more_columns_than_they_name():
     assert costs._toy(20) == costs._Y[:20] and costs._toy(735) == costs._Y + [1] * 335
 
 
+def test_replies_are_told_apart_beyond_the_columns_that_the_toy_request_names(spark):
+    import duckdb
+
+    from privnn.functions.residues import TOY
+    from privnn.operators import compress
+    from privnn.queries import costs
+
+    y = costs._toy_whole(735)
+    assert y[:400] == costs._Y and len(set(y)) == 735 and [j for j in range(735) if not residues.is_square(y[j], TOY)] == [costs.WANTED]
+    for t in (20, 735):
+        named = duckdb.sql(f"with sz as (select {t}::bigint t), {costs._YWHOLE} select col, yw.y::bigint from yw where col < {t} order by col").fetchall()
+        assert named == list(enumerate(costs._toy_whole(t)))
+    one = lambda r, c: (r, c, (1).to_bytes(8, "big"))
+    cells = spark.createDataFrame([one(0, 400), one(1, 500), one(2, 734)], "row int, col int, obj binary")
+    got = compress.distinct_bound(server.product(cells, {0: y}, TOY.n)).first()
+    assert (got["replies"], got["distinct"]) == (192, 4)
+
+
 def test_idle_movers_are_forgotten(spark, tmp_path):
     import time
 
