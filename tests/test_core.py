@@ -191,6 +191,22 @@ def test_grid_private(pois, asks, truth):
     assert all(r["d2"] == truth[r["query_id"]] for r in got) and len(got) == 1
 
 
+def test_grid_private_answers_every_user(spark, sf, truth, monkeypatch):
+    from privnn import queries
+
+    monkeypatch.setattr(server, "BROADCAST_BYTES", 40 * 16 * 144)  # requests go in batches
+    got = [tuple(r) for r in queries.QUERIES["nn_grid_private"](spark, sf).collect()]
+    assert len(got) == len(truth) and dict(got) == truth
+
+
+def test_many_numbers_are_tested_as_one_by_one():
+    keys, rng = residues.make_keys(128, 3), random.Random(5)
+    zs = [0, 1, keys.q1, keys.q1 - 1, *(rng.randrange(keys.n) for _ in range(500))]
+    assert residues.squares(zs, keys) == [residues.is_square(z, keys, both=False) for z in zs]
+    wide = residues.make_keys(256, 3)
+    assert residues.squares(zs, wide) == [residues.is_square(z, wide, both=False) for z in zs]
+
+
 def test_pruned_equals_brute(pois, asks, truth):
     assert {r["query_id"]: r["d2"] for r in baseline.nn_pruned(pois, asks).collect()} == truth
 
