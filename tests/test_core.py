@@ -335,6 +335,30 @@ def test_owners_of_a_full_box():
         assert np.hypot(x[i] - px, y[i] - py) <= np.hypot(x - px, y - py).min() + 1
 
 
+def test_few_sites_travel_for_a_full_box():
+    """Of 50,000 sites only about the root of them are sent to be compared along the edges, and all owners are among them."""
+    rng = np.random.default_rng(4)
+    x, y = np.floor(rng.random((2, 50_000)) * poi.SIDE) + 1
+    box = (3e8, 4e8, 1.9e9, 1.8e9)
+    full = np.zeros((100, 100), bool)
+    full[((x - 1) * 100 // poi.SIDE).astype(int), ((y - 1) * 100 // poi.SIDE).astype(int)] = True
+    edges, _ = voronoi._edges(np.array([box]))
+    _, site = voronoi._near_edges(x, y, edges, voronoi._cut(edges, voronoi._steps(full), 100_000), 100)
+    assert len(site) < 3_000
+    outside = (x < box[0]) | (x > box[2]) | (y < box[1]) | (y > box[3])
+    owners = voronoi._pieces(x, y, box)[0]
+    assert set(owners[outside[owners]].tolist()) <= set(site.tolist())
+
+
+@pytest.mark.parametrize("g", [3, 16])
+def test_owners_along_edges_equal_owners_by_joins(pois, monkeypatch, g):
+    key, boxes = ["cell_row", "cell_col"], voronoi.grid_boxes(pois.sparkSession, g)
+    rows = lambda: sorted((r["cell_row"], r["cell_col"], r["site_id"], r["n"]) for r in voronoi.owners(boxes, pois, key).collect())
+    along = rows()
+    monkeypatch.setattr(voronoi, "PIECES", 4)
+    assert rows() == along and len(set(along)) == len(along)
+
+
 def test_brute_force_beyond_its_bound_leaves_cells_out(pois, monkeypatch):
     asks = pois.limit(40).select(F.col("poi_id").alias("query_id"), (F.col("qx") + 5).alias("qx"), "qy")
     whole = {tuple(r) for r in baseline.nn_brute(pois, asks, 3).collect()}
